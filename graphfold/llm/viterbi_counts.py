@@ -10,6 +10,7 @@ and are remembered.
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
 from functools import cache
 
@@ -28,6 +29,7 @@ class Counter:
             if p and p not in self.find:
                 self.find.add_word(p, (len(p), score))
         self.find.make_automaton()
+        self.single = {p for p, _ in pieces if len(p) == 1}
         self.unknown = min((s for _, s in pieces), default=0.0) - 10.0
         self.byte_pieces = byte_pieces
         self.by_word = not any(MARK in p.lstrip(MARK) for p, _ in pieces)
@@ -35,26 +37,27 @@ class Counter:
 
     def best(self, s: str) -> tuple[float, int]:
         """Score and number of pieces of the best split of a normalised text."""
-        n = len(s)
-        ends: list[list[tuple[int, float]]] = [[] for _ in range(n)]
-        if len(self.find):
-            for end, m in self.find.iter(s):
-                ends[end].append(m)
-        score, count = [0.0] * (n + 1), [0] * (n + 1)
-        for e in range(n):
-            top, k, own = None, 0, False
-            # longest first is smallest start first
-            for size, x in sorted(ends[e], key=lambda m: -m[0]):
-                own |= size == 1
-                v = score[e + 1 - size] + x
-                if top is None or v > top:
-                    top, k = v, count[e + 1 - size] + 1
-            if not own:
-                v = score[e] + self.unknown
-                if top is None or v > top:
-                    top, k = v, count[e] + (len(s[e].encode("utf-8", "surrogatepass")) if self.byte_pieces else 1)
-            score[e + 1], count[e + 1] = top, k
-        return score[n], count[n]
+        score, count = [0.0] + [-math.inf] * len(s), [0] * (len(s) + 1)
+        # the automaton gives ends in order and the longest match of an end first: smallest start first
+        hits, strange = self.find.iter(s) if len(self.find) else iter(()), not self.single.issuperset(s)
+        done = 0
+        for end, (size, x) in hits:
+            if strange and end > done:
+                self._unknown(s, score, count, done, end)
+                done = end
+            v = score[end + 1 - size] + x
+            if v > score[end + 1]:
+                score[end + 1], count[end + 1] = v, count[end + 1 - size] + 1
+        if strange:
+            self._unknown(s, score, count, done, len(s))
+        return score[-1], count[-1]
+
+    def _unknown(self, s: str, score: list[float], count: list[int], lo: int, hi: int) -> None:
+        """Steps over characters lo .. hi - 1 that have no piece of their own, after all matches that end there."""
+        for e in range(lo, hi):
+            if s[e] not in self.single and (v := score[e] + self.unknown) > score[e + 1]:
+                score[e + 1] = v
+                count[e + 1] = count[e] + (len(s[e].encode("utf-8", "surrogatepass")) if self.byte_pieces else 1)
 
     def count(self, text: str | None) -> int:
         """Number of tokens of a text: spaces become the mark, one mark comes first."""
