@@ -85,9 +85,9 @@ def bound_vs_observed(db: GraphDB, patterns: list[Code], alpha: float, copies: i
     ids = match.contains(db.arcs(), pats).select("pid", "gid")
     quota = folds.quota_proportional(db, alpha)
     hist = F.broadcast(spark.createDataFrame([(p, k, m) for p, c in pats.items() for k, m in c.histogram.items()], "pid int, vl int, m int"))
-    # the product over a pattern's labels, by logarithms; 0 where a graph has too few slots
+    # the product over a pattern's few labels
     f = ids.join(hist, "pid").join(quota.select("gid", "vl", "x"), ["gid", "vl"]).withColumn("f", bounds.keep_probability_col(F.col("m"), F.col("x")))
-    q = f.groupBy("pid", "gid").agg(F.when(F.min("f") <= 0, 0.0).otherwise(F.exp(F.sum(F.log("f")))).alias("q")).groupBy("pid").agg(F.min("q").alias("q"), F.count("*").alias("sup"))
+    q = f.groupBy("pid", "gid").agg(F.aggregate(F.array_sort(F.collect_list("f")), F.lit(1.0), lambda a, b: a * b).alias("q")).groupBy("pid").agg(F.min("q").alias("q"), F.count("*").alias("sup"))
     fold_arcs = folds.fold_database(db, quota, list(range(1, copies + 1)), seed, store=store).arcs()
     seen = match.contains(fold_arcs, pats).groupBy("rnd", "pid").agg(F.count("*").alias("sup_fold"))
     rnds = spark.range(1, copies + 1).select(F.col("id").cast("int").alias("rnd"))

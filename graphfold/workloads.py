@@ -820,11 +820,11 @@ _CONTRAST = f"""WITH {_TOKENS},\n{_ARCS},\n{_shapes("arcs", ("edge", "wedge"))},
 z AS (SELECT DISTINCT p.code_txt, p.gid, l.toxic FROM p JOIN labels l ON l.doc_id = p.gid),
 y AS (SELECT code_txt, count(*) FILTER (WHERE toxic = 1) AS sup_pos, count(*) FILTER (WHERE toxic = 0) AS sup_neg FROM z GROUP BY code_txt),
 k AS (SELECT count(DISTINCT gid) FILTER (WHERE toxic = 1) AS np, count(DISTINCT gid) FILTER (WHERE toxic = 0) AS nn FROM v)
-SELECT code_txt, sup_pos, sup_neg FROM y, k WHERE sup_pos >= CAST(ceil(0.3 * np - 1e-9) AS BIGINT) AND sup_neg <= CAST(floor(0.5 * nn + 1e-9) AS BIGINT)"""
+SELECT code_txt, sup_pos, sup_neg FROM y, k WHERE sup_pos >= CAST(ceil(0.02 * np - 1e-9) AS BIGINT) AND sup_neg <= CAST(floor(0.03 * nn + 1e-9) AS BIGINT)"""
 
 
 def _contrast(spark: SparkSession, d: str) -> DataFrame:
-    return measures.contrast_patterns(adapters.token_graph(spark, d), "toxic", "clean", 0.3, 0.5, 2)
+    return measures.contrast_patterns(adapters.token_graph(spark, d), "toxic", "clean", 0.02, 0.03, 2)
 
 
 @query(_CONTRAST)
