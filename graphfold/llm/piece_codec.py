@@ -13,6 +13,7 @@ import hashlib
 import struct
 from collections.abc import Iterator
 from functools import cache
+from itertools import chain
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -91,27 +92,27 @@ class Codec:
         pieces = [self.sp.id_to_piece(i) for i in range(self.sp.get_piece_size())]
         self.by_word = self.dummy and not self.squeeze and self.escape and not self.map.units and not any(MARK in p.lstrip(MARK) for p in pieces)
         self.end = self.sp.eos_id()
-        self.known: dict[str, tuple[int, str]] = {}
+        self.known: dict[str, tuple[str, list[int]]] = {}
 
     def ids(self, text: str | None) -> list[int]:
         return self.sp.encode(text or "") + [self.end]
 
-    def coded(self, text: str) -> tuple[int, str]:
-        """Number of ids and the ids as text, with the end id."""
+    def coded(self, text: str) -> tuple[list[int], str]:
+        """The ids with the end id, and the same as text."""
         if not text:
-            return 1, str(self.end)
+            return [self.end], str(self.end)
         if not self.by_word or MARK in text or "  " in text or text[0] == " " or text[-1] == " ":
             ids = self.ids(text)
-            return len(ids), " ".join(map(str, ids))
+            return ids, " ".join(map(str, ids))
         words, known = text.split(" "), self.known
         lack = list({w for w in words if w not in known})
         if lack:
             if len(known) > REMEMBERED:
                 known.clear()
                 lack = list(set(words))
-            known.update((w, (len(i), " ".join(map(str, i)))) for w, i in zip(lack, self.sp.encode(lack), strict=True))
+            known.update((w, (" ".join(map(str, i)), i)) for w, i in zip(lack, self.sp.encode(lack), strict=True))
         both = [known[w] for w in words]
-        return sum([b[0] for b in both]) + 1, " ".join([b[1] for b in both]) + f" {self.end}"
+        return [*chain.from_iterable([b[1] for b in both]), self.end], " ".join([b[0] for b in both]) + f" {self.end}"
 
     def normalized(self, text: str) -> tuple[bytes, list[int]]:
         """The text as the model sees it, and for each of its bytes (and the end) the source byte it stands for."""
@@ -171,10 +172,10 @@ class _Digest:
         for b in batches:
             n, ids, back = [], [], []
             for t in b.column(1):
-                k, s = c.coded(t.as_py() or "")
-                n.append(k)
+                own, s = c.coded(t.as_py() or "")
+                n.append(len(own))
                 ids.append(_hex(s))
-                back.append(_hex(c.sp.decode(list(map(int, s.split())))))
+                back.append(_hex(c.sp.decode(own)))
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(n, pa.int64()), pa.array(ids), pa.array(back)], names=["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
 
 
