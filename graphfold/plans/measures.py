@@ -95,7 +95,9 @@ def bound_vs_observed(db: GraphDB, patterns: list[Code], alpha: float, copies: i
     every = q.join(names, "pid").crossJoin(F.broadcast(rnds)).join(seen, ["rnd", "pid"], "left")
     low = F.floor(F.col("sup") * F.lit(share)).cast("long")
     obs = every.groupBy("code_txt", "sup", "q").agg(F.avg(F.when(F.coalesce("sup_fold", F.lit(0)) <= low, 1.0).otherwise(0.0)).alias("observed"))
-    return obs.select("code_txt", "sup", low.alias("s_low"), F.round("q", 9).alias("q"), F.round(bounds.cdf_column(low, F.col("sup"), F.col("q")), 9).alias("bound"), F.round("observed", 9).alias("observed"))
+    # the bound first: in one select with a rounded q, the name inside the sum would mean the rounded one
+    obs = obs.withColumn("bound", F.round(bounds.cdf_column(low, F.col("sup"), F.col("q")), 9))
+    return obs.select("code_txt", "sup", low.alias("s_low"), F.round("q", 9).alias("q"), "bound", F.round("observed", 9).alias("observed"))
 
 
 def timed(run: Callable[[], object], spark=None, budget_s: float | None = None) -> dict:

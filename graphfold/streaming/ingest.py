@@ -19,23 +19,25 @@ LATE = "2 hours"
 
 
 def event_stream(spark: SparkSession, sf_dir: str, files_per_trigger: int = 64) -> DataFrame:
+    """events as a stream; the pattern in the path lets the table be a file or a folder. Event times are instants."""
     schema = spark.read.parquet(f"{sf_dir}/events.parquet").schema
-    return spark.readStream.schema(schema).option("maxFilesPerTrigger", files_per_trigger).parquet(f"{sf_dir}/events.parquet")
+    rows = spark.readStream.schema(schema).option("maxFilesPerTrigger", files_per_trigger).parquet(f"{sf_dir}/events.parque[t]")
+    return rows.withColumn("ts", F.col("ts").cast("timestamp"))
 
 
 def _ran(df: DataFrame, mode: str, keys: list[str]) -> DataFrame:
     """What a streaming query has told of each key last, after it has read all there is."""
     spark = df.sparkSession
     store = Store(spark)
-    out, schema = f"{store.root}/out", df.schema
+    out, schema, names = f"{store.root}/out", df.schema, list(df.columns)
 
     def put(batch: DataFrame, number: int) -> None:
         batch.write.mode("overwrite").parquet(f"{out}/batch={number}")
 
     q = df.writeStream.outputMode(mode).option("checkpointLocation", f"{store.root}/checkpoint").trigger(availableNow=True).foreachBatch(put).start()
     q.awaitTermination()
-    rows = spark.read.option("basePath", out).schema(schema.add("batch", "int")).parquet(out)
-    cols = [c for c in df.columns if c not in keys]
+    cols = [c for c in names if c not in keys]
+    rows = spark.read.option("basePath", out).schema(schema.add("batch", "integer")).parquet(out)
     last = rows.groupBy(*keys).agg(F.max_by(F.struct(*cols), "batch").alias("last")) if cols else rows.select(*keys).distinct()
     return last.select(*keys, *([F.col("last")[c].alias(c) for c in cols]))
 
@@ -49,14 +51,14 @@ def windowed_graphs(spark: SparkSession, sf_dir: str, slide: str | None = None)
     """gid, start, n_v, n_e: the chain of a user's events in each day, or in each window of a day that slides."""
     w = F.window("ts", "1 day", slide) if slide else F.window("ts", "1 day")
     g = event_stream(spark, sf_dir).withWatermark("ts", LATE).groupBy(w.alias("w"), "user_id").agg(F.count("*").alias("n_v"))
-    flat = g.select(F.col("user_id").alias("gid"), F.col("w.start").alias("start"), "n_v", (F.col("n_v") - 1).alias("n_e"))
+    flat = g.select(F.col("user_id").alias("gid"), F.col("w.start").cast("timestamp_ntz").alias("start"), "n_v", (F.col("n_v") - 1).alias("n_e"))
     return _ran(flat, "update", ["gid", "start"])
 
 
 def session_graphs(spark: SparkSession, sf_dir: str, gap: str = "12 hours") -> DataFrame:
     """gid, start, n_v, n_e of sessions that are over: their end lies before the watermark."""
     g = event_stream(spark, sf_dir).withWatermark("ts", LATE).groupBy(F.session_window("ts", gap).alias("w"), "user_id").agg(F.count("*").alias("n_v"))
-    flat = g.select(F.col("user_id").alias("gid"), F.col("w.start").alias("start"), "n_v", (F.col("n_v") - 1).alias("n_e"))
+    flat = g.select(F.col("user_id").alias("gid"), F.col("w.start").cast("timestamp_ntz").alias("start"), "n_v", (F.col("n_v") - 1).alias("n_e"))
     return _ran(flat, "append", ["gid", "start"])
 
 

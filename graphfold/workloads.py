@@ -809,7 +809,7 @@ def sample_baseline(spark, d):
 
 @query()
 def itemset_baseline(spark, d):
-    return experiments.label_itemsets(adapters.star(spark, d), 0.9)
+    return experiments.label_itemsets(_chain(spark, d), 0.9)
 
 
 _TOKENS = r"""t0 AS (SELECT doc_id, toxic, list_filter(regexp_split_to_array(text, '[\x20\x09-\x0D]+'), lambda w: w <> '') AS ws FROM documents JOIN labels USING (doc_id)),
