@@ -10,6 +10,10 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 
+#: Spark's own switch (of a session, not fixed at its start) that removes a query's shuffle files at its end.
+CLEAN = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
@@ -39,7 +43,13 @@ class Scratch:
     def cut(self, df: DataFrame) -> DataFrame:
         self.n += 1
         path = f"{self.root}/{self.n}"
-        df.write.option("compression", "zstd").parquet(path)
+        # the query's shuffle files go as soon as it is written; nothing runs its plan again
+        conf, old = self.spark.conf, self.spark.conf.get(CLEAN, None)
+        conf.set(CLEAN, "true")
+        try:
+            df.write.option("compression", "zstd").parquet(path)
+        finally:
+            conf.set(CLEAN, old) if old is not None else conf.unset(CLEAN)
         out = self.spark.read.schema(df.schema).parquet(path)
         out._cut_path = path
         return out
