@@ -1,28 +1,30 @@
 """Fuzzy line dedup by MinHash, in DataFrame functions alone.
 
 A line's shingles are all WIDTH-byte windows of its UTF-8 form (a shorter line is one shingle). Distinct lines get
-BANDS x ROWS min-hashes (one 64-bit hash per shingle, XORed with a constant per min-hash), lines whose ROWS min-hashes
-of a band agree meet, each with the first and the last line of its group; pairs are verified by the exact Jaccard
+BANDS x ROWS min-hashes (one 32-bit hash per shingle, XORed with a constant per min-hash), lines whose ROWS min-hashes
+of a band agree meet, each with its two neighbours in its group; pairs are verified by the exact Jaccard
 similarity of their shingle sets, and distributed union-find joins what is linked. Of a component the first line, by
 (doc_id, position), stays. Bands find a pair at similarity 0.8 with probability 0.997, at 0.9 with 0.99999.
 """
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from graphfold.llm.common import Scratch, components
 
-WIDTH, BANDS, ROWS, SIMILARITY = 8, 8, 3, 0.8
+WIDTH, BANDS, ROWS = 8, 8, 3
+#: Linked: a Jaccard similarity of NUM / DEN or more.
+NUM, DEN = 4, 5
 #: Lines are cut into pieces of so many bytes while they are shingled, so that a long line is no long task.
 PIECE = 4096
 
 
 def _seed(k: int) -> int:
-    """Well spread constants: multiples of the golden ratio, as signed 64-bit numbers."""
-    x = (k + 1) * 0x9E3779B97F4A7C15 % 2**64
-    return x - 2**64 if x >= 2**63 else x
+    """Well spread constants: multiples of the golden ratio, as signed 32-bit numbers."""
+    x = (k + 1) * 0x9E3779B9 % 2**32
+    return x - 2**32 if x >= 2**31 else x
 
 
 def _lines(docs: DataFrame) -> DataFrame:
@@ -37,37 +39,36 @@ def _hashed(line: Column) -> list[Column]:
 
 def shingle_set(line: Column) -> Column:
     """Hashes of all shingles of a line."""
-    raw = line.cast("binary")
     n = F.greatest(F.octet_length(line) - (WIDTH - 1), F.lit(1))
-    return F.array_distinct(F.transform(F.sequence(F.lit(1), n), lambda i: F.xxhash64(F.substring(raw, i, F.lit(WIDTH)))))
+    # the bytes are bound once, as a cast inside the inner function would copy the line for every shingle
+    return F.get(F.transform(F.array(line.cast("binary")), lambda raw: F.array_distinct(F.transform(F.sequence(F.lit(1), n), lambda i: F.xxhash64(F.substring(raw, i, F.lit(WIDTH)))))), F.lit(0))
 
 
 def line_components(docs: DataFrame, scratch: Scratch) -> tuple[DataFrame, DataFrame]:
-    """Distinct lines (id: the first place (doc_id, pos) of each), and those that are linked (id, root)."""
+    """Distinct lines (place: the first (doc_id, pos) of each; id: a 64-bit hash; line), and those that are linked (id, root)."""
     each = _lines(docs)
     place = F.struct("doc_id", "pos")
-    lines = scratch.cut(each.groupBy(*_hashed(F.col("line"))).agg(F.min(place).alias("id"), F.min("line").alias("line")).select("id", "line"))
+    lines = scratch.cut(each.groupBy(*_hashed(F.col("line"))).agg(F.min(place).alias("place"), F.min("line").alias("line")).select(F.col("k1").alias("id"), "place", "line"))
     scratch.sweep()
     # windows of one piece after the other; they overlap, so no shingle is lost
     piece = F.sequence(F.lit(0), F.expr(f"greatest(0, octet_length(line) - {WIDTH}) div {PIECE}").cast("int"))
     cut = lines.select("id", "line", F.explode(piece).alias("p")).select("id", F.expr(f"substring(cast(line as binary), p * {PIECE} + 1, {PIECE + WIDTH - 1})").alias("raw"))
     spots = cut.select("id", "raw", F.explode(F.sequence(F.lit(1), F.greatest(F.octet_length("raw") - (WIDTH - 1), F.lit(1)))).alias("i"))
-    h = spots.select("id", F.xxhash64(F.substring("raw", F.col("i"), F.lit(WIDTH))).alias("h"))
-    mins = h.groupBy(F.col("id.doc_id").alias("doc_id"), F.col("id.pos").alias("pos")).agg(*[F.min(F.col("h").bitwiseXOR(F.lit(_seed(k)))).alias(f"m{k}") for k in range(BANDS * ROWS)])
+    h = spots.select("id", F.shiftright(F.xxhash64(F.substring("raw", F.col("i"), F.lit(WIDTH))), 32).cast("int").alias("h"))
+    mins = h.groupBy("id").agg(*[F.min(F.col("h").bitwiseXOR(F.lit(_seed(k)))).alias(f"m{k}") for k in range(BANDS * ROWS)])
     band = F.array(*[F.xxhash64(F.lit(b), *[F.col(f"m{b * ROWS + r}") for r in range(ROWS)]) for b in range(BANDS)])
-    keyed = mins.select(F.struct("doc_id", "pos").alias("id"), F.explode(band).alias("band"))
-    ends = keyed.groupBy("band").agg(F.min("id").alias("lo"), F.max("id").alias("hi")).where("lo <> hi")
-    # a group's members all meet its two ends, however large it is
-    met = keyed.join(ends, "band")
-    pairs = met.select("id", F.col("lo").alias("to")).union(met.select("id", F.col("hi").alias("to"))).where("id <> to").distinct()
-    pairs = scratch.cut(pairs)
+    keyed = mins.select("id", F.explode(band).alias("band"))
+    # a group's members meet their neighbours in the order of ids, so its pairs grow with its size
+    order = Window.partitionBy("band").orderBy("id")
+    met = keyed.select("id", F.array(F.lag("id", 1).over(order), F.lag("id", 2).over(order)).alias("to")).where(F.get("to", F.lit(0)).isNotNull())
+    pairs = scratch.cut(met.select("id", F.explode("to").alias("to")).where("to is not null and id <> to").distinct())
     scratch.sweep()
     a, b = lines.select("id", F.col("line").alias("la")), lines.select(F.col("id").alias("to"), F.col("line").alias("lb"))
-    short = F.least(F.octet_length("la"), F.octet_length("lb"))
-    full = pairs.join(a, "id").join(b, "to").withColumns({"sa": shingle_set(F.col("la")), "sb": shingle_set(F.col("lb"))})
-    both = F.size(F.array_intersect("sa", "sb"))
-    links = full.where(short > 0).where(both >= F.lit(SIMILARITY) * (F.size("sa") + F.size("sb") - both)).select(F.col("id").alias("a"), F.col("to").alias("b"))
-    links = scratch.cut(links)
+    full = pairs.join(a, "id").join(b, "to")
+    # both sets are made once per pair: an expression that names them more often would make them as often
+    sets = F.array(F.struct(shingle_set(F.col("la")).alias("a"), shingle_set(F.col("lb")).alias("b")))
+    near = F.transform(sets, lambda p: (NUM + DEN) * F.size(F.array_intersect(p["a"], p["b"])) >= NUM * (F.size(p["a"]) + F.size(p["b"])))
+    links = scratch.cut(full.where(F.get(near, F.lit(0))).select(F.col("id").alias("a"), F.col("to").alias("b")))
     scratch.sweep()
     return lines, components(links, scratch)
 
@@ -81,8 +82,11 @@ def dedup_lines(docs: DataFrame, scratch: Scratch | None = None) -> DataFrame:
     keeps a line if the place (doc_id, position) is kept. Columns named like the new ones are replaced."""
     scratch = scratch or Scratch(docs.sparkSession)
     lines, linked = line_components(docs, scratch)
-    gone = linked.where("id <> root").select("id")
-    kept = lines.select("id").join(gone, "id", "left_anti").select(F.struct(F.col("id.doc_id").alias("doc_id")).alias("d_"), F.col("id.pos").alias("pos_"))
+    # of a component the line at the first place stays
+    placed = lines.select("id", "place").join(linked, "id", "left")
+    first = placed.where("root is not null").groupBy("root").agg(F.min("place").alias("first"))
+    kept = placed.join(first, "root", "left").where("root is null or place = first")
+    kept = kept.select(F.struct(F.col("place.doc_id").alias("doc_id")).alias("d_"), F.col("place.pos").alias("pos_"))
     # a row per document with the kept positions of its own lines
     kept = kept.groupBy("d_").agg(F.collect_set("pos_").alias("keep_"))
     base = docs.drop("n_lines", "n_kept").withColumn("d_", F.struct("doc_id"))
