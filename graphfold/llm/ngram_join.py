@@ -10,8 +10,9 @@ the smaller set; a larger set joins with every band that may hold smaller partne
 
 Exactness without all pairs: sets that are equal are one node. In a group of equal part parities, nodes are first
 compared with one leader only and linked ones are merged; then only pairs of different components are compared. A
-group of more than GROUP nodes in several components is dropped for those nodes that keep more than d(a) parts
-without such groups; for the other nodes ("needy") it is joined in full.
+group of more than GROUP nodes in several components is first merged by a spanning forest of its near sketches, verified,
+and then dropped for those nodes that keep more than d(a) parts
+without such groups; for the other nodes ("needy") it is compared in full, bit sketch against bit sketch.
 """
 
 from __future__ import annotations
@@ -32,6 +33,8 @@ WIDTH, NUM, DEN = 5, 75, 100
 FINE, FINE_BITS = 48, 40
 #: Nodes in a group of equal part parities of which all pairs are listed.
 GROUP = 64
+#: Rows of one block of a larger group.
+BLOCK = 2048
 
 _MULT = np.array([0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93, 0xA0761D6478BD642F], dtype=np.uint64)
 _SHIFT = [np.uint64(x) for x in (30, 27, 31)]
@@ -43,24 +46,45 @@ def _mix(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> _SHIFT[2])
 
 
-class _WordHash(dict):
-    def __missing__(self, word: bytes) -> int:
-        if len(self) > 300_000:
-            self.clear()
-        h = self[word] = xxhash.xxh3_64_intdigest(word)
-        return h
+_LOWER = bytes(range(256)).lower()
+_SPACE = np.zeros(256, bool)
+_SPACE[[0x20, *range(0x09, 0x0E)]] = True
+_BASE = 0x9E3779B97F4A7C15 | 1
+_POWERS = [np.ones(1, np.uint64), np.ones(1, np.uint64)]
 
 
-_HASHES = _WordHash()
+def _powers(n: int) -> list[np.ndarray]:
+    """Powers of an odd base modulo 2^64 and of its inverse, at least n of each."""
+    if len(_POWERS[0]) < n:
+        size = 1 << (n - 1).bit_length()
+        for k, base in enumerate((_BASE, pow(_BASE, -1, 2**64))):
+            p = np.full(size, base, np.uint64)
+            p[0] = 1
+            _POWERS[k] = np.cumprod(p, dtype=np.uint64)
+    return _POWERS
+
+
+def _word_hashes(text: str | None) -> np.ndarray:
+    """A 64-bit hash of each word, from one running sum of bytes times powers: a word's part of it, moved to the start."""
+    if not text:
+        return np.zeros(0, np.uint64)
+    b = np.frombuffer(text.encode("utf-8", "surrogatepass").translate(_LOWER), np.uint8)
+    gap = np.flatnonzero(_SPACE[b])
+    ends, starts = np.r_[gap, len(b)], np.r_[0, gap + 1]
+    full = ends > starts
+    starts, ends = starts[full], ends[full]
+    up, down = _powers(len(b) + 1)
+    run = np.zeros(len(b) + 1, np.uint64)
+    np.cumsum((b + np.uint64(1)) * up[: len(b)], dtype=np.uint64, out=run[1:])
+    return _mix((run[ends] - run[starts]) * down[starts])
 
 
 def shingles(text: str | None) -> np.ndarray:
     """Sorted distinct 64-bit hashes of the shingles of a text; fewer words than the width: the whole sequence."""
-    words = text.encode("utf-8", "surrogatepass").lower().split() if text else []
-    n = len(words)
+    w = _word_hashes(text)
+    n = len(w)
     if not n:
-        return np.zeros(0, dtype=np.uint64)
-    w = np.fromiter(map(_HASHES.__getitem__, words), dtype=np.uint64, count=n)
+        return w
     if n < WIDTH:
         s = (w * _MULT[:n]).sum(dtype=np.uint64, keepdims=True) + np.uint64(n)
     else:
@@ -68,7 +92,8 @@ def shingles(text: str | None) -> np.ndarray:
         s = w[:m] * _MULT[0]
         for j in range(1, WIDTH):
             s += w[j : j + m] * _MULT[j]
-    return np.unique(_mix(s))
+    s = np.sort(_mix(s))
+    return s[np.r_[True, s[1:] != s[:-1]]]
 
 
 def set_key(s: np.ndarray) -> int:
@@ -115,8 +140,8 @@ def parities(s: np.ndarray, bits: int) -> np.ndarray:
 
 
 def bit_sketch(s: np.ndarray) -> bytes:
-    """One parity bit per part, in a power of two of bits, at least as many as shingles. Halves XORed give the sketch of half as many."""
-    bits = max(6, int(len(s) - 1).bit_length())
+    """One parity bit per part, in a power of two of bits, at least four times as many as shingles. Halves XORed give the sketch of half as many."""
+    bits = max(6, int(4 * len(s) - 1).bit_length())
     odd = np.bincount((s & np.uint64((1 << bits) - 1)).astype(np.int64), minlength=1 << bits) & 1
     return np.packbits(odd.astype(np.uint8)).tobytes()
 
@@ -248,6 +273,85 @@ def _cross(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pairs(rest)
 
 
+def _spanning(x: np.ndarray, y: np.ndarray) -> np.ndarray:
+    """Places of edges (x, y) between small numbers that connect what all of them connect: in rounds, each component
+    takes its first edge to another one, so that at most half remain."""
+    lab, taken = np.arange(max(x.max(), y.max()) + 1), []
+    while True:
+        out = np.flatnonzero(lab[x] != lab[y])
+        if not len(out):
+            return np.unique(np.concatenate(taken)) if taken else out
+        ends = np.r_[lab[x[out]], lab[y[out]]]
+        _, first = np.unique(ends, return_index=True)
+        edge = out[first % len(out)]
+        taken.append(edge)
+        while True:
+            lo = np.minimum(lab[x[edge]], lab[y[edge]])
+            new = lab.copy()
+            np.minimum.at(new, lab[x[edge]], lo)
+            np.minimum.at(new, lab[y[edge]], lo)
+            new = new[lab]
+            if (new == lab).all():
+                break
+            lab = new
+
+
+class _Hot:
+    """Of rows (sig, i, j, key, comp, n, needy, sketch) in order of the first three, one pair of blocks of a large group
+    at a time: pairs of a needy node and one of another component whose sketches are near enough. forest: of these only
+    as many as connect the components that all of them would connect."""
+
+    def __init__(self, forest: bool):
+        self.forest = forest
+
+    def __call__(self, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        return _hot(batches, self.forest)
+
+
+def _hot(batches: Iterator[pa.RecordBatch], forest: bool) -> Iterator[pa.RecordBatch]:
+    held: dict[str, list] = {}
+    turn = None
+
+    def pairs() -> pa.RecordBatch | None:
+        key, comp, n, needy = (np.array(held[c]) for c in ("key", "comp", "n", "needy"))
+        blk = np.array(held["blk"])
+        a, b = np.nonzero(needy[:, None] & (comp[:, None] != comp[None, :]) & (DEN * np.minimum.outer(n, n) >= NUM * np.maximum.outer(n, n)))
+        if turn[1] != turn[2]:
+            other = blk[a] != blk[b]
+            a, b = a[other], b[other]
+        if not len(a):
+            return None
+        bits = min(len(x) for x in held["sketch"]) // 8
+        sk = np.stack([np.bitwise_xor.reduce(np.frombuffer(x, np.uint64).reshape(-1, bits), axis=0) for x in held["sketch"]])
+        most = (n[a] + n[b]) * (DEN - NUM) // (DEN + NUM)
+        ok = np.concatenate([np.bitwise_count(sk[a[k : k + 65536]] ^ sk[b[k : k + 65536]]).sum(axis=1, dtype=np.int64) for k in range(0, len(a), 65536)]) <= most
+        a, b = a[ok], b[ok]
+        if forest and len(a):
+            _, small = np.unique(comp, return_inverse=True)
+            take = _spanning(small[a], small[b])
+            a, b = a[take], b[take]
+        x, y = key[a], key[b]
+        both = np.unique(np.stack([np.minimum(x, y), np.maximum(x, y)]), axis=1)
+        return _batch(["a", "b"], list(both), [pa.int64()] * 2) if both.shape[1] else None
+
+    for batch in batches:
+        cols = {c: batch.column(c).to_pylist() if c == "sketch" else batch.column(c).to_numpy(zero_copy_only=False) for c in batch.schema.names}
+        at = np.stack([cols[c] for c in ("sig", "i", "j")])
+        cuts = [0, *(np.flatnonzero((at[:, 1:] != at[:, :-1]).any(axis=0)) + 1).tolist(), batch.num_rows]
+        for lo, hi in zip(cuts, cuts[1:], strict=False):
+            if lo == hi:
+                continue
+            own = tuple(at[:, lo].tolist())
+            if own != turn:
+                if turn is not None and (out := pairs()) is not None:
+                    yield out
+                held, turn = {c: [] for c in ("key", "comp", "n", "needy", "sketch", "blk")}, own
+            for c in held:
+                held[c].extend(cols[c][lo:hi])
+    if turn is not None and (out := pairs()) is not None:
+        yield out
+
+
 def _near_sketch(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for b in batches:
         na, nb = (b.column(i).to_pylist() for i in (2, 3))
@@ -314,22 +418,29 @@ def ngram_components(docs: DataFrame, scratch: Scratch | None = None) -> DataFra
         .groupBy("key").agg(F.max(F.struct("count", "lead")).alias("m"))
     )
     links = _links(best.select(F.col("m")["lead"].alias("a"), F.col("key").alias("b")), nodes, docs, scratch)
-    first = scratch.cut(components(links, scratch))
-
-    part = first.select(F.col("id").alias("key"), "root")
-    placed = shared.select("sig", "key", "n", "spare").join(part, "key", "left").select("sig", "key", "n", "spare", F.coalesce("root", "key").alias("comp"))
-    groups = placed.groupBy("sig").agg(F.count("*").alias("size"), F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo <> hi").select("sig", "size")
-    open_ = scratch.cut(placed.join(groups, "sig"))
+    whole = scratch.cut(components(links, scratch))
+
+    for forest in (True, False):  # merge what large groups connect by a few pairs each; then look at every pair that is left
+        part = whole.select(F.col("id").alias("key"), "root")
+        placed = shared.select("sig", "key", "n", "spare").join(part, "key", "left").select("sig", "key", "n", "spare", F.coalesce("root", "key").alias("comp"))
+        groups = placed.groupBy("sig").agg(F.count("*").alias("size"), F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo <> hi").select("sig", "size")
+        open_ = scratch.cut(placed.join(groups.where(F.col("size") > GROUP) if forest else groups, "sig"))
+        hot = open_.where(F.col("size") > GROUP)
+        needy = hot.where("spare > 0").groupBy("key").agg(F.count("*").alias("in_hot"), F.max("spare").alias("spare")).where("in_hot >= spare").select("key")
+        # groups are compared in pairs of blocks, so that none has to fit a task; what leaves one is next to a link
+        flagged = hot.join(needy.withColumn("needy", F.lit(True)), "key", "left").join(nodes.select("key", "sketch"), "key")
+        blocks = F.ceil(F.col("size") / BLOCK).cast("int")
+        turns = flagged.withColumn("blk", F.pmod(F.xxhash64("key"), blocks).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), blocks - 1)))
+        turns = turns.select("sig", F.least("blk", "other").alias("i"), F.greatest("blk", "other").alias("j"), "key", "comp", F.col("n").cast("long").alias("n"), F.coalesce("needy", F.lit(False)).alias("needy"), "sketch", "blk")
+        found = turns.repartition("sig", "i", "j").sortWithinPartitions("sig", "i", "j").mapInArrow(_Hot(forest), "a long, b long")
+        if not forest:
+            cold = open_.where(F.col("size") <= GROUP).select("sig", "key", "comp", "n").repartition("sig").sortWithinPartitions("sig")
+            found = found.union(cold.mapInArrow(_cross, "a long, b long"))
+        links = links.union(_links(scratch.cut(found.distinct()), nodes, docs, scratch))
+        scratch.free(open_)
+        whole = scratch.cut(components(links, scratch))
     scratch.free(shared)
-    cold = open_.where(F.col("size") <= GROUP).select("sig", "key", "comp", "n").repartition("sig").sortWithinPartitions("sig").mapInArrow(_cross, "a long, b long")
-    hot = open_.where(F.col("size") > GROUP)
-    needy = hot.where("spare > 0").groupBy("key").agg(F.count("*").alias("in_hot"), F.max("spare").alias("spare")).where("in_hot >= spare").select("key")
-    x = hot.join(needy, "key", "left_semi").select("sig", F.col("key").alias("a"), F.col("comp").alias("ca"), F.col("n").alias("na"))
-    y = hot.select("sig", F.col("key").alias("b"), F.col("comp").alias("cb"), F.col("n").alias("nb"))
-    heavy = x.join(y, "sig").where(f"ca <> cb and {DEN}L * least(na, nb) >= {NUM}L * greatest(na, nb)").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
-    more = _links(scratch.cut(cold.union(heavy).distinct()), nodes, docs, scratch)
-    scratch.free(open_)
-    whole = components(links.union(more), scratch).select(F.col("id").alias("key"), "root")
+    whole = whole.select(F.col("id").alias("key"), "root")
     byroot = nodes.join(whole, "key", "left").select("key", "doc", F.coalesce("root", "key").alias("root"))
     least = byroot.groupBy("root").agg(F.min("doc").alias("component_id"))
     final = byroot.join(least, "root").select("key", "component_id")
