@@ -1,10 +1,12 @@
 """Fuzzy line dedup by MinHash, in DataFrame functions alone.
 
 A line's shingles are all WIDTH-byte windows of its UTF-8 form (a shorter line is one shingle). Distinct lines get
-BANDS x ROWS min-hashes (one 32-bit hash per shingle, XORed with a constant per min-hash), lines whose ROWS min-hashes
-of a band agree meet, each with its two neighbours in its group; pairs are verified by the exact Jaccard
-similarity of their shingle sets, and distributed union-find joins what is linked. Of a component the first line, by
-(doc_id, position), stays. Bands find a pair at similarity 0.8 with probability 0.997, at 0.9 with 0.99999.
+BANDS x ROWS min-hashes (one 32-bit hash per shingle, XORed with a constant per min-hash); lines whose ROWS min-hashes
+of a band agree meet, each with its two neighbours in its group, in the order of ids. Pairs that a bitmap of their
+shingles does not rule out are verified by the exact Jaccard similarity of their shingle sets, and distributed
+union-find joins what is linked. Of a component the first line, by (doc_id, position), stays. A band in eight is
+shared by a pair at similarity 0.8 with probability 0.997, at 0.9 with 0.99999; within a large group a pair is linked
+through the chain of neighbours.
 """
 
 from __future__ import annotations
@@ -17,6 +19,8 @@ from graphfold.llm.common import Scratch, components
 WIDTH, BANDS, ROWS = 8, 8, 3
 #: Linked: a Jaccard similarity of NUM / DEN or more.
 NUM, DEN = 4, 5
+#: 64-bit words of the bitmap of a line's shingles, a power of two.
+WORDS = 4
 #: Lines are cut into pieces of so many bytes while they are shingled, so that a long line is no long task.
 PIECE = 4096
 
@@ -44,6 +48,18 @@ def shingle_set(line: Column) -> Column:
     return F.get(F.transform(F.array(line.cast("binary")), lambda raw: F.array_distinct(F.transform(F.sequence(F.lit(1), n), lambda i: F.xxhash64(F.substring(raw, i, F.lit(WIDTH)))))), F.lit(0))
 
 
+def _may_link(pairs: DataFrame, sketch: DataFrame) -> DataFrame:
+    """Pairs (id, to) without those whose bitmaps alone show that they are not linked.
+
+    Every unequal bit is a shingle that only one line has, and linked lines differ in at most (DEN - NUM) / (DEN + NUM)
+    of the sum of their set sizes, for which their numbers of windows stand, never smaller. So no link is lost."""
+    words = [f"w{w}" for w in range(WORDS)]
+    a = sketch.select("id", F.col("n").alias("na"), *[F.col(w).alias(f"a{w}") for w in words])
+    b = sketch.select(F.col("id").alias("to"), F.col("n").alias("nb"), *[F.col(w).alias(f"b{w}") for w in words])
+    apart = sum((F.bit_count(F.col(f"a{w}").bitwiseXOR(F.col(f"b{w}"))) for w in words), F.lit(0))
+    return pairs.join(a, "id").join(b, "to").where((NUM + DEN) * apart <= (DEN - NUM) * (F.col("na") + F.col("nb"))).select("id", "to")
+
+
 def line_components(docs: DataFrame, scratch: Scratch) -> tuple[DataFrame, DataFrame]:
     """Distinct lines (place: the first (doc_id, pos) of each; id: a 64-bit hash; line), and those that are linked (id, root)."""
     each = _lines(docs)
@@ -54,14 +70,20 @@ def line_components(docs: DataFrame, scratch: Scratch) -> tuple[DataFrame, DataF
     piece = F.sequence(F.lit(0), F.expr(f"greatest(0, octet_length(line) - {WIDTH}) div {PIECE}").cast("int"))
     cut = lines.select("id", "line", F.explode(piece).alias("p")).select("id", F.expr(f"substring(cast(line as binary), p * {PIECE} + 1, {PIECE + WIDTH - 1})").alias("raw"))
     spots = cut.select("id", "raw", F.explode(F.sequence(F.lit(1), F.greatest(F.octet_length("raw") - (WIDTH - 1), F.lit(1)))).alias("i"))
-    h = spots.select("id", F.shiftright(F.xxhash64(F.substring("raw", F.col("i"), F.lit(WIDTH))), 32).cast("int").alias("h"))
-    mins = h.groupBy("id").agg(*[F.min(F.col("h").bitwiseXOR(F.lit(_seed(k)))).alias(f"m{k}") for k in range(BANDS * ROWS)])
+    h = spots.select("id", F.xxhash64(F.substring("raw", F.col("i"), F.lit(WIDTH))).alias("x")).select("id", "x", F.shiftright("x", 32).cast("int").alias("h"))
+    least = [F.min(F.col("h").bitwiseXOR(F.lit(_seed(k)))).alias(f"m{k}") for k in range(BANDS * ROWS)]
+    # a bitmap of the set: the low bits of a shingle's hash choose a word and the bit in it
+    marks = [F.bit_or(F.expr(f"if(x & {WORDS - 1} = {w}, shiftleft(1L, cast(shiftright(x, 8) & 63 as int)), 0L)")).alias(f"w{w}") for w in range(WORDS)]
+    mins = h.groupBy("id").agg(*least, *marks, F.count("*").alias("n"))
     band = F.array(*[F.xxhash64(F.lit(b), *[F.col(f"m{b * ROWS + r}") for r in range(ROWS)]) for b in range(BANDS)])
-    keyed = mins.select("id", F.explode(band).alias("band"))
+    sketch = scratch.cut(mins.select("id", band.alias("bands"), *[f"w{w}" for w in range(WORDS)], "n"))
+    keyed = sketch.select("id", F.explode("bands").alias("band"))
     # a group's members meet their neighbours in the order of ids, so its pairs grow with its size
     order = Window.partitionBy("band").orderBy("id")
     met = keyed.select("id", F.array(F.lag("id", 1).over(order), F.lag("id", 2).over(order)).alias("to")).where(F.get("to", F.lit(0)).isNotNull())
-    pairs = scratch.cut(met.select("id", F.explode("to").alias("to")).where("to is not null and id <> to").distinct())
+    met = met.select("id", F.explode("to").alias("to")).where("to is not null and id <> to").distinct()
+    pairs = scratch.cut(_may_link(met, sketch))
+    scratch.free(sketch)
     scratch.sweep()
     a, b = lines.select("id", F.col("line").alias("la")), lines.select(F.col("id").alias("to"), F.col("line").alias("lb"))
     full = pairs.join(a, "id").join(b, "to")
@@ -82,10 +104,9 @@ def dedup_lines(docs: DataFrame, scratch: Scratch | None = None) -> DataFrame:
     keeps a line if the place (doc_id, position) is kept. Columns named like the new ones are replaced."""
     scratch = scratch or Scratch(docs.sparkSession)
     lines, linked = line_components(docs, scratch)
-    # of a component the line at the first place stays
+    # of a component the line at the first place stays; a line without links is alone under its own id, which is no root
     placed = lines.select("id", "place").join(linked, "id", "left")
-    first = placed.where("root is not null").groupBy("root").agg(F.min("place").alias("first"))
-    kept = placed.join(first, "root", "left").where("root is null or place = first")
+    kept = placed.groupBy(F.coalesce("root", "id")).agg(F.min("place").alias("place"))
     kept = kept.select(F.struct(F.col("place.doc_id").alias("doc_id")).alias("d_"), F.col("place.pos").alias("pos_"))
     # a row per document with the kept positions of its own lines
     kept = kept.groupBy("d_").agg(F.collect_set("pos_").alias("keep_"))
