@@ -2,11 +2,11 @@
 
 A line's shingles are all WIDTH-byte windows of its UTF-8 form (a shorter line is one shingle). Distinct lines get
 BANDS x ROWS min-hashes (one 32-bit hash per shingle, XORed with a constant per min-hash); lines whose ROWS min-hashes
-of a band agree meet, each with its two neighbours in its group, in the order of ids. Pairs that a bitmap of their
-shingles does not rule out are verified by the exact Jaccard similarity of their shingle sets, and distributed
-union-find joins what is linked. Of a component the first line, by (doc_id, position), stays. A band in eight is
-shared by a pair at similarity 0.8 with probability 0.997, at 0.9 with 0.99999; within a large group a pair is linked
-through the chain of neighbours.
+of a band agree meet: all pairs of a small group; in a large one first each line with its two neighbours, then all
+pairs that are not in one component yet. Pairs that a bitmap of their shingles does not rule out are verified by the
+exact Jaccard similarity of their shingle sets, and distributed union-find joins what is linked. Of a component the
+first line, by (doc_id, position), stays. A band in eight is shared by a pair at similarity 0.8 with probability 0.997,
+at 0.9 with 0.99999.
 """
 
 from __future__ import annotations
@@ -23,6 +23,8 @@ NUM, DEN = 4, 5
 WORDS = 4
 #: Lines are cut into pieces of so many bytes while they are shingled, so that a long line is no long task.
 PIECE = 4096
+#: Band groups up to GROUP lines are compared in full; larger ones in blocks of BLOCK lines, once their neighbours are merged.
+GROUP, BLOCK = 32, 512
 
 
 def _seed(k: int) -> int:
@@ -48,6 +50,12 @@ def shingle_set(line: Column) -> Column:
     return F.get(F.transform(F.array(line.cast("binary")), lambda raw: F.array_distinct(F.transform(F.sequence(F.lit(1), n), lambda i: F.xxhash64(F.substring(raw, i, F.lit(WIDTH)))))), F.lit(0))
 
 
+def _bound() -> Column:
+    """Whether the bitmaps a0.. and b0.. of sets of at most na and nb shingles allow a link."""
+    apart = sum((F.bit_count(F.col(f"aw{w}").bitwiseXOR(F.col(f"bw{w}"))) for w in range(WORDS)), F.lit(0))
+    return (NUM + DEN) * apart <= (DEN - NUM) * (F.col("na") + F.col("nb"))
+
+
 def _may_link(pairs: DataFrame, sketch: DataFrame) -> DataFrame:
     """Pairs (id, to) without those whose bitmaps alone show that they are not linked.
 
@@ -56,8 +64,39 @@ def _may_link(pairs: DataFrame, sketch: DataFrame) -> DataFrame:
     words = [f"w{w}" for w in range(WORDS)]
     a = sketch.select("id", F.col("n").alias("na"), *[F.col(w).alias(f"a{w}") for w in words])
     b = sketch.select(F.col("id").alias("to"), F.col("n").alias("nb"), *[F.col(w).alias(f"b{w}") for w in words])
-    apart = sum((F.bit_count(F.col(f"a{w}").bitwiseXOR(F.col(f"b{w}"))) for w in words), F.lit(0))
-    return pairs.join(a, "id").join(b, "to").where((NUM + DEN) * apart <= (DEN - NUM) * (F.col("na") + F.col("nb"))).select("id", "to")
+    return pairs.join(a, "id").join(b, "to").where(_bound()).select("id", "to")
+
+
+def _unmerged(many: DataFrame, sketch: DataFrame, merged: DataFrame, scratch: Scratch) -> DataFrame:
+    """All pairs (id, to) of lines that share a large group and no component of `merged` and that may be linked.
+
+    A group is cut into blocks in the order of roots. Every block meets every other and itself, save where both hold one
+    and the same component; so what is merged costs nothing, and no task gathers a group."""
+    root = many.select("id", "band").join(merged, "id", "left").select("id", "band", F.coalesce("root", "id").alias("root"))
+    spot = F.row_number().over(Window.partitionBy("band").orderBy("root", "id")) - 1
+    dealt = scratch.cut(root.withColumn("blk", F.floor(spot / BLOCK).cast("int")).join(sketch.drop("bands"), "id"))
+    blocks = dealt.groupBy("band", "blk").agg(F.min("root").alias("lo"), F.max("root").alias("hi"))
+    one = blocks.select("band", F.col("blk").alias("i"), F.col("lo").alias("lo_i"))
+    two = blocks.select("band", F.col("blk").alias("j"), F.col("hi").alias("hi_j"))
+    # roots rise with the blocks, so a pair of blocks holds one component only if its ends are equal
+    meet = scratch.cut(one.join(two, "band").where("i <= j and lo_i <> hi_j").select("band", "i", "j"))
+    words = [f"w{w}" for w in range(WORDS)]
+    a = dealt.select("band", F.col("blk").alias("i"), "id", F.col("root").alias("ra"), F.col("n").alias("na"), *[F.col(w).alias(f"a{w}") for w in words])
+    b = dealt.select("band", F.col("blk").alias("j"), F.col("id").alias("to"), F.col("root").alias("rb"), F.col("n").alias("nb"), *[F.col(w).alias(f"b{w}") for w in words])
+    both = meet.join(a, ["band", "i"]).join(meet.join(b, ["band", "j"]), ["band", "i", "j"]).where((F.col("ra") < F.col("rb")) & _bound())
+    return both.select("id", "to").distinct()
+
+
+def _linked(pairs: DataFrame, lines: DataFrame, scratch: Scratch) -> DataFrame:
+    """Those of the pairs (id, to) whose shingle sets are similar, as (a, b)."""
+    a, b = lines.select("id", F.col("line").alias("la")), lines.select(F.col("id").alias("to"), F.col("line").alias("lb"))
+    full = pairs.join(a, "id").join(b, "to")
+    # both sets are made once per pair: an expression that names them more often would make them as often
+    sets = F.array(F.struct(shingle_set(F.col("la")).alias("a"), shingle_set(F.col("lb")).alias("b")))
+    near = F.transform(sets, lambda p: (NUM + DEN) * F.size(F.array_intersect(p["a"], p["b"])) >= NUM * (F.size(p["a"]) + F.size(p["b"])))
+    links = scratch.cut(full.where(F.get(near, F.lit(0))).select(F.col("id").alias("a"), F.col("to").alias("b")))
+    scratch.sweep()
+    return links
 
 
 def line_components(docs: DataFrame, scratch: Scratch) -> tuple[DataFrame, DataFrame]:
@@ -78,19 +117,20 @@ def line_components(docs: DataFrame, scratch: Scratch) -> tuple[DataFrame, DataF
     band = F.array(*[F.xxhash64(F.lit(b), *[F.col(f"m{b * ROWS + r}") for r in range(ROWS)]) for b in range(BANDS)])
     sketch = scratch.cut(mins.select("id", band.alias("bands"), *[f"w{w}" for w in range(WORDS)], "n"))
     keyed = sketch.select("id", F.explode("bands").alias("band"))
-    # a group's members meet their neighbours in the order of ids, so its pairs grow with its size
     order = Window.partitionBy("band").orderBy("id")
-    met = keyed.select("id", F.array(F.lag("id", 1).over(order), F.lag("id", 2).over(order)).alias("to")).where(F.get("to", F.lit(0)).isNotNull())
-    met = met.select("id", F.explode("to").alias("to")).where("to is not null and id <> to").distinct()
-    pairs = scratch.cut(_may_link(met, sketch))
-    scratch.free(sketch)
+    met = keyed.select("id", "band", F.row_number().over(order).alias("r"), F.lag("id", 1).over(order).alias("p1"), F.lag("id", 2).over(order).alias("p2"), F.count("*").over(Window.partitionBy("band")).alias("size"))
+    met = scratch.cut(met.where("size > 1"))
     scratch.sweep()
-    a, b = lines.select("id", F.col("line").alias("la")), lines.select(F.col("id").alias("to"), F.col("line").alias("lb"))
-    full = pairs.join(a, "id").join(b, "to")
-    # both sets are made once per pair: an expression that names them more often would make them as often
-    sets = F.array(F.struct(shingle_set(F.col("la")).alias("a"), shingle_set(F.col("lb")).alias("b")))
-    near = F.transform(sets, lambda p: (NUM + DEN) * F.size(F.array_intersect(p["a"], p["b"])) >= NUM * (F.size(p["a"]) + F.size(p["b"])))
-    links = scratch.cut(full.where(F.get(near, F.lit(0))).select(F.col("id").alias("a"), F.col("to").alias("b")))
+    # small groups in full; of large ones first the neighbours, which merges copies
+    few = met.where(F.col("size") <= GROUP)
+    pairs = few.select("id", "band", "r").join(few.select(F.col("id").alias("to"), "band", F.col("r").alias("s")), "band").where("r > s").select("id", "to")
+    many = met.where(F.col("size") > GROUP)
+    chain = many.select("id", F.explode(F.array("p1", "p2")).alias("to")).where("to is not null")
+    links = _linked(scratch.cut(_may_link(pairs.union(chain).where("id <> to").distinct(), sketch)), lines, scratch)
+    if many.limit(1).count():
+        rest = scratch.cut(_unmerged(many, sketch, components(links, scratch), scratch))
+        links = links.union(_linked(rest, lines, scratch))
+    scratch.free(sketch, met)
     scratch.sweep()
     return lines, components(links, scratch)
 

@@ -153,6 +153,33 @@ def test_line_bands_find_what_brute_force_finds(spark):
     assert near >= 8 and linked.where("id <> root").count() >= 0.95 * near
 
 
+def roots(n, links):
+    """The smallest member of each one's component."""
+    root = list(range(n))
+    for i, j in links:
+        a, b = sorted((root[i], root[j]))
+        root = [a if r == b else r for r in root]
+    return root
+
+
+def test_large_group_of_lines_equals_brute_force(spark, monkeypatch):
+    """Hundreds of lines from one template, copies in threes: their neighbours in a group are chance members."""
+    rng = np.random.default_rng(8)
+    word = lambda: "".join(chr(97 + c) for c in rng.integers(0, 26, 7))
+    common, lines = " ".join(word() for _ in range(80)), []
+    for _ in range(100):
+        own = [word() for _ in range(12)]
+        lines += [f"{common} {' '.join(own)}", f"{common} {' '.join([*own[:-1], word()])}", f"{common} {' '.join([word(), *own[1:]])}"]
+    monkeypatch.setattr(line_dedup, "BLOCK", 64)
+    got, linked = line_dedup.line_components(documents(spark, [(k, t, "en", "s") for k, t in enumerate(lines)]), Scratch(spark))
+    n = len(lines)
+    sets = [{t[i : i + line_dedup.WIDTH] for i in range(len(t) - line_dedup.WIDTH + 1)} for t in lines]
+    want = roots(n, [(i, j) for i in range(n) for j in range(i) if len(sets[i] & sets[j]) * line_dedup.DEN >= line_dedup.NUM * len(sets[i] | sets[j])])
+    at = {r["id"]: r["place"]["doc_id"] for r in got.collect()}
+    links = [(at[r["id"]], at[r["root"]]) for r in linked.collect()]
+    assert 10 < len(set(want)) <= 100 and roots(n, links) == want
+
+
 def plain_shingles(t):
     w = (t or "").encode().lower().split()
     return {tuple(w)} if 0 < len(w) < 5 else {tuple(w[i : i + 5]) for i in range(len(w) - 4)}
