@@ -25,7 +25,8 @@ def mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    return piece_codec.digest(docs)
+    # the spans are made here too; their hash is no column of the pipeline's result
+    return piece_codec.digest(docs).drop("spans_sha256")
 
 
 STAGES = [("language_id", language), ("line_dedup", lines), ("ngram_jaccard_join", near_copies), ("source_mix", mix), ("sentencepiece", tokens)]

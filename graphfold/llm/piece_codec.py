@@ -4,7 +4,8 @@ Normalisation replaces the longest prefix that the model's compiled character ma
 left, and records for every normalised byte the source byte it came from; pieces are projected through that record to
 byte spans of the original text. Ids come from the library itself. A model whose pieces hold the space mark only at
 their start never merges across one, so words are encoded once and remembered; texts where that does not hold to the
-letter (runs of spaces, the mark itself, spaces at an end) are encoded whole.
+letter (runs of spaces, the mark itself, spaces at an end) are encoded whole. Under an empty map each character stands
+for itself, and the record is made for all bytes at once. encode() gives the rows, digest() hashes of the same rows.
 """
 
 from __future__ import annotations
@@ -15,6 +16,7 @@ from collections.abc import Iterator
 from functools import cache
 from itertools import chain
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
@@ -89,10 +91,12 @@ class Codec:
         spec = {k: v for k, _, v in _fields(next((v for k, _, v in _fields(model) if k == 3), b""))}
         self.map = CharacterMap(spec.get(2, b""))
         self.dummy, self.squeeze, self.escape = (bool(spec.get(k, 1)) for k in (3, 4, 5))
-        pieces = [self.sp.id_to_piece(i) for i in range(self.sp.get_piece_size())]
+        self.pieces = pieces = [self.sp.id_to_piece(i) for i in range(self.sp.get_piece_size())]
         self.by_word = self.dummy and not self.squeeze and self.escape and not self.map.units and not any(MARK in p.lstrip(MARK) for p in pieces)
         self.end = self.sp.eos_id()
         self.known: dict[str, tuple[str, list[int]]] = {}
+        self.plain = not self.map.units and not self.squeeze
+        self.length = np.array([1 if self.sp.is_byte(i) else len(p.encode()) for i, p in enumerate(pieces)], np.int64)
 
     def ids(self, text: str | None) -> list[int]:
         return self.sp.encode(text or "") + [self.end]
@@ -140,18 +144,39 @@ class Codec:
             del out[-len(mark) :], came[-len(mark) :]
         return bytes(out), [*came, len(raw)]
 
+    def sources(self, text: str) -> np.ndarray:
+        """normalized()'s record of source bytes."""
+        if not self.plain or not text:
+            return np.array(self.normalized(text)[1], np.int64)
+        raw = np.frombuffer(text.encode("utf-8", "surrogatepass"), np.uint8)
+        first = np.maximum.accumulate(np.where(raw & 0xC0 != 0x80, np.arange(len(raw)), 0))
+        mark = len(MARK.encode()) if self.escape else 1
+        return np.concatenate([np.zeros(mark * self.dummy, np.int64), np.repeat(first, np.where(raw == 32, mark, 1)), [len(raw)]])
+
+    def _spans(self, text: str, ids: list[int]) -> np.ndarray:
+        """(start, end) of every piece in bytes of the text."""
+        own = np.array(ids, np.int64)
+        long = self.length[own]
+        if (own == self.sp.unk_id()).any():  # an unknown piece is one character of the normalised text
+            norm, at = self.normalized(text)[0], 0
+            for k, i in enumerate(ids):
+                if self.sp.is_unknown(i):
+                    long[k] = len(norm[at:].decode("utf-8", "replace")[0].encode())
+                at += int(long[k])
+        at = self.sources(text)[np.concatenate([[0], np.cumsum(long)])]
+        return np.stack([at[:-1], at[1:]], axis=1)
+
     def spans(self, text: str | None) -> list[tuple[int, str, int, int]]:
         """(id, piece, start, end) of every piece, in bytes of the original text."""
         if not text:
             return []
-        norm, came = self.normalized(text)
-        at, out = 0, []
-        for i in self.sp.encode(text):
-            piece = self.sp.id_to_piece(i)
-            n = 1 if self.sp.is_byte(i) else len(piece.encode()) if not self.sp.is_unknown(i) else len(norm[at:].decode("utf-8", "replace")[0].encode())
-            out.append((i, piece, came[at], came[at + n]))
-            at += n
-        return out
+        ids = self.sp.encode(text)
+        return [(i, self.pieces[i], *at) for i, at in zip(ids, self._spans(text, ids).tolist(), strict=True)]
+
+    def row(self, text: str) -> tuple[list[int], str, np.ndarray]:
+        """The ids with the end id, the same as text, and (start, end) of every piece in bytes of the text."""
+        ids, s = self.coded(text)
+        return ids, s, self._spans(text, ids[:-1]) if text else np.zeros((0, 2), np.int64)
 
 
 @cache
@@ -170,13 +195,14 @@ class _Digest:
     def __call__(self, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         c = codec(self.path)
         for b in batches:
-            n, ids, back = [], [], []
+            n, ids, back, spans = [], [], [], []
             for t in b.column(1):
-                own, s = c.coded(t.as_py() or "")
+                own, s, at = c.row(t.as_py() or "")
                 n.append(len(own))
                 ids.append(_hex(s))
                 back.append(_hex(c.sp.decode(own)))
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(n, pa.int64()), pa.array(ids), pa.array(back)], names=["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
+                spans.append(hashlib.sha256(at.astype("<i4").tobytes()).hexdigest())
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(n, pa.int64()), pa.array(ids), pa.array(back), pa.array(spans)], names=["doc_id", "n_tokens", "ids_sha256", "decoded_sha256", "spans_sha256"])
 
 
 class _Encode:
@@ -187,8 +213,9 @@ class _Encode:
         c = codec(self.path)
         kind = pa.list_(pa.struct([("id", pa.int32()), ("piece", pa.string()), ("start", pa.int32()), ("end", pa.int32())]))
         for b in batches:
-            spans = [[dict(zip(("id", "piece", "start", "end"), s, strict=True)) for s in c.spans(t.as_py())] for t in b.column(1)]
-            ids = [c.ids(t.as_py()) for t in b.column(1)]
+            rows = [c.row(t.as_py() or "") for t in b.column(1)]
+            spans = [[dict(id=i, piece=c.pieces[i], start=x, end=y) for i, (x, y) in zip(ids, at.tolist(), strict=False)] for ids, _, at in rows]
+            ids = [r[0] for r in rows]
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(ids, pa.list_(pa.int32())), pa.array(spans, kind), pa.array([c.sp.decode(i) for i in ids])], names=["doc_id", "ids", "spans", "decoded"])
 
 
@@ -201,5 +228,7 @@ def encode(docs: DataFrame, path: str | None = None) -> DataFrame:
 
 
 def digest(docs: DataFrame, path: str | None = None) -> DataFrame:
-    """doc_id, n_tokens, ids_sha256, decoded_sha256: encode()'s ids and decoded text of every whole text, as hashes."""
-    return docs.select("doc_id", "text").mapInArrow(_Digest(path or model_path()), "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")
+    """doc_id, n_tokens, ids_sha256, decoded_sha256, spans_sha256: encode()'s row of every whole text, as hashes.
+
+    spans_sha256 is over start and end of each piece in turn, as 32-bit little-endian numbers."""
+    return docs.select("doc_id", "text").mapInArrow(_Digest(path or model_path()), "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string, spans_sha256 string")

@@ -261,6 +261,25 @@ def test_codec(spark, docs, empty):
     assert piece_codec.digest(empty).count() == 0
 
 
+def test_digest_is_of_the_encoded_rows(spark, docs):
+    """encode()'s spans are projected through the record of normalized(), and the digest has a hash of them."""
+    c = piece_codec.codec(model_path())
+    d = documents(spark, [(k, t, "en", "s") for k, t in enumerate([*ODD, text(4, 300), "é\t日本 a\n\nb 🙂x é"])])
+    rows = {r["doc_id"]: r for r in piece_codec.encode(d).collect()}
+    digests = {r["doc_id"]: r for r in piece_codec.digest(d).collect()}
+    for r in d.collect():
+        own, got = rows[r["doc_id"]], digests[r["doc_id"]]
+        assert [tuple(s) for s in own["spans"]] == c.spans(r["text"])
+        norm, came = c.normalized(r["text"])
+        at = np.cumsum([0, *(1 if c.sp.is_byte(s["id"]) else len(s["piece"].encode()) for s in own["spans"])])
+        assert c.sources(r["text"]).tolist() == came and at[-1] == len(norm)
+        assert [(s["start"], s["end"]) for s in own["spans"]] == [(came[a], came[b]) for a, b in zip(at, at[1:])]
+        flat = [x for s in own["spans"] for x in (s["start"], s["end"])]
+        assert got["spans_sha256"] == hashlib.sha256(np.array(flat, "<i4").tobytes()).hexdigest()
+        assert got["n_tokens"] == len(own["ids"]) == len(own["spans"]) + 1
+        assert got["decoded_sha256"] == hashlib.sha256(own["decoded"].encode()).hexdigest()
+
+
 def test_character_map_takes_the_longest_prefix():
     """A hand-made double array for {a: x, ab: y}."""
     units = [0] * 1024
