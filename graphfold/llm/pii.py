@@ -3,7 +3,9 @@
 A Feistel network over the values of a format, walked until it lands in the format again, is a permutation: equal values
 stay equal in all documents, different ones stay different, and the key undoes it. Check digits are computed anew, so
 the result is as valid as what it replaces. Kinds: card (13-19 digits, Luhn), iban (mod 97), ssn (3-2-4 digits, issued
-ranges), phone, ip (four octets), date (ISO, or day/month/year), mail (letters and digits before the at sign).
+ranges), phone, ip (four octets), date (ISO, or day/month/year), mail (letters and digits before the at sign). Cards and
+IBANs may be written in their usual groups, with one space or hyphen between all of them; separators stay in place, and
+a value has one pseudonym however it is grouped.
 """
 
 from __future__ import annotations
@@ -42,6 +44,11 @@ def permute(n: int, size: int, key: bytes, tweak: str, back: bool = False) -> in
             return n
 
 
+def _bare(s: str) -> str:
+    """A value without the separators of its groups."""
+    return s.replace(" ", "").replace("-", "")
+
+
 def luhn(digits: str) -> bool:
     return luhn_digit(digits[:-1]) == digits[-1]
 
@@ -99,8 +106,11 @@ def pseudonym(kind: str, s: str, key: bytes, back: bool = False) -> str:
     """What stands for a validated value (back: the value that s stands for)."""
     if kind == "card":
         body = _digits(s[:-1], key, "card", back)
-        return body + luhn_digit(body)
+        return body + luhn_digit(_bare(body))
     if kind == "iban":
+        if _bare(s) != s:
+            new = iter(pseudonym(kind, _bare(s), key, back))
+            return "".join(c if c in " -" else next(new) for c in s)
         body = _digits(s[4:], key, f"iban{s[:2]}{re.sub('[0-9]', '#', s[4:])}", back)
         return s[:2] + iban_check(s[:2], body) + body
     if kind == "ssn":
@@ -137,36 +147,62 @@ def _date(s: str) -> bool:
 
 # Formats. A run of digits and what may stand between them is looked at more closely.
 RUN = re.compile(r"[+(0-9][0-9+(). /\-]{6,}")
-IBAN = re.compile(r"[A-Z][A-Z][0-9]{2}[A-Z0-9]{11,30}")
+IBAN = re.compile(r"(?<![^\W_])[A-Z]{2}[0-9]{2}[A-Z0-9]{11,30}(?![^\W_])")
+IBAN_GROUPS = re.compile(r"(?<![^\W_])[A-Z]{2}[0-9]{2}([ \-])[A-Z0-9]{4}(?:\1[A-Z0-9]{4}){1,6}(?:\1[A-Z0-9]{1,4})?(?![^\W_])")
 LOCAL, DOMAIN = re.compile(r"[A-Za-z0-9._%+\-]+\Z"), re.compile(r"@[A-Za-z0-9\-]+(?:\.[A-Za-z0-9\-]+)+")
+#: A date may be followed by T and a time.
 INSIDE = re.compile(
-    r"(?P<ip>(?<![0-9.])(?:[0-9]{1,3}\.){3}[0-9]{1,3}(?!\.?[0-9]))|(?P<date>(?<![0-9/\-])(?:[0-9]{4}-[0-9]{2}-[0-9]{2}|[0-9]{2}/[0-9]{2}/[0-9]{4})(?![0-9/\-]))"
+    r"(?<![^\W_])(?:(?P<ip>(?<![0-9.])(?:[0-9]{1,3}\.){3}[0-9]{1,3}(?!\.?[0-9]))|(?P<date>(?<![0-9/\-])(?:[0-9]{4}-[0-9]{2}-[0-9]{2}(?=T[0-9]{2}:?[0-9]{2}|(?![^\W_]))|[0-9]{2}/[0-9]{2}/[0-9]{4})(?![0-9/\-]))"
     r"|(?P<ssn>(?<![0-9\-])[0-9]{3}-[0-9]{2}-[0-9]{4}(?![0-9\-]))|(?P<phone>(?:\+[0-9]{1,3}[ .\-]?)?(?:\([0-9]{2,4}\)[ .\-]?|(?<![0-9])[0-9]{3}[ .\-])[0-9]{3,4}[ .\-][0-9]{4}(?![0-9]))"
-    r"|(?P<card>(?<![0-9])[0-9]{13,19}(?![0-9]))"
+    r"|(?P<card>(?<![0-9])[0-9]{13,19}(?![0-9])))"
 )
+#: Cards in groups, the longer forms first: 4-4-4-4-3, 4-4-4-4 and shorter last groups, 4-6-5, 4-6-4.
+CARDS = [re.compile(rf"(?<![^\W_])[0-9]{{4}}([ \-]){form}(?![^\W_])") for form in (r"(?:[0-9]{4}\1){3}[0-9]{1,3}", r"(?:[0-9]{4}\1){2}[0-9]{1,4}", r"[0-9]{6}\1[0-9]{4,5}")]
+CHECKS = {"card": lambda s: luhn(_bare(s)), "ip": lambda s: all(x == str(int(x)) and int(x) < 256 for x in s.split(".")), "ssn": _ssn, "date": _date, "phone": lambda s: True}
+
+
+def _valid(rule: re.Pattern, text: str, kind: str | None, start: int = 0, end: int | None = None) -> Iterator[tuple[int, int, str]]:
+    """Valid matches. After one that isn't, the search goes on at its next character, as a valid one may start inside it."""
+    end = len(text) if end is None else end
+    m = rule.search(text, start, end)
+    while m:
+        what = kind or m.lastgroup
+        ok = CHECKS[what](m[0]) and (what == "date" or not text[m.end() : m.end() + 1].isalnum())
+        if ok:
+            yield m.start(), m.end(), what
+        m = rule.search(text, m.end() if ok else m.start() + 1, end)
+
+
+def _iban(m: re.Match) -> tuple[int, int, str] | None:
+    """The longest whole groups of a match with right check digits."""
+    s = m[0]
+    while len(_bare(s)) >= 15:
+        bare = _bare(s)
+        if iban_check(bare[:2], bare[4:]) == bare[2:4]:
+            return m.start(), m.start() + len(s), "iban"
+        if s == bare:
+            break
+        s = s.rpartition(m[1])[0]
+    return None
 
 
 def find(text: str | None) -> list[tuple[int, int, str]]:
-    """(start, end, kind) of validated values, in order, not overlapping."""
+    """(start, end, kind) of validated values, in order, not overlapping: the one that starts first stays, then the longer."""
     if not text:
         return []
     found = []
     for run in RUN.finditer(text):
-        if run.start() and text[run.start() - 1].isalnum():
-            continue
-        for m in INSIDE.finditer(text, run.start(), run.end()):
-            kind, s = m.lastgroup, m[0]
-            if text[m.end() : m.end() + 1].isalnum():
-                continue
-            ok = {"card": lambda s: luhn(s), "ip": lambda s: all(int(x) < 256 for x in s.split(".")), "ssn": _ssn, "date": _date}.get(kind, lambda _: True)(s)
-            if ok and kind == "ip":
-                ok = all(x == str(int(x)) for x in s.split("."))
-            if ok:
-                found.append((m.start(), m.end(), kind))
-    for m in IBAN.finditer(text):
-        s = m[0]
-        if not text[m.end() : m.end() + 1].isalnum() and not (m.start() and text[m.start() - 1].isalnum()) and iban_check(s[:2], s[4:]) == s[2:4]:
-            found.append((m.start(), m.end(), "iban"))
+        # a time follows the run of its date, so matches may look beyond a run's end but not reach there
+        found += [f for f in _valid(INSIDE, text, None, run.start(), min(len(text), run.end() + 6)) if f[1] <= run.end()]
+        if run.end() - run.start() >= 15:
+            for rule in CARDS:
+                found += _valid(rule, text, "card", run.start(), run.end())
+    for rule in (IBAN, IBAN_GROUPS):
+        m = rule.search(text)
+        while m:
+            own = _iban(m)
+            found += [own] if own else []
+            m = rule.search(text, own[1] if own else m.start() + 1)
     at = text.find("@")
     while at >= 0:
         a, b = LOCAL.search(text, max(0, at - 64), at), DOMAIN.match(text, at)
@@ -174,7 +210,7 @@ def find(text: str | None) -> list[tuple[int, int, str]]:
             found.append((a.start(), at, "mail"))
         at = text.find("@", at + 1)
     out, end = [], 0
-    for f in sorted(found):
+    for f in sorted(found, key=lambda f: (f[0], -f[1])):
         if f[0] >= end:
             out.append(f)
             end = f[1]

@@ -412,6 +412,25 @@ def test_pseudonyms(spark, docs, empty):
     assert pii.pseudonymize(empty).count() == 0
 
 
+def test_values_after_a_token_and_in_groups():
+    iban = "DE" + pii.iban_check("DE", "370400440532013000") + "370400440532013000"
+    by4 = lambda s, sep: sep.join(s[i : i + 4] for i in range(0, len(s), 4))
+    cases = [
+        ("id7 4845168114407329", "4845168114407329", "card"), ("RFC2 192.168.10.20", "192.168.10.20", "ip"), ("pay 4111 1111 1111 1111 now", "4111 1111 1111 1111", "card"), ("4111-1111-1111-1111", "4111-1111-1111-1111", "card"),
+        ("1234 4111 1111 1111 1111", "4111 1111 1111 1111", "card"), ("4111 1111 1111 1111 123", "4111 1111 1111 1111", "card"), ("3782 822463 10005", "3782 822463 10005", "card"), (f"to {by4(iban, ' ')} AND MORE", by4(iban, " "), "iban"), (by4(iban, "-"), by4(iban, "-"), "iban"), (f"XX12 ABCD {by4(iban, ' ')}", by4(iban, " "), "iban"),
+        ("at 1999-12-31T23:59:59Z", "1999-12-31", "date"), ("x2 1999-12-31 23:59", "1999-12-31", "date"), ("no3 (555) 123-4567", "(555) 123-4567", "phone"),
+    ]
+    for t, value, kind in cases:
+        assert [(t[a:b], k) for a, b, k in pii.find(t)] == [(value, kind)], t
+        new = pii.pseudonym(kind, value, b"k")
+        assert new != value and re.sub("[0-9]", "9", new) == re.sub("[0-9]", "9", value) or kind == "ip"
+        assert pii.pseudonym(kind, new, b"k", True) == value
+    assert pii._bare(pii.pseudonym("iban", by4(iban, " "), b"k")) == pii.pseudonym("iban", iban, b"k")
+    assert pii._bare(pii.pseudonym("card", "4111 1111 1111 1111", b"k")) == pii.pseudonym("card", "4111111111111111", b"k")
+    for t in ("id4845168114407329", "v192.168.10.20", "1999-12-31Tea", "4111 1111 1111 1112", "4111 1111-1111 1111", "A4111 1111 1111 1111"):
+        assert pii.find(t) == [], t
+
+
 def test_secrets(spark, docs, empty):
     payload = "A1b2C3d4E5f6G7h8I9j0K1l2M3n4O5"
     token = f"ghp_{payload}{secrets.base62(zlib.crc32(payload.encode()), 6).decode()}"
