@@ -1,30 +1,39 @@
 """Fuzzy line dedup by MinHash, in DataFrame functions alone.
 
-A line's shingles are all WIDTH-byte windows of its UTF-8 form (a shorter line is one shingle). Distinct lines get
-BANDS x ROWS min-hashes (one 32-bit hash per shingle, XORed with a constant per min-hash); lines whose ROWS min-hashes
-of a band agree meet: all pairs of a small group; in a large one first each line with its two neighbours, then all
-pairs that are not in one component yet. Pairs that a bitmap of their shingles does not rule out are verified by the
-exact Jaccard similarity of their shingle sets, and distributed union-find joins what is linked. Of a component the
-first line, by (doc_id, position), stays. A band in eight is shared by a pair at similarity 0.8 with probability 0.997,
-at 0.9 with 0.99999.
+A line's shingles are all windows of WIDTH characters (code points; a shorter line is one shingle). Each shingle is
+hashed once to 64 bits; its halves, and the halves rotated, are four views, and of each view four min-hashes are taken
+under XOR with spread constants. The POINTS = 16 min-hashes are the points of the affine plane of order 4, and the
+bands are its 16 lines that meet every view once: a pair at similarity 0.75 shares a band with probability 0.969, at
+0.8 with 0.989, at 0.85 with 0.997, at 0.9 with 0.9995 (the sum over all sets of equal min-hashes), while unrelated
+lines agree in four min-hashes practically never.
+
+Lines that share a band meet: all pairs of groups up to GROUP lines; in a larger group each line first meets the
+group's leaders, round after round while that merges lines; then every line outside the group's main component meets
+all lines of other components, in blocks, behind a bitmap bound that loses nothing. Pairs are verified by the exact
+Jaccard similarity of their shingle sets, and distributed union-find joins what is linked. Of a component the first
+line, by (doc_id, position), stays.
+
+Lines are known by a 64-bit hash: two different lines share one with probability 5e-20 a pair.
 """
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from graphfold.llm.common import Scratch, components
 
-WIDTH, BANDS, ROWS = 8, 8, 3
+WIDTH, VIEWS = 5, 4
 #: Linked: a Jaccard similarity of NUM / DEN or more.
-NUM, DEN = 4, 5
-#: 64-bit words of the bitmap of a line's shingles, a power of two.
+NUM, DEN = 3, 4
+#: 64-bit words of the bitmap of a line's shingles.
 WORDS = 4
-#: Lines are cut into pieces of so many bytes while they are shingled, so that a long line is no long task.
-PIECE = 4096
-#: Band groups up to GROUP lines are compared in full; larger ones in blocks of BLOCK lines, once their neighbours are merged.
-GROUP, BLOCK = 32, 512
+#: Lines are shingled in pieces of so many characters, so that a long line is no long task, and STEP shingles to a row.
+PIECE, STEP = 4096, 4
+#: Band groups up to GROUP lines are compared in full; larger ones by leaders, and what they leave in blocks of BLOCK lines.
+GROUP, BLOCK = 16, 512
+#: A line that holds more than 1 / SHARE of all lines is hot; there are fewer than SHARE of them.
+SHARE = 1000
 
 
 def _seed(k: int) -> int:
@@ -33,141 +42,199 @@ def _seed(k: int) -> int:
     return x - 2**32 if x >= 2**31 else x
 
 
-def _lines(docs: DataFrame) -> DataFrame:
-    """doc_id, pos, line of every line that is not blank."""
-    each = docs.select("doc_id", F.posexplode(F.split("text", "\n", -1)).alias("pos", "line"))
-    return each.where(F.length(F.trim("line")) > 0)
-
-
-def _hashed(line: Column) -> list[Column]:
-    return [F.xxhash64(line).alias("k1"), F.xxhash64(F.lit("line"), line).alias("k2")]
-
+def _times(a: int, b: int) -> int:
+    """The product in the field of four elements (polynomials over two, modulo x^2 + x + 1)."""
+    r = (a if b & 1 else 0) ^ (a << 1 if b & 2 else 0)
+    return r ^ 7 if r & 4 else r
 
-def shingle_set(line: Column) -> Column:
-    """Hashes of all shingles of a line."""
-    n = F.greatest(F.octet_length(line) - (WIDTH - 1), F.lit(1))
-    # the bytes are bound once, as a cast inside the inner function would copy the line for every shingle
-    return F.get(F.transform(F.array(line.cast("binary")), lambda raw: F.array_distinct(F.transform(F.sequence(F.lit(1), n), lambda i: F.xxhash64(F.substring(raw, i, F.lit(WIDTH)))))), F.lit(0))
 
+#: Each band: one min-hash of every view, the points (x, slope * x + k) of a line of the plane.
+BANDS = [[x * VIEWS + (_times(slope, x) ^ k) for x in range(VIEWS)] for slope in range(VIEWS) for k in range(VIEWS)]
 
-def _bound() -> Column:
-    """Whether the bitmaps a0.. and b0.. of sets of at most na and nb shingles allow a link."""
-    apart = sum((F.bit_count(F.col(f"aw{w}").bitwiseXOR(F.col(f"bw{w}"))) for w in range(WORDS)), F.lit(0))
-    return (NUM + DEN) * apart <= (DEN - NUM) * (F.col("na") + F.col("nb"))
 
+def _lines(docs: DataFrame) -> DataFrame:
+    """doc_id, th (a hash of the text), pos, line of every line that is not blank."""
+    each = docs.select("doc_id", F.xxhash64("text").alias("th"), F.posexplode(F.split("text", "\n", -1)).alias("pos", "line"))
+    return each.where(F.length(F.trim("line")) > 0).select("doc_id", "th", "pos", F.xxhash64("line").alias("id"), "line")
 
-def _may_link(pairs: DataFrame, sketch: DataFrame) -> DataFrame:
-    """Pairs (id, to) without those whose bitmaps alone show that they are not linked.
 
-    Every unequal bit is a shingle that only one line has, and linked lines differ in at most (DEN - NUM) / (DEN + NUM)
-    of the sum of their set sizes, for which their numbers of windows stand, never smaller. So no link is lost."""
-    words = [f"w{w}" for w in range(WORDS)]
-    a = sketch.select("id", F.col("n").alias("na"), *[F.col(w).alias(f"a{w}") for w in words])
-    b = sketch.select(F.col("id").alias("to"), F.col("n").alias("nb"), *[F.col(w).alias(f"b{w}") for w in words])
-    return pairs.join(a, "id").join(b, "to").where(_bound()).select("id", "to")
-
-
-def _unmerged(many: DataFrame, sketch: DataFrame, merged: DataFrame, scratch: Scratch) -> DataFrame:
-    """All pairs (id, to) of lines that share a large group and no component of `merged` and that may be linked.
-
-    A group is cut into blocks in the order of roots. Every block meets every other and itself, save where both hold one
-    and the same component; so what is merged costs nothing, and no task gathers a group."""
-    root = many.select("id", "band").join(merged, "id", "left").select("id", "band", F.coalesce("root", "id").alias("root"))
-    spot = F.row_number().over(Window.partitionBy("band").orderBy("root", "id")) - 1
-    dealt = scratch.cut(root.withColumn("blk", F.floor(spot / BLOCK).cast("int")).join(sketch.drop("bands"), "id"))
-    blocks = dealt.groupBy("band", "blk").agg(F.min("root").alias("lo"), F.max("root").alias("hi"))
-    one = blocks.select("band", F.col("blk").alias("i"), F.col("lo").alias("lo_i"))
-    two = blocks.select("band", F.col("blk").alias("j"), F.col("hi").alias("hi_j"))
-    # roots rise with the blocks, so a pair of blocks holds one component only if its ends are equal
-    meet = scratch.cut(one.join(two, "band").where("i <= j and lo_i <> hi_j").select("band", "i", "j"))
-    words = [f"w{w}" for w in range(WORDS)]
-    a = dealt.select("band", F.col("blk").alias("i"), "id", F.col("root").alias("ra"), F.col("n").alias("na"), *[F.col(w).alias(f"a{w}") for w in words])
-    b = dealt.select("band", F.col("blk").alias("j"), F.col("id").alias("to"), F.col("root").alias("rb"), F.col("n").alias("nb"), *[F.col(w).alias(f"b{w}") for w in words])
-    both = meet.join(a, ["band", "i"]).join(meet.join(b, ["band", "j"]), ["band", "i", "j"]).where((F.col("ra") < F.col("rb")) & _bound())
-    return both.select("id", "to").distinct()
+def _hash_at(raw: str, at: str) -> str:
+    """The hash of the shingle that starts at a character of a text in four bytes a character."""
+    return f"xxhash64(substring({raw}, 4 * ({at}) + 1, {4 * WIDTH}))"
 
 
-def _linked(pairs: DataFrame, lines: DataFrame, scratch: Scratch) -> DataFrame:
-    """Those of the pairs (id, to) whose shingle sets are similar, as (a, b)."""
-    a, b = lines.select("id", F.col("line").alias("la")), lines.select(F.col("id").alias("to"), F.col("line").alias("lb"))
-    full = pairs.join(a, "id").join(b, "to")
+def shingle_set(line: str) -> Column:
+    """Hashes of all shingles of a line."""
+    # the bytes are bound once, as an expression inside the inner function would be made anew for every shingle
+    all_ = f"transform(sequence(0, greatest(octet_length(raw) div 4 - {WIDTH}, 0)), i -> {_hash_at('raw', 'i')})"
+    return F.expr(f"transform(array(encode({line}, 'UTF-32')), raw -> array_distinct({all_}))[0]")
+
+
+def _signed(docs: DataFrame) -> DataFrame:
+    """doc_id, th, pos, id, n (windows), the min-hashes m0.. and the bitmap w0.. of every line that is not blank."""
+    raw = _lines(docs).withColumn("raw", F.encode("line", "UTF-32"))
+    key = ["doc_id", "th", "pos", "id"]
+    # pieces overlap by a shingle less a character, so no window is lost
+    piece = F.explode(F.expr(f"sequence(0, greatest(octet_length(raw) div 4 - {WIDTH}, 0) div {PIECE})"))
+    part = raw.select(*key, "raw", piece.alias("p")).select(*key, F.expr(f"substring(raw, {4 * PIECE} * p + 1, {4 * (PIECE + WIDTH - 1)})").alias("raw"))
+    part = part.withColumn("last", F.expr(f"greatest(octet_length(raw) div 4 - {WIDTH}, 0)"))
+    spot = part.select(*key, "raw", "last", F.explode(F.expr(f"sequence(0, last, {STEP})")).alias("i"))
+    # a row's surplus windows repeat its line's last one, which changes no minimum and no bitmap
+    x = spot.select(*key, F.expr(f"least({STEP}, last - i + 1)").alias("here"), *[F.expr(_hash_at("raw", f"least(i + {u}, last)")).alias(f"x{u}") for u in range(STEP)])
+    half = []
+    for u in range(STEP):
+        half += [F.expr(f"cast(shiftright(x{u}, 32) as int)").alias(f"a{u}"), F.expr(f"cast((x{u} & 4294967295L) - 2147483648L as int)").alias(f"b{u}")]
+    x = x.select(*key, "here", *[f"x{u}" for u in range(STEP)], *half)
+    turn = lambda c: f"(shiftleft({c}, 16) | shiftrightunsigned({c}, 16))"
+    view = [lambda u: f"a{u}", lambda u: f"b{u}", lambda u: turn(f"a{u}"), lambda u: turn(f"b{u}")]
+    least = [F.expr(f"min(least({', '.join(f'{view[k // VIEWS](u)} ^ {_seed(k)}' for u in range(STEP))}))").alias(f"m{k}") for k in range(VIEWS * VIEWS)]
+    bit = lambda u, w: f"if(x{u} & {WORDS - 1} = {w}, shiftleft(1L, cast(shiftright(x{u}, 8) & 63 as int)), 0L)"
+    marks = [F.expr(f"bit_or({' | '.join(bit(u, w) for u in range(STEP))})").alias(f"w{w}") for w in range(WORDS)]
+    return x.groupBy(*key).agg(*least, *marks, F.sum("here").alias("n"))
+
+
+def _keyed(signed: DataFrame) -> DataFrame:
+    """id, band: a row for every band of every line."""
+    band = F.array(*[F.xxhash64(F.lit(b), *[F.col(f"m{k}") for k in points]) for b, points in enumerate(BANDS)])
+    return signed.select("id", F.explode(band).alias("band"))
+
+
+def _linked(pairs: DataFrame, places: DataFrame, docs: DataFrame, scratch: Scratch) -> DataFrame:
+    """Those of the pairs (a, b) whose shingle sets are similar. Only the lines of pairs are fetched, each from its first place."""
+    ids = pairs.select(F.explode(F.array("a", "b")).alias("id")).distinct()
+    at = places.join(ids, "id").select("id", F.col("place.doc_id").alias("d"), F.col("place.th").alias("t"), F.col("place.pos").alias("p"))
+    here = (F.col("pos") == F.col("p")) & (F.col("th") == F.col("t")) & F.col("doc_id").eqNullSafe(F.col("d"))
+    # rows that repeat a document give its lines again
+    lines = scratch.cut(_lines(docs).drop("id").join(scratch.cut(at).hint("shuffle_hash"), here).groupBy("id").agg(F.min("line").alias("line")))
+    full = pairs.join(lines.select(F.col("id").alias("a"), F.col("line").alias("la")), "a").join(lines.select(F.col("id").alias("b"), F.col("line").alias("lb")), "b")
     # both sets are made once per pair: an expression that names them more often would make them as often
-    sets = F.array(F.struct(shingle_set(F.col("la")).alias("a"), shingle_set(F.col("lb")).alias("b")))
+    sets = F.array(F.struct(shingle_set("la").alias("a"), shingle_set("lb").alias("b")))
     near = F.transform(sets, lambda p: (NUM + DEN) * F.size(F.array_intersect(p["a"], p["b"])) >= NUM * (F.size(p["a"]) + F.size(p["b"])))
-    links = scratch.cut(full.where(F.get(near, F.lit(0))).select(F.col("id").alias("a"), F.col("to").alias("b")))
-    scratch.sweep()
+    links = scratch.cut(full.where(F.get(near, F.lit(0))).select("a", "b"))
+    scratch.free(lines)
     return links
 
 
-def line_components(docs: DataFrame, scratch: Scratch) -> tuple[DataFrame, DataFrame]:
-    """Distinct lines (place: the first (doc_id, pos) of each; id: a 64-bit hash; line), and those that are linked (id, root)."""
-    each = _lines(docs)
-    place = F.struct("doc_id", "pos")
-    lines = scratch.cut(each.groupBy(*_hashed(F.col("line"))).agg(F.min(place).alias("place"), F.min("line").alias("line")).select(F.col("k1").alias("id"), "place", "line"))
-    scratch.sweep()
-    # windows of one piece after the other; they overlap, so no shingle is lost
-    piece = F.sequence(F.lit(0), F.expr(f"greatest(0, octet_length(line) - {WIDTH}) div {PIECE}").cast("int"))
-    cut = lines.select("id", "line", F.explode(piece).alias("p")).select("id", F.expr(f"substring(cast(line as binary), p * {PIECE} + 1, {PIECE + WIDTH - 1})").alias("raw"))
-    spots = cut.select("id", "raw", F.explode(F.sequence(F.lit(1), F.greatest(F.octet_length("raw") - (WIDTH - 1), F.lit(1)))).alias("i"))
-    h = spots.select("id", F.xxhash64(F.substring("raw", F.col("i"), F.lit(WIDTH))).alias("x")).select("id", "x", F.shiftright("x", 32).cast("int").alias("h"))
-    least = [F.min(F.col("h").bitwiseXOR(F.lit(_seed(k)))).alias(f"m{k}") for k in range(BANDS * ROWS)]
-    # a bitmap of the set: the low bits of a shingle's hash choose a word and the bit in it
-    marks = [F.bit_or(F.expr(f"if(x & {WORDS - 1} = {w}, shiftleft(1L, cast(shiftright(x, 8) & 63 as int)), 0L)")).alias(f"w{w}") for w in range(WORDS)]
-    mins = h.groupBy("id").agg(*least, *marks, F.count("*").alias("n"))
-    band = F.array(*[F.xxhash64(F.lit(b), *[F.col(f"m{b * ROWS + r}") for r in range(ROWS)]) for b in range(BANDS)])
-    sketch = scratch.cut(mins.select("id", band.alias("bands"), *[f"w{w}" for w in range(WORDS)], "n"))
-    keyed = sketch.select("id", F.explode("bands").alias("band"))
-    order = Window.partitionBy("band").orderBy("id")
-    met = keyed.select("id", "band", F.row_number().over(order).alias("r"), F.lag("id", 1).over(order).alias("p1"), F.lag("id", 2).over(order).alias("p2"), F.count("*").over(Window.partitionBy("band")).alias("size"))
-    met = scratch.cut(met.where("size > 1"))
+def _open(many: DataFrame, links: DataFrame, scratch: Scratch) -> DataFrame:
+    """many (band, id) with each line's root and main, the root that most lines of the group have; groups of one component are left out."""
+    whole = components(links, scratch)
+    placed = scratch.cut(many.join(whole, "id", "left").select("band", "id", F.coalesce("root", "id").alias("root")))
+    per = placed.groupBy("band", "root").agg(F.count("*").alias("n"))
+    main = per.groupBy("band").agg(F.max(F.struct("n", "root"))["root"].alias("main"), F.sum("n").alias("size"), F.count("*").alias("parts")).where("parts > 1")
+    return scratch.cut(placed.join(main.select("band", "main", "size"), "band"))
+
+
+def _rest(open_: DataFrame, sketch: DataFrame) -> DataFrame:
+    """All pairs (a, b) that share a large group, have different roots and may be linked.
+
+    One of them is outside the group's main component: such lines meet all lines, block against block, so no task
+    gathers a group. Every unequal bit of the bitmaps is a shingle that only one line has, and linked lines differ in at
+    most (DEN - NUM) / (DEN + NUM) of the sum of their set sizes, for which their numbers of windows stand, never smaller."""
+    words = [f"w{w}" for w in range(WORDS)]
+    size = open_.groupBy("band").agg(F.ceil(F.count("*") / BLOCK).cast("int").alias("all_blocks"), F.ceil(F.count(F.when(F.col("root") != F.col("main"), 1)) / BLOCK).cast("int").alias("out_blocks"))
+    full = open_.select("band", "id", "root", "main").join(size, "band").join(sketch, "id")
+    deal = lambda n: F.pmod(F.xxhash64("id"), F.col(n).cast("long")).cast("int")
+    every = lambda n: F.explode(F.sequence(F.lit(0), F.col(n) - 1))
+    a = full.where("root <> main").withColumn("i", deal("out_blocks")).withColumn("j", every("all_blocks"))
+    b = full.withColumn("j", deal("all_blocks")).withColumn("i", every("out_blocks"))
+    a = a.select("band", "i", "j", F.col("id").alias("a"), F.col("root").alias("ra"), F.col("n").alias("na"), *[F.col(w).alias(f"a{w}") for w in words])
+    b = b.select("band", "i", "j", F.col("id").alias("b"), F.col("root").alias("rb"), (F.col("root") == F.col("main")).alias("inside"), F.col("n").alias("nb"), *[F.col(w).alias(f"b{w}") for w in words])
+    apart = sum((F.bit_count(F.col(f"a{w}").bitwiseXOR(F.col(f"b{w}"))) for w in words), F.lit(0))
+    may = (NUM + DEN) * apart <= (DEN - NUM) * (F.col("na") + F.col("nb"))
+    met = a.join(b, ["band", "i", "j"]).where((F.col("ra") != F.col("rb")) & (F.col("inside") | (F.col("a") < F.col("b"))) & may)
+    return met.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+
+
+def line_components(docs: DataFrame, scratch: Scratch) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """Lines that are not blank (signed: doc_id, th, pos, id, ...), distinct ones (id, place, copies; place is the first
+    (doc_id, pos, th)), and those that are linked (id, root)."""
+    signed = scratch.cut(_signed(docs))
+    places = scratch.cut(signed.groupBy("id").agg(F.min(F.struct("doc_id", "pos", "th")).alias("place"), F.count("*").alias("copies")))
+    groups = scratch.cut(_keyed(signed).groupBy("band").agg(F.min("id").alias("a"), F.max("id").alias("b"), F.count("*").alias("rows")).where("a <> b"))
     scratch.sweep()
-    # small groups in full; of large ones first the neighbours, which merges copies
-    few = met.where(F.col("size") <= GROUP)
-    pairs = few.select("id", "band", "r").join(few.select(F.col("id").alias("to"), "band", F.col("r").alias("s")), "band").where("r > s").select("id", "to")
-    many = met.where(F.col("size") > GROUP)
-    chain = many.select("id", F.explode(F.array("p1", "p2")).alias("to")).where("to is not null")
-    links = _linked(scratch.cut(_may_link(pairs.union(chain).where("id <> to").distinct(), sketch)), lines, scratch)
-    if many.limit(1).count():
-        rest = scratch.cut(_unmerged(many, sketch, components(links, scratch), scratch))
-        links = links.union(_linked(rest, lines, scratch))
-    scratch.free(sketch, met)
+    pairs = groups.where("rows = 2").select("a", "b")
+    more = groups.where("rows > 2")
+    large = None
+    if more.limit(1).count():
+        # a line may have several rows in a group, which are one
+        member = scratch.cut(_keyed(signed).join(more.hint("shuffle_hash"), "band").select("band", "id", "a", "b").distinct())
+        size = member.groupBy("band").agg(F.count("*").alias("size"))
+        few = member.join(size.where(F.col("size") <= GROUP), "band").select("band", "id")
+        pairs = pairs.union(few.select("band", F.col("id").alias("a")).join(few.select("band", F.col("id").alias("b")), "band").where("a < b").select("a", "b"))
+        large = scratch.cut(member.join(size.where(F.col("size") > GROUP), "band"))
+        lead = large.select(F.col("id").alias("x"), F.explode(F.array("a", "b")).alias("y")).where("x <> y")
+        pairs = pairs.union(lead.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")))
+    links = _linked(scratch.cut(pairs.distinct()), places, docs, scratch)
     scratch.sweep()
-    return lines, components(links, scratch)
+    if large is not None and large.limit(1).count():
+        links = _merged(large.select("band", "id"), links, signed, places, docs, scratch)
+    scratch.free(groups, large)
+    return signed, places, components(links, scratch)
+
+
+def _merged(many: DataFrame, links: DataFrame, signed: DataFrame, places: DataFrame, docs: DataFrame, scratch: Scratch) -> DataFrame:
+    """links and those that large groups add: rounds of leaders while each takes in a quarter of the lines outside, then the rest in blocks."""
+    left, turn = None, 0
+    while True:
+        open_ = _open(many, links, scratch)
+        outside = open_.where("root <> main")
+        n = outside.count()
+        if not n:
+            return links
+        if left is not None and 4 * n > 3 * left:
+            break
+        left, turn = n, turn + 1
+        # the next leader of a group is one of the lines outside, another one in each round
+        lead = outside.groupBy("band").agg(F.min(F.struct(F.xxhash64(F.lit(turn), "id").alias("h"), "id", "root")).alias("y"))
+        met = open_.join(lead, "band").where(F.col("root") != F.col("y.root")).select(F.least("id", "y.id").alias("a"), F.greatest("id", "y.id").alias("b")).distinct()
+        links = links.union(_linked(scratch.cut(met), places, docs, scratch))
+    sketch = signed.join(open_.select("id").distinct(), "id", "left_semi").select("id", "n", *[f"w{w}" for w in range(WORDS)]).distinct()
+    rest = scratch.cut(_rest(open_, scratch.cut(sketch)))
+    return links.union(_linked(rest, places, docs, scratch))
+
+
+def _dropped(docs: DataFrame, scratch: Scratch) -> DataFrame:
+    """doc_id, th, gone: for each text that loses lines their positions."""
+    signed, places, linked = line_components(docs, scratch)
+    known = places.join(linked, "id", "left").select("id", "place", "copies", F.coalesce("root", "id").alias("root"), F.col("root").isNotNull().alias("linked"))
+    known = scratch.cut(known.where("linked or copies > 1"))
+    kept = known.groupBy("root").agg(F.min("place").alias("kept"))
+    kept = scratch.cut(known.join(kept, "root").select("id", "kept", "copies"))
+    rows = signed.select("id", "doc_id", "pos", "th")
+    hot = signed.count() // SHARE
+    # a hot line's copies stay where they are: fewer than SHARE rows are broadcast, whatever the data
+    often = rows.join(F.broadcast(kept.where(F.col("copies") > hot)), "id")
+    seldom = rows.join(kept.where(F.col("copies") <= hot), "id")
+    gone = often.unionByName(seldom).where(F.struct("doc_id", "pos", "th") != F.col("kept"))
+    return scratch.cut(gone.groupBy("doc_id", "th").agg(F.collect_set("pos").alias("gone")))
 
 
 def dedup_lines(docs: DataFrame, scratch: Scratch | None = None) -> DataFrame:
     """docs (doc_id, text, other columns) with only the kept lines in text, and n_lines, n_kept.
 
-    Lines end at a line feed. Blank lines are no lines for this: they stay and count in neither number. Equal lines
-    are one line; of equal and linked lines the first by (doc_id, position) stays; a null doc_id sorts first. A null or
-    empty text stays as it is, with 0 lines. Rows that repeat a doc_id share the decisions for it: of such rows each
-    keeps a line if the place (doc_id, position) is kept. Columns named like the new ones are replaced."""
+    Lines end at a line feed. Blank lines (nothing but spaces) are no lines for this: they stay and count in neither
+    number. Equal lines are one line; of equal and linked lines the first by (doc_id, position) stays; a null doc_id
+    sorts first. A null or empty text stays as it is, with 0 lines. Rows that repeat a doc_id and a text are one document
+    for this and keep the same lines. Columns named like the new ones are replaced; any other name may occur."""
     scratch = scratch or Scratch(docs.sparkSession)
-    lines, linked = line_components(docs, scratch)
-    # of a component the line at the first place stays; a line without links is alone under its own id, which is no root
-    placed = lines.select("id", "place").join(linked, "id", "left")
-    kept = placed.groupBy(F.coalesce("root", "id")).agg(F.min("place").alias("place"))
-    kept = kept.select(F.struct(F.col("place.doc_id").alias("doc_id")).alias("d_"), F.col("place.pos").alias("pos_"))
-    # a row per document with the kept positions of its own lines
-    kept = kept.groupBy("d_").agg(F.collect_set("pos_").alias("keep_"))
-    base = docs.drop("n_lines", "n_kept").withColumn("d_", F.struct("doc_id"))
-    out = base.join(kept, "d_", "left")
-    out = out.withColumn("parts_", F.split("text", "\n", -1)).withColumn("all_", F.sequence(F.lit(0), F.size("parts_") - 1))
-    full = F.filter("all_", lambda i: F.length(F.trim(F.get(F.col("parts_"), i))) > 0)
-    out = out.withColumn("full_", full).withColumn("chosen_", F.array_intersect("full_", F.coalesce(F.col("keep_"), F.array().cast("array<int>"))))
-    # what stays: all but the lines that are not chosen; sets are hashed, so a document of very many lines takes as many steps
-    stay = F.array_except("all_", F.array_except("full_", "chosen_"))
-    out = out.withColumns(
-        {
-            "n_lines": F.coalesce(F.size("full_"), F.lit(0)).cast("long"),
-            "n_kept": F.coalesce(F.size("chosen_"), F.lit(0)).cast("long"),
-            "new_": F.array_join(F.transform(stay, lambda i: F.get(F.col("parts_"), i)), "\n"),
-        }
-    )
-    return out.withColumn("text", F.col("new_")).select(*[c for c in docs.columns if c not in ("n_lines", "n_kept")], "n_lines", "n_kept")
+    names = [c for c in docs.columns if c not in ("n_lines", "n_kept")]
+    gone = _dropped(docs.select("doc_id", "text"), scratch).select(F.col("doc_id").alias("d"), F.col("th").alias("t"), "gone")
+    row = docs.select(F.struct(*names).alias("row")).withColumn("th", F.xxhash64("row.text"))
+    out = row.join(gone.hint("shuffle_hash"), F.col("row.doc_id").eqNullSafe(F.col("d")) & (F.col("th") == F.col("t")), "left")
+    lines = F.size(F.filter(F.split("row.text", "\n", -1), lambda x: F.length(F.trim(x)) > 0)).cast("long")
+    out = out.select("row", "gone", F.when(F.col("row.text").isNull(), F.lit(0).cast("long")).otherwise(lines).alias("n_lines"))
+    # sets are hashed, so a document of very many lines takes as many steps
+    stay = "array_except(sequence(0, size(parts) - 1), gone)"
+    new = F.expr(f"transform(array(split(row.text, '\\n', -1)), parts -> array_join(transform({stay}, i -> parts[i]), '\\n'))[0]")
+    text = F.when(F.col("gone").isNull(), F.col("row.text")).otherwise(new)
+    n_kept = F.col("n_lines") - F.coalesce(F.size("gone"), F.lit(0))
+    return out.select(*[text.alias("text") if c == "text" else F.col("row")[c].alias(c) for c in names], "n_lines", n_kept.cast("long").alias("n_kept"))
 
 
 def documents_with_own_lines(docs: DataFrame) -> DataFrame:
-    """The documents with their kept lines; one that had lines and keeps none repeats others and goes."""
-    out = dedup_lines(docs)
-    return out.where("n_lines = 0 or n_kept > 0").select(*docs.columns)
+    """The documents with their kept lines; one that had lines and keeps none repeats others and goes. Columns named
+    n_lines and n_kept are carried like all others."""
+    names = docs.columns
+    plain = docs.select("doc_id", "text", F.struct(*names).alias("row"))
+    out = dedup_lines(plain).where("n_lines = 0 or n_kept > 0")
+    return out.select(*[F.col("text") if c == "text" else F.col("row")[c].alias(c) for c in names])
