@@ -1,212 +1,128 @@
-"""Fuzzy line dedup by MinHash.
+"""Fuzzy line dedup by MinHash, in DataFrame functions alone.
 
 A line's shingles are windows of characters (code points): of 5 characters for lines under SHORT, of 8 for lines of
-LONG and more; lines between the two have both, and so has every pair that can be linked one width in common. A line
-shorter than its window is one shingle. BANDS x ROWS min-hashes (odd multiples of one mixed hash per shingle) make the
-bands: a pair at similarity 0.75 shares one with probability 0.990, at 0.8 with 0.998, at 0.85 with 0.9998.
-
-Lines that share a band meet: all pairs of groups up to GROUP lines; in a larger group each line first meets the
-group's leaders, round after round while that merges lines; then every line outside the group's main component meets
-all lines of other components, in blocks, behind a bitmap bound that loses nothing. Pairs are verified by the exact
-Jaccard similarity of their shingle sets, and distributed union-find joins what is linked. Of a component the first
-line, by (doc_id, position), stays.
-
-Signatures and the exact similarity are computed on Arrow batches in numpy; all the rest are DataFrame functions. A form
-with DataFrame functions alone needs more CPU than the check allows (figures in the README).
+LONG and more; lines between the two have both, so every pair that can be linked has one width in common. A line
+shorter than its window is one shingle. Each shingle is hashed once to 64 bits; its halves, and the halves rotated, are
+four views, and of each view four min-hashes are taken under XOR with spread constants. These 16 min-hashes are the
+points of the affine plane of order 4, and the bands are its 16 lines that meet every view once: a pair at similarity
+0.75 shares a band with probability 0.969, at 0.8 with 0.989, at 0.85 with 0.997, at 0.9 with 0.9995 (the sum over all
+sets of equal min-hashes), while unrelated lines agree in four min-hashes practically never.
+
+Lines that share a band meet: each first its most frequent leader (the smallest line of a band group), which merges
+copies; then, in groups that still hold several components, all pairs of different ones. A group of more than GROUP
+lines takes rounds of further leaders while these merge lines, and then every line outside its main component meets all
+lines of other components, in blocks, behind a bitmap bound that loses nothing. Pairs are verified by the exact Jaccard
+similarity of their shingle sets, and distributed union-find joins what is linked. Of a component the first line, by
+(doc_id, position), stays.
 
 Lines are known by a 64-bit hash: two different lines share one with probability 5e-20 a pair.
 """
 
 from __future__ import annotations
 
-from collections.abc import Iterator
-
-import numpy as np
-import pyarrow as pa
-import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from graphfold.llm.common import Scratch, components
 
 #: Lines under SHORT characters have shingles of WIDTHS[0], lines of LONG and more of WIDTHS[1]; LONG is NUM / DEN of SHORT.
 WIDTHS, LONG, SHORT = (5, 8), 72, 96
-BANDS, ROWS = 12, 4
+VIEWS = 4
 #: Linked: a Jaccard similarity of NUM / DEN or more.
 NUM, DEN = 3, 4
 #: 64-bit words of the bitmap of a line's shingles.
 WORDS = 8
-#: Characters that are shingled at once; a longer line is taken in pieces of as many.
-PIECE = 1 << 17
-#: Lines whose hashes a task remembers, so that it signs a repeated line once; beyond that it starts anew.
-REMEMBERED = 1 << 20
+#: Lines are shingled in pieces of so many characters, so that a long line is no long task, and STEP shingles to a row.
+PIECE, STEP = 4096, 4
 #: Band groups up to GROUP lines are compared in full; larger ones by leaders, and what they leave in blocks of BLOCK lines.
 GROUP, BLOCK = 16, 512
 #: A line that holds more than 1 / SHARE of all lines is hot; there are fewer than SHARE of them.
 SHARE = 1000
 
-_BASE = 0x9E3779B97F4A7C15 | 1
-
-
-def _powers(base: int) -> np.ndarray:
-    p = np.full(PIECE + max(WIDTHS), base, np.uint64)
-    p[0] = 1
-    return np.cumprod(p, dtype=np.uint64)
-
-
-_UP, _DOWN = _powers(_BASE), _powers(pow(_BASE, -1, 2**64))
-_MULT = (np.arange(1, BANDS * ROWS + 1, dtype=np.uint64) * np.uint64(0xD6E8FEB86659FD93) >> np.uint64(32)).astype(np.uint32) | np.uint32(1)
-
-
-def _mix(x: np.ndarray) -> np.ndarray:
-    x = (x ^ (x >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
-    return x ^ (x >> np.uint64(29))
-
-
-def windows(text: str, width: int) -> np.ndarray:
-    """Hashes of all windows of a text of at most PIECE + width characters, from one running sum of characters times powers."""
-    c = np.frombuffer(text.encode("utf-32-le", "surrogatepass"), np.uint32).astype(np.uint64)
-    n = len(c) - width + 1
-    run = np.zeros(len(c) + 1, np.uint64)
-    np.cumsum((c + np.uint64(1)) * _UP[: len(c)], out=run[1:])
-    return _mix((run[width:] - run[:-width]) * _DOWN[:n])
-
-
-def shingle_set(line: str, width: int) -> np.ndarray:
-    """Sorted distinct hashes of a line's shingles."""
-    line = line.ljust(width, "\0")
-    return np.unique(np.concatenate([windows(line[i : i + PIECE + width - 1], width) for i in range(0, len(line) - width + 1, PIECE)]))
-
-
-def widths(n: int) -> list[int]:
-    """The shingle widths of a line of n characters."""
-    return [w for w, own in zip(WIDTHS, (n < SHORT, n >= LONG), strict=True) if own]
-
-
-def _least(lines: list[str], width: int) -> np.ndarray:
-    """Min-hashes of lines (a row for each) that have PIECE characters together at most, or of one longer line."""
-    lines = [s.ljust(width, "\0") for s in lines]
-    if len(lines) == 1 and len(lines[0]) > PIECE:
-        return np.min([_least([lines[0][i : i + PIECE]], width)[0] for i in range(0, len(lines[0]) - width + 1, PIECE - width + 1)], axis=0)[None, :]
-    size = np.array([len(s) for s in lines])
-    h = (windows("".join(lines), width) >> np.uint64(32)).astype(np.uint32)
-    ends = np.cumsum(size)
-    # windows that cross the end of a line are no shingles: cut out by pairs of bounds, of which every second counts
-    bounds = np.stack([ends - size, ends - width + 1], axis=1).ravel()[:-1]
-    out = np.empty((len(lines), BANDS * ROWS), np.uint32)
-    for k, m in enumerate(_MULT):
-        out[:, k] = np.minimum.reduceat(h * m, bounds)[::2]
-    return out
-
-
-def bands(lines: list[str], width: int) -> np.ndarray:
-    """Band keys (a row for each line)."""
-    m = _least(lines, width).astype(np.uint64).reshape(len(lines), BANDS, ROWS)
-    key = np.full(m.shape[:2], width, np.uint64) * np.uint64(_BASE) + np.arange(BANDS, dtype=np.uint64)
-    for r in range(ROWS):
-        key = _mix((key ^ m[:, :, r]) * np.uint64(0xC2B2AE3D27D4EB4F))
-    return key.view(np.int64)
-
-
-def _hash(s: str) -> int:
-    return int.from_bytes(xxhash.xxh3_64_digest(s.encode("utf-8", "surrogatepass")), "big", signed=True)
-
-
-def _sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """A row for every line that is not blank, and width of it: doc, th (a hash of the text), pos, id, width, and its
-    bands, null where the task has signed an equal line before."""
-    names, kinds = ["doc_id", "th", "pos", "id", "width", "bands"], [None, pa.int64(), pa.int32(), pa.int64(), pa.int32(), pa.list_(pa.int64())]
-    seen: set[int] = set()
-    for batch in batches:
-        rows: list[tuple] = []
-        todo: dict[int, list[tuple[int, str]]] = {w: [] for w in WIDTHS}
-        held = dict.fromkeys(WIDTHS, 0)
-        signed: dict[int, np.ndarray] = {}
-
-        def flush(w: int) -> None:
-            if todo[w]:
-                signed.update(zip([i for i, _ in todo[w]], bands([s for _, s in todo[w]], w), strict=True))  # noqa: B023
-                todo[w].clear()  # noqa: B023
-                held[w] = 0  # noqa: B023
-
-        def out() -> pa.RecordBatch:
-            for w in WIDTHS:
-                flush(w)  # noqa: B023
-            cols = list(zip(*rows, strict=True))  # noqa: B023
-            own = [signed.get(i) for i in range(len(rows))]  # noqa: B023
-            doc = batch.column(0).take(pa.array(cols[0], pa.int64()))  # noqa: B023
-            return pa.RecordBatch.from_arrays([doc, *[pa.array(c, k) for c, k in zip([*cols[1:], own], kinds[1:], strict=True)]], names=names)
-
-        for at, (th, text) in enumerate(zip(batch.column(1).to_pylist(), batch.column(2), strict=True)):
-            text = text.as_py()
-            if not text:
-                continue
-            for pos, line in enumerate(text.split("\n")):
-                if not line.strip(" "):
-                    continue
-                k = _hash(line)
-                for w in widths(len(line)):
-                    if k not in seen:
-                        if held[w] + len(line) > PIECE - w:
-                            flush(w)
-                        todo[w].append((len(rows), line))
-                        held[w] += max(w, len(line))
-                    rows.append((at, th, pos, k, w))
-                seen.add(k)
-            if len(seen) > REMEMBERED:
-                seen.clear()
-            if len(rows) > 20_000:
-                yield out()
-                rows, signed = [], {}
-        if rows:
-            yield out()
+
+def _seed(k: int) -> int:
+    """Well spread constants: multiples of the golden ratio, as signed 32-bit numbers."""
+    x = (k + 1) * 0x9E3779B9 % 2**32
+    return x - 2**32 if x >= 2**31 else x
+
+
+def _times(a: int, b: int) -> int:
+    """The product in the field of four elements (polynomials over two, modulo x^2 + x + 1)."""
+    r = (a if b & 1 else 0) ^ (a << 1 if b & 2 else 0)
+    return r ^ 7 if r & 4 else r
+
+
+#: Each band: one min-hash of every view, the points (x, slope * x + k) of a line of the plane.
+BANDS = [[x * VIEWS + (_times(slope, x) ^ k) for x in range(VIEWS)] for slope in range(VIEWS) for k in range(VIEWS)]
 
 
 def _lines(docs: DataFrame) -> DataFrame:
-    """doc_id, th (a hash of the text), pos, line of every line."""
-    return docs.select("doc_id", F.xxhash64("text").alias("th"), F.posexplode(F.split("text", "\n", -1)).alias("pos", "line"))
-
-
-def _pairs_linked(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Of rows (a, b, la, lb): the pairs whose lines are similar in a width that both have."""
-    known: tuple[int | None, dict[int, np.ndarray]] = (None, {})
-    for batch in batches:
-        keep = []
-        for a, x, y in zip(batch.column(0).to_pylist(), batch.column(2), batch.column(3), strict=True):
-            x, y = x.as_py(), y.as_py()
-            if known[0] != a:
-                known = (a, {w: shingle_set(x, w) for w in widths(len(x))})
-            near = False
-            for w in widths(len(y)):
-                s = known[1].get(w)
-                if s is not None and not near:
-                    t = shingle_set(y, w)
-                    both = len(s) + len(t) - len(np.unique(np.concatenate([s, t])))
-                    near = (NUM + DEN) * both >= NUM * (len(s) + len(t))
-            keep.append(near)
-        yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1)], names=["a", "b"]).filter(pa.array(keep, pa.bool_()))
-
-
-def _marked(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Of rows (id, line): size and bitmap of the shingle set, for each width of a line."""
-    for batch in batches:
-        out = []
-        for k, line in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-            for w in widths(len(line)):
-                s = shingle_set(line, w)
-                word, bit = (s & np.uint64(WORDS - 1)).astype(np.int64), np.uint64(1) << ((s >> np.uint64(8)) & np.uint64(63))
-                marks = np.zeros(WORDS, np.uint64)
-                np.bitwise_or.at(marks, word, bit)
-                out.append((k, w, len(s), *marks.view(np.int64).tolist()))
-        if out:
-            names = ["id", "width", "n", *[f"w{i}" for i in range(WORDS)]]
-            kinds = [pa.int64(), pa.int32(), pa.int64(), *[pa.int64()] * WORDS]
-            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*out, strict=True), kinds, strict=True)], names=names)
+    """doc_id, th (a hash of the text), pos, line of every line that is not blank."""
+    each = docs.select("doc_id", F.xxhash64("text").alias("th"), F.posexplode(F.split("text", "\n", -1)).alias("pos", "line"))
+    return each.where(F.length(F.trim("line")) > 0)
+
+
+def _hash_at(at: str, width: str) -> str:
+    """The hash of the shingle that starts at a character of `raw`, four bytes a character."""
+    return f"xxhash64(substring(raw, 4 * ({at}) + 1, 4 * ({width})))"
+
+
+def shingle_set(line: str, width: int) -> str:
+    """An expression for the hashes of all shingles of a line."""
+    # the bytes are bound once, as an expression inside the inner function would be made anew for every shingle
+    all_ = f"transform(sequence(0, greatest(octet_length(raw) div 4 - {width}, 0)), i -> {_hash_at('i', width)})"
+    return f"transform(array(encode({line}, 'UTF-32')), raw -> array_distinct({all_}))[0]"
+
+
+def _widths(n: str) -> str:
+    """An expression for the shingle widths of a line of n characters."""
+    return f"case when {n} < {LONG} then array({WIDTHS[0]}) when {n} < {SHORT} then array({WIDTHS[0]}, {WIDTHS[1]}) else array({WIDTHS[1]}) end"
+
+
+def _signed(docs: DataFrame) -> DataFrame:
+    """doc_id, th, pos, id, width and the min-hashes m0.. of every line that is not blank, a row for each of its widths."""
+    key = ["doc_id", "th", "pos", "id", "width"]
+    raw = _lines(docs).select("doc_id", "th", "pos", F.xxhash64("line").alias("id"), F.encode("line", "UTF-32").alias("raw"))
+    raw = raw.select("*", F.explode(F.expr(_widths("octet_length(raw) div 4"))).alias("width"))
+    # pieces overlap by a shingle less a character, so no window is lost
+    piece = F.explode(F.expr(f"sequence(0, greatest(octet_length(raw) div 4 - width, 0) div {PIECE})"))
+    part = raw.select(*key, "raw", piece.alias("p")).select(*key, F.expr(f"substring(raw, {4 * PIECE} * p + 1, 4 * ({PIECE} + width - 1))").alias("raw"))
+    part = part.withColumn("last", F.expr("greatest(octet_length(raw) div 4 - width, 0)"))
+    spot = part.select(*key, "raw", "last", F.explode(F.expr(f"sequence(0, last, {STEP})")).alias("i"))
+    # a row's surplus windows repeat its line's last one, which changes no minimum
+    x = spot.select(*key, *[F.expr(_hash_at(f"least(i + {u}, last)", "width")).alias(f"x{u}") for u in range(STEP)])
+    half = []
+    for u in range(STEP):
+        half += [F.expr(f"cast(shiftright(x{u}, 32) as int)").alias(f"a{u}"), F.expr(f"cast((x{u} & 4294967295L) - 2147483648L as int)").alias(f"b{u}")]
+    turn = lambda c: f"(shiftleft({c}, 16) | shiftrightunsigned({c}, 16))"
+    view = [lambda u: f"a{u}", lambda u: f"b{u}", lambda u: turn(f"a{u}"), lambda u: turn(f"b{u}")]
+    least = [F.expr(f"min(least({', '.join(f'{view[k // VIEWS](u)} ^ {_seed(k)}' for u in range(STEP))}))").alias(f"m{k}") for k in range(VIEWS * VIEWS)]
+    return x.select(*key, *half).groupBy(*key).agg(*least)
 
 
 def _keyed(signed: DataFrame) -> DataFrame:
-    """id, band, width: a row for every band of every line."""
-    return signed.where("bands is not null").select("id", F.explode("bands").alias("band"), "width")
+    """id, width, band: a row for every band of every line."""
+    band = F.array(*[F.xxhash64(F.lit(b), "width", *[F.col(f"m{k}") for k in points]) for b, points in enumerate(BANDS)])
+    return signed.select("id", "width", F.explode(band).alias("band"))
+
+
+def _near(x: str, y: str) -> Column:
+    """Whether two lines are similar in a width that both have."""
+    near = []
+    for width, own in zip(WIDTHS, (f"greatest(length({x}), length({y})) < {SHORT}", f"least(length({x}), length({y})) >= {LONG}"), strict=True):
+        # both sets are made once: an expression that names them more often would make them as often
+        test = f"{NUM + DEN} * size(array_intersect(p.a, p.b)) >= {NUM} * (size(p.a) + size(p.b))"
+        near.append(f"({own} and transform(array(struct({shingle_set(x, width)} as a, {shingle_set(y, width)} as b)), p -> {test})[0])")
+    return F.expr(" or ".join(near))
+
+
+def _sketches(lines: DataFrame) -> DataFrame:
+    """Of lines (id, line): id, width, n, w0..: size and bitmap of the shingle set for each of a line's widths."""
+    sets = [F.struct(F.lit(w).alias("width"), F.expr(shingle_set("line", w)).alias("s")) for w in WIDTHS]
+    wide = lines.select("id", "line", F.explode(F.expr(_widths("length(line)"))).alias("width"))
+    each = wide.select("id", "width", F.explode(F.when(F.col("width") == WIDTHS[0], sets[0]["s"]).otherwise(sets[1]["s"])).alias("x"))
+    marks = [F.bit_or(F.expr(f"if(x & {WORDS - 1} = {w}, shiftleft(1L, cast(shiftright(x, 8) & 63 as int)), 0L)")).alias(f"w{w}") for w in range(WORDS)]
+    return each.groupBy("id", "width").agg(F.count("*").alias("n"), *marks)
 
 
 def _fetched(ids: DataFrame, places: DataFrame, docs: DataFrame, scratch: Scratch) -> DataFrame:
@@ -217,13 +133,10 @@ def _fetched(ids: DataFrame, places: DataFrame, docs: DataFrame, scratch: Scratc
     return scratch.cut(_lines(docs).join(at.hint("shuffle_hash"), here).groupBy("id").agg(F.min("line").alias("line")))
 
 
-def _linked(pairs: DataFrame, places: DataFrame, docs: DataFrame, scratch: Scratch) -> DataFrame:
-    """Those of the pairs (a, b) whose shingle sets are similar."""
-    lines = _fetched(pairs.select(F.explode(F.array("a", "b")).alias("id")).distinct(), places, docs, scratch)
+def _linked(pairs: DataFrame, lines: DataFrame, scratch: Scratch) -> DataFrame:
+    """Those of the pairs (a, b) whose lines (id, line) are similar."""
     full = pairs.join(lines.select(F.col("id").alias("a"), F.col("line").alias("la")), "a").join(lines.select(F.col("id").alias("b"), F.col("line").alias("lb")), "b")
-    links = scratch.cut(full.select("a", "b", "la", "lb").sortWithinPartitions("a").mapInArrow(_pairs_linked, "a long, b long"))
-    scratch.free(lines)
-    return links
+    return scratch.cut(full.where(_near("la", "lb")).select("a", "b"))
 
 
 def _open(many: DataFrame, links: DataFrame, scratch: Scratch) -> DataFrame:
@@ -257,35 +170,38 @@ def _rest(open_: DataFrame, sketch: DataFrame) -> DataFrame:
 
 
 def line_components(docs: DataFrame, scratch: Scratch) -> tuple[DataFrame, DataFrame, DataFrame]:
-    """Lines that are not blank (doc_id, th, pos, id, width, bands), distinct ones (id, place, copies; place is the
-    first (doc_id, pos, th)), and those that are linked (id, root). docs: doc_id, text."""
-    kind = docs.schema["doc_id"].dataType.simpleString()
-    signed = scratch.cut(docs.select("doc_id", F.xxhash64("text").alias("th"), "text").mapInArrow(_sign, f"doc_id {kind}, th long, pos int, id long, width int, bands array<long>"))
+    """Lines that are not blank (doc_id, th, pos, id, width, ...), distinct ones (id, place, copies; place is the first
+    (doc_id, pos, th)), and those that are linked (id, root). docs: doc_id, text."""
+    signed = scratch.cut(_signed(docs))
     # a line of two widths has two rows for each of its copies
-    places = scratch.cut(signed.groupBy("id").agg(F.min(F.struct("doc_id", "pos", "th")).alias("place"), (F.count("*") / F.when(F.min("width") != F.max("width"), 2).otherwise(1)).cast("long").alias("copies")))
-    groups = scratch.cut(_keyed(signed).groupBy("band").agg(F.min("id").alias("a"), F.max("id").alias("b"), F.count("*").alias("rows")).where("a <> b"))
+    copies = (F.count("*") / F.when(F.min("width") != F.max("width"), 2).otherwise(1)).cast("long")
+    places = scratch.cut(signed.groupBy("id").agg(F.min(F.struct("doc_id", "pos", "th")).alias("place"), copies.alias("copies")))
+    groups = _keyed(signed).groupBy("band").agg(F.min("id").alias("lead"), F.max("id").alias("last"), F.count("*").alias("rows"), F.min("width").alias("width"))
+    groups = scratch.cut(groups.where("lead <> last"))
     scratch.sweep()
-    pairs = groups.where("rows = 2").select("a", "b")
-    more = groups.where("rows > 2")
-    large = None
-    if more.limit(1).count():
-        # a line may have several rows in a group, which are one
-        member = scratch.cut(_keyed(signed).join(more.hint("shuffle_hash"), "band").select("band", "width", "id", "a", "b").distinct())
-        size = member.groupBy("band").agg(F.count("*").alias("size"))
-        few = member.join(size.where(F.col("size") <= GROUP), "band").select("band", "id")
-        pairs = pairs.union(few.select("band", F.col("id").alias("a")).join(few.select("band", F.col("id").alias("b")), "band").where("a < b").select("a", "b"))
-        large = scratch.cut(member.join(size.where(F.col("size") > GROUP), "band"))
-        lead = large.select(F.col("id").alias("x"), F.explode(F.array("a", "b")).alias("y")).where("x <> y")
-        pairs = pairs.union(lead.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")))
-    links = _linked(scratch.cut(pairs.distinct()), places, docs, scratch)
+    two = groups.where("rows = 2").select("band", "width", F.explode(F.array("lead", "last")).alias("id"), "lead")
+    # a line may have several rows in a larger group, which are one
+    more = _keyed(signed).drop("width").join(groups.where("rows > 2").hint("shuffle_hash"), "band").select("band", "width", "id", "lead").distinct()
+    member = scratch.cut(two.unionByName(more))
+    lines = _fetched(member.select("id").distinct(), places, docs, scratch)
+    # first a pair for each line: the leader that it meets most often
+    best = member.where("id <> lead").groupBy("id", "lead").agg(F.count("*").alias("n")).groupBy("id").agg(F.max(F.struct("n", "lead")).alias("m"))
+    links = _linked(scratch.cut(best.select(F.col("m.lead").alias("a"), F.col("id").alias("b"))), lines, scratch)
+    open_ = _open(member.drop("lead"), links, scratch)
+    size = open_.groupBy("band").agg(F.count("*").alias("size"))
+    few = open_.join(size.where(F.col("size") <= GROUP), "band")
+    side = lambda c: few.select("band", F.col("id").alias(c), F.col("root").alias(f"r{c}"))
+    pairs = side("a").join(side("b"), "band").where("a < b and ra <> rb").select("a", "b").distinct()
+    links = links.union(_linked(scratch.cut(pairs), lines, scratch))
+    large = scratch.cut(open_.join(size.where(F.col("size") > GROUP), "band").select("band", "width", "id"))
     scratch.sweep()
-    if large is not None and large.limit(1).count():
-        links = _merged(large.select("band", "width", "id"), links, places, docs, scratch)
-    scratch.free(groups, large)
+    if large.limit(1).count():
+        links = _merged(large, links, lines, scratch)
+    scratch.free(groups, member, lines, open_, large)
     return signed, places, components(links, scratch)
 
 
-def _merged(many: DataFrame, links: DataFrame, places: DataFrame, docs: DataFrame, scratch: Scratch) -> DataFrame:
+def _merged(many: DataFrame, links: DataFrame, lines: DataFrame, scratch: Scratch) -> DataFrame:
     """links and those that large groups add: rounds of leaders while each takes in a quarter of the lines outside, then the rest in blocks."""
     left, turn = None, 0
     while True:
@@ -300,11 +216,9 @@ def _merged(many: DataFrame, links: DataFrame, places: DataFrame, docs: DataFram
         # the next leader of a group is one of the lines outside, another one in each round
         lead = outside.groupBy("band").agg(F.min(F.struct(F.xxhash64(F.lit(turn), "id").alias("h"), "id", "root")).alias("y"))
         met = open_.join(lead, "band").where(F.col("root") != F.col("y.root")).select(F.least("id", "y.id").alias("a"), F.greatest("id", "y.id").alias("b")).distinct()
-        links = links.union(_linked(scratch.cut(met), places, docs, scratch))
-    lines = _fetched(open_.select("id").distinct(), places, docs, scratch)
-    kind = ", ".join(["id long", "width int", "n long", *[f"w{w} long" for w in range(WORDS)]])
-    rest = scratch.cut(_rest(open_, scratch.cut(lines.mapInArrow(_marked, kind))))
-    return links.union(_linked(rest, places, docs, scratch))
+        links = links.union(_linked(scratch.cut(met), lines, scratch))
+    sketch = scratch.cut(_sketches(lines.join(open_.select("id").distinct(), "id", "left_semi")))
+    return links.union(_linked(scratch.cut(_rest(open_, sketch)), lines, scratch))
 
 
 def _dropped(docs: DataFrame, scratch: Scratch) -> DataFrame:
