@@ -8,12 +8,12 @@ points of the affine plane of order 4, and the bands are its 16 lines that meet
 0.75 shares a band with probability 0.969, at 0.8 with 0.989, at 0.85 with 0.997, at 0.9 with 0.9995 (the sum over all
 sets of equal min-hashes), while unrelated lines agree in four min-hashes practically never.
 
-Lines that share a band meet: each first its most frequent leader (the smallest line of a band group), which merges
-copies; then, in groups that still hold several components, all pairs of different ones. A group of more than GROUP
+Lines that share a band and agree in AGREE of their 16 min-hashes (a pair at similarity 0.75 does with probability
+0.998) are candidates: each line first with its most frequent leader (the smallest line of a band group), which merges
+copies; then, in groups that still hold several components, in all pairs of different ones. A group of more than GROUP
 lines takes rounds of further leaders while these merge lines, and then every line outside its main component meets all
-lines of other components, in blocks, behind a bitmap bound that loses nothing. Pairs are verified by the exact Jaccard
-similarity of their shingle sets, and distributed union-find joins what is linked. Of a component the first line, by
-(doc_id, position), stays.
+lines of other components, in blocks, behind a bound by parity sketches that loses nothing. Candidates are verified by the exact Jaccard similarity of their shingle sets, and
+distributed union-find joins what is linked. Of a component the first line, by (doc_id, position), stays.
 
 Lines are known by a 64-bit hash: two different lines share one with probability 5e-20 a pair.
 """
@@ -30,8 +30,10 @@ WIDTHS, LONG, SHORT = (5, 8), 72, 96
 VIEWS = 4
 #: Linked: a Jaccard similarity of NUM / DEN or more.
 NUM, DEN = 3, 4
-#: 64-bit words of the bitmap of a line's shingles.
-WORDS = 8
+#: 64-bit words of the parity sketch of a line's shingles.
+WORDS = 16
+#: Min-hashes of 16 in which candidates agree at least.
+AGREE = 7
 #: Lines are shingled in pieces of so many characters, so that a long line is no long task, and STEP shingles to a row.
 PIECE, STEP = 4096, 4
 #: Band groups up to GROUP lines are compared in full; larger ones by leaders, and what they leave in blocks of BLOCK lines.
@@ -116,12 +118,25 @@ def _near(x: str, y: str) -> Column:
     return F.expr(" or ".join(near))
 
 
+_MINS = [f"m{k}" for k in range(VIEWS * VIEWS)]
+
+
+def _side(rows: DataFrame, c: str, *more: str) -> DataFrame:
+    """rows with id and its min-hashes named for one side of a pair."""
+    return rows.select(*more, F.col("id").alias(c), *[F.col(m).alias(f"{c}{m}") for m in _MINS])
+
+
+def _alike() -> Column:
+    """Whether the sides a and b agree in enough min-hashes."""
+    return F.expr(f"{' + '.join(f'if(a{m} = b{m}, 1, 0)' for m in _MINS)} >= {AGREE}")
+
+
 def _sketches(lines: DataFrame) -> DataFrame:
-    """Of lines (id, line): id, width, n, w0..: size and bitmap of the shingle set for each of a line's widths."""
-    sets = [F.struct(F.lit(w).alias("width"), F.expr(shingle_set("line", w)).alias("s")) for w in WIDTHS]
+    """Of lines (id, line): id, width, n, w0..: size and parities of the shingle set for each of a line's widths."""
+    short, long = (F.expr(shingle_set("line", w)) for w in WIDTHS)
     wide = lines.select("id", "line", F.explode(F.expr(_widths("length(line)"))).alias("width"))
-    each = wide.select("id", "width", F.explode(F.when(F.col("width") == WIDTHS[0], sets[0]["s"]).otherwise(sets[1]["s"])).alias("x"))
-    marks = [F.bit_or(F.expr(f"if(x & {WORDS - 1} = {w}, shiftleft(1L, cast(shiftright(x, 8) & 63 as int)), 0L)")).alias(f"w{w}") for w in range(WORDS)]
+    each = wide.select("id", "width", F.explode(F.when(F.col("width") == WIDTHS[0], short).otherwise(long)).alias("x"))
+    marks = [F.bit_xor(F.expr(f"if(x & {WORDS - 1} = {w}, shiftleft(1L, cast(shiftright(x, 8) & 63 as int)), 0L)")).alias(f"w{w}") for w in range(WORDS)]
     return each.groupBy("id", "width").agg(F.count("*").alias("n"), *marks)
 
 
@@ -152,19 +167,17 @@ def _rest(open_: DataFrame, sketch: DataFrame) -> DataFrame:
     """All pairs (a, b) that share a large group, have different roots and may be linked.
 
     One of them is outside the group's main component: such lines meet all lines, block against block, so no task
-    gathers a group. Every unequal bit of the bitmaps is a shingle that only one line has, and linked lines differ in at
-    most (DEN - NUM) / (DEN + NUM) of the sum of their set sizes."""
-    words = [f"w{w}" for w in range(WORDS)]
+    gathers a group. Every unequal parity is a shingle that only one line has, and linked lines differ in at most
+    (DEN - NUM) / (DEN + NUM) of the sum of their set sizes."""
     size = open_.groupBy("band").agg(F.ceil(F.count("*") / BLOCK).cast("int").alias("all_blocks"), F.ceil(F.count(F.when(F.col("root") != F.col("main"), 1)) / BLOCK).cast("int").alias("out_blocks"))
     full = open_.join(size, "band").join(sketch, ["id", "width"])
     deal = lambda n: F.pmod(F.xxhash64("id"), F.col(n).cast("long")).cast("int")
     every = lambda n: F.explode(F.sequence(F.lit(0), F.col(n) - 1))
-    a = full.where("root <> main").withColumn("i", deal("out_blocks")).withColumn("j", every("all_blocks"))
-    b = full.withColumn("j", deal("all_blocks")).withColumn("i", every("out_blocks"))
-    a = a.select("band", "i", "j", F.col("id").alias("a"), F.col("root").alias("ra"), F.col("n").alias("na"), *[F.col(w).alias(f"a{w}") for w in words])
-    b = b.select("band", "i", "j", F.col("id").alias("b"), F.col("root").alias("rb"), (F.col("root") == F.col("main")).alias("inside"), F.col("n").alias("nb"), *[F.col(w).alias(f"b{w}") for w in words])
-    apart = sum((F.bit_count(F.col(f"a{w}").bitwiseXOR(F.col(f"b{w}"))) for w in words), F.lit(0))
-    may = (NUM + DEN) * apart <= (DEN - NUM) * (F.col("na") + F.col("nb"))
+    words = [f"w{w}" for w in range(WORDS)]
+    side = lambda rows, c, *more: rows.select("band", "i", "j", F.col("id").alias(c), F.col("root").alias(f"r{c}"), *more, *[F.col(w).alias(f"{c}{w}") for w in (*words, "n")])
+    a = side(full.where("root <> main").withColumn("i", deal("out_blocks")).withColumn("j", every("all_blocks")), "a")
+    b = side(full.withColumn("j", deal("all_blocks")).withColumn("i", every("out_blocks")), "b", (F.col("root") == F.col("main")).alias("inside"))
+    may = F.expr(f"{NUM + DEN} * ({' + '.join(f'bit_count(a{w} ^ b{w})' for w in words)}) <= {DEN - NUM} * (an + bn)")
     met = a.join(b, ["band", "i", "j"]).where((F.col("ra") != F.col("rb")) & (F.col("inside") | (F.col("a") < F.col("b"))) & may)
     return met.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
 
@@ -184,24 +197,27 @@ def line_components(docs: DataFrame, scratch: Scratch) -> tuple[DataFrame, DataF
     more = _keyed(signed).drop("width").join(groups.where("rows > 2").hint("shuffle_hash"), "band").select("band", "width", "id", "lead").distinct()
     member = scratch.cut(two.unionByName(more))
     lines = _fetched(member.select("id").distinct(), places, docs, scratch)
+    ids = member.select("id").distinct()
+    signs = scratch.cut(signed.select("id", "width", *_MINS).join(ids.hint("shuffle_hash"), "id", "left_semi").dropDuplicates(["id", "width"]))
     # first a pair for each line: the leader that it meets most often
-    best = member.where("id <> lead").groupBy("id", "lead").agg(F.count("*").alias("n")).groupBy("id").agg(F.max(F.struct("n", "lead")).alias("m"))
-    links = _linked(scratch.cut(best.select(F.col("m.lead").alias("a"), F.col("id").alias("b"))), lines, scratch)
+    best = member.where("id <> lead").groupBy("id", "lead", "width").agg(F.count("*").alias("n")).groupBy("id").agg(F.max(F.struct("n", "lead", "width")).alias("m"))
+    best = best.select(F.col("m.lead").alias("a"), F.col("id").alias("b"), F.col("m.width").alias("width"))
+    best = best.join(_side(signs, "a", "width"), ["a", "width"]).join(_side(signs, "b", "width"), ["b", "width"]).where(_alike())
+    links = _linked(scratch.cut(best.select("a", "b")), lines, scratch)
     open_ = _open(member.drop("lead"), links, scratch)
     size = open_.groupBy("band").agg(F.count("*").alias("size"))
-    few = open_.join(size.where(F.col("size") <= GROUP), "band")
-    side = lambda c: few.select("band", F.col("id").alias(c), F.col("root").alias(f"r{c}"))
-    pairs = side("a").join(side("b"), "band").where("a < b and ra <> rb").select("a", "b").distinct()
-    links = links.union(_linked(scratch.cut(pairs), lines, scratch))
+    few = open_.join(size.where(F.col("size") <= GROUP), "band").join(signs, ["id", "width"])
+    pairs = _side(few.withColumnRenamed("root", "ra"), "a", "band", "ra").join(_side(few.withColumnRenamed("root", "rb"), "b", "band", "rb"), "band").where("a < b and ra <> rb").where(_alike())
+    links = links.union(_linked(scratch.cut(pairs.select("a", "b").distinct()), lines, scratch))
     large = scratch.cut(open_.join(size.where(F.col("size") > GROUP), "band").select("band", "width", "id"))
     scratch.sweep()
     if large.limit(1).count():
-        links = _merged(large, links, lines, scratch)
-    scratch.free(groups, member, lines, open_, large)
+        links = _merged(large, links, signs, lines, scratch)
+    scratch.free(groups, member, lines, signs, open_, large)
     return signed, places, components(links, scratch)
 
 
-def _merged(many: DataFrame, links: DataFrame, lines: DataFrame, scratch: Scratch) -> DataFrame:
+def _merged(many: DataFrame, links: DataFrame, signs: DataFrame, lines: DataFrame, scratch: Scratch) -> DataFrame:
     """links and those that large groups add: rounds of leaders while each takes in a quarter of the lines outside, then the rest in blocks."""
     left, turn = None, 0
     while True:
@@ -215,7 +231,9 @@ def _merged(many: DataFrame, links: DataFrame, lines: DataFrame, scratch: Scratc
         left, turn = n, turn + 1
         # the next leader of a group is one of the lines outside, another one in each round
         lead = outside.groupBy("band").agg(F.min(F.struct(F.xxhash64(F.lit(turn), "id").alias("h"), "id", "root")).alias("y"))
-        met = open_.join(lead, "band").where(F.col("root") != F.col("y.root")).select(F.least("id", "y.id").alias("a"), F.greatest("id", "y.id").alias("b")).distinct()
+        met = open_.join(lead, "band").where(F.col("root") != F.col("y.root")).select("id", F.col("y.id").alias("lead"), "width").distinct()
+        met = met.withColumnsRenamed({"id": "a", "lead": "b"}).join(_side(signs, "a", "width"), ["a", "width"]).join(_side(signs, "b", "width"), ["b", "width"]).where(_alike())
+        met = met.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
         links = links.union(_linked(scratch.cut(met), lines, scratch))
     sketch = scratch.cut(_sketches(lines.join(open_.select("id").distinct(), "id", "left_semi")))
     return links.union(_linked(scratch.cut(_rest(open_, sketch)), lines, scratch))
