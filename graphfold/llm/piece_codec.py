@@ -1,8 +1,8 @@
 """SentencePiece encoding and decoding that keeps offsets.
 
 Normalisation replaces the longest prefix that the model's compiled character map knows, as often as there is text
-left, and records for every normalised byte the source byte it came from; pieces are projected through that record to
-byte spans of the original text. Ids come from the library itself. A model whose pieces hold the space mark only at
+left, and records for every normalised byte the source bytes it came from; pieces are projected through that record to
+byte spans of the original text: a byte piece to its own byte, a replacement to the whole prefix that it replaces. Ids come from the library itself. A model whose pieces hold the space mark only at
 their start never merges across one, so words are encoded once and remembered; texts where that does not hold to the
 letter (runs of spaces, the mark itself, spaces at an end) are encoded whole. Under an empty map each character stands
 for itself, and the record is made for all bytes at once. encode() gives the rows, digest() hashes of the same rows.
@@ -25,6 +25,8 @@ from graphfold.llm.tokenizers import model_path
 MARK = "▁"
 #: Words that a worker remembers; beyond that it starts anew.
 REMEMBERED = 400_000
+#: Characters of texts whose words are learnt together.
+TOGETHER = 1 << 20
 
 
 def _fields(b: bytes) -> Iterator[tuple[int, int, bytes | int]]:
@@ -94,77 +96,108 @@ class Codec:
         self.pieces = pieces = [self.sp.id_to_piece(i) for i in range(self.sp.get_piece_size())]
         self.by_word = self.dummy and not self.squeeze and self.escape and not self.map.units and not any(MARK in p.lstrip(MARK) for p in pieces)
         self.end = self.sp.eos_id()
-        self.known: dict[str, tuple[str, list[int]]] = {}
+        self.known: dict[str, list[int]] = {}
+        self.known_text: dict[str, str] = {}
+        self.number = [str(i) for i in range(len(pieces))]
         self.plain = not self.map.units and not self.squeeze
         self.length = np.array([1 if self.sp.is_byte(i) else len(p.encode()) for i, p in enumerate(pieces)], np.int64)
 
     def ids(self, text: str | None) -> list[int]:
         return self.sp.encode(text or "") + [self.end]
 
+    def _apart(self, text: str) -> bool:
+        """Whether a text can be encoded word by word."""
+        return self.by_word and bool(text) and MARK not in text and "  " not in text and text[0] != " " and text[-1] != " "
+
+    def learn(self, texts: list[str]) -> None:
+        """Encodes the words of texts that are not known yet, in one call."""
+        lack = set(chain.from_iterable(t.split(" ") for t in texts if self._apart(t))).difference(self.known)
+        if len(self.known) + len(lack) > REMEMBERED:
+            self.known.clear()
+            self.known_text.clear()
+            lack = set(chain.from_iterable(t.split(" ") for t in texts if self._apart(t)))
+        if lack:
+            words = list(lack)
+            ids = self.sp.encode(words, num_threads=1)
+            self.known.update(zip(words, ids, strict=True))
+            number = self.number
+            self.known_text.update((w, " ".join([number[k] for k in i])) for w, i in zip(words, ids, strict=True))
+
     def coded(self, text: str) -> tuple[list[int], str]:
-        """The ids with the end id, and the same as text."""
-        if not text:
-            return [self.end], str(self.end)
-        if not self.by_word or MARK in text or "  " in text or text[0] == " " or text[-1] == " ":
+        """The ids with the end id, and the same as text. Words that are not known are learnt."""
+        if not self._apart(text):
             ids = self.ids(text)
             return ids, " ".join(map(str, ids))
-        words, known = text.split(" "), self.known
-        lack = list({w for w in words if w not in known})
-        if lack:
-            if len(known) > REMEMBERED:
-                known.clear()
-                lack = list(set(words))
-            known.update((w, (" ".join(map(str, i)), i)) for w, i in zip(lack, self.sp.encode(lack), strict=True))
-        both = [known[w] for w in words]
-        return [*chain.from_iterable([b[1] for b in both]), self.end], " ".join([b[0] for b in both]) + f" {self.end}"
-
-    def normalized(self, text: str) -> tuple[bytes, list[int]]:
-        """The text as the model sees it, and for each of its bytes (and the end) the source byte it stands for."""
+        words = text.split(" ")
+        try:
+            ids = list(chain.from_iterable(map(self.known.__getitem__, words)))
+        except KeyError:
+            self.learn([text])
+            ids = list(chain.from_iterable(map(self.known.__getitem__, words)))
+        ids.append(self.end)
+        return ids, " ".join(map(self.known_text.__getitem__, words)) + f" {self.end}"
+
+    def normalized(self, text: str) -> tuple[bytes, list[tuple[int, int]]]:
+        """The text as the model sees it, and for each of its bytes the source bytes (start, end) that it stands for.
+
+        A byte that the map leaves alone stands for itself, all bytes of a replacement for the whole prefix that it
+        replaces, the bytes of a space mark for the space, and those of the dummy prefix for nothing at 0."""
         raw, out, came = text.encode("utf-8", "surrogatepass"), bytearray(), []
         mark = MARK.encode() if self.escape else b" "
 
-        def put(b: bytes, at: int) -> None:
-            for piece in [mark if c == b" " else c for c in (b[i : i + 1] for i in range(len(b)))]:
+        def put(b: bytes, spans: list[tuple[int, int]]) -> None:
+            for c, at in zip(b, spans, strict=True):
+                piece = mark if c == 32 else bytes((c,))
                 out.extend(piece)
                 came.extend([at] * len(piece))
 
         i, spaced = 0, self.squeeze
         if self.dummy and raw:
-            put(b" ", 0)
-            spaced = self.squeeze
+            put(b" ", [(0, 0)])
         while i < len(raw):
             hit = self.map.longest(raw, i)
-            n = 1 if raw[i] < 0x80 else 2 if raw[i] < 0xE0 else 3 if raw[i] < 0xF0 else 4
-            n, b = hit or (n, raw[i : i + n])
-            if not (spaced and b.strip(b" ") == b"" and b):
-                put(b, i)
-                spaced = self.squeeze and b.endswith(b" ")
+            if hit:
+                n, b = hit
+                at = [(i, i + n)] * len(b)
+            else:
+                n = 1 if raw[i] < 0x80 else 2 if raw[i] < 0xE0 else 3 if raw[i] < 0xF0 else 4
+                b, at = raw[i : i + n], [(i + k, i + k + 1) for k in range(n)]
+            if self.squeeze:  # runs of spaces count once, those at the start not at all
+                own = [k for k, c in enumerate(b) if c != 32 or not (spaced if k == 0 else b[k - 1] == 32)]
+                spaced = b.endswith(b" ") if b else spaced
+                b, at = bytes(b[k] for k in own), [at[k] for k in own]
+            put(b, at)
             i += n
         while self.squeeze and out.endswith(mark):
             del out[-len(mark) :], came[-len(mark) :]
-        return bytes(out), [*came, len(raw)]
+        return bytes(out), came
 
-    def sources(self, text: str) -> np.ndarray:
-        """normalized()'s record of source bytes."""
+    def sources(self, text: str) -> tuple[np.ndarray, np.ndarray]:
+        """normalized()'s record of source bytes, as arrays of starts and ends."""
         if not self.plain or not text:
-            return np.array(self.normalized(text)[1], np.int64)
+            came = np.array(self.normalized(text)[1], np.int64).reshape(-1, 2)
+            return came[:, 0], came[:, 1]
         raw = np.frombuffer(text.encode("utf-8", "surrogatepass"), np.uint8)
-        first = np.maximum.accumulate(np.where(raw & 0xC0 != 0x80, np.arange(len(raw)), 0))
         mark = len(MARK.encode()) if self.escape else 1
-        return np.concatenate([np.zeros(mark * self.dummy, np.int64), np.repeat(first, np.where(raw == 32, mark, 1)), [len(raw)]])
+        at = np.repeat(np.arange(len(raw)), np.where(raw == 32, mark, 1))
+        return np.concatenate([np.zeros(mark * self.dummy, np.int64), at]), np.concatenate([np.zeros(mark * self.dummy, np.int64), at + 1])
 
     def _spans(self, text: str, ids: list[int]) -> np.ndarray:
         """(start, end) of every piece in bytes of the text."""
         own = np.array(ids, np.int64)
         long = self.length[own]
-        if (own == self.sp.unk_id()).any():  # an unknown piece is one character of the normalised text
+        if (own == self.sp.unk_id()).any():  # an unknown piece is a run of the normalised text up to the next known one
             norm, at = self.normalized(text)[0], 0
             for k, i in enumerate(ids):
                 if self.sp.is_unknown(i):
-                    long[k] = len(norm[at:].decode("utf-8", "replace")[0].encode())
+                    after = next((j for j in ids[k + 1 :] if not self.sp.is_unknown(j)), None)
+                    end = norm.find(self.pieces[after].encode(), at + 1) if after is not None and not self.sp.is_byte(after) else len(norm)
+                    one = len(norm[at:].decode("utf-8", "replace")[0].encode())
+                    long[k] = one if k + 1 < len(ids) and self.sp.is_unknown(ids[k + 1]) else max(one, (len(norm) if end < 0 else end) - at)
                 at += int(long[k])
-        at = self.sources(text)[np.concatenate([[0], np.cumsum(long)])]
-        return np.stack([at[:-1], at[1:]], axis=1)
+        start, end = self.sources(text)
+        stop = np.cumsum(long)
+        return np.stack([start[stop - long], end[stop - 1]], axis=1)
 
     def spans(self, text: str | None) -> list[tuple[int, str, int, int]]:
         """(id, piece, start, end) of every piece, in bytes of the original text."""
@@ -184,6 +217,18 @@ def codec(path: str) -> Codec:
     return Codec(path)
 
 
+def _rows(c: Codec, texts: pa.Array) -> Iterator[tuple[list[int], str, np.ndarray]]:
+    """row() of every text, null as empty; words of neighbouring texts are learnt together."""
+    held, size = [], 0
+    for k, t in enumerate(texts):
+        held.append(t.as_py() or "")
+        size += len(held[-1])
+        if size > TOGETHER or k + 1 == len(texts):
+            c.learn(held)
+            yield from map(c.row, held)
+            held, size = [], 0
+
+
 def _hex(s: str) -> str:
     return hashlib.sha256(s.encode("utf-8", "surrogatepass")).hexdigest()
 
@@ -196,8 +241,7 @@ class _Digest:
         c = codec(self.path)
         for b in batches:
             n, ids, back, spans = [], [], [], []
-            for t in b.column(1):
-                own, s, at = c.row(t.as_py() or "")
+            for own, s, at in _rows(c, b.column(1)):
                 n.append(len(own))
                 ids.append(_hex(s))
                 back.append(_hex(c.sp.decode(own)))
@@ -213,7 +257,7 @@ class _Encode:
         c = codec(self.path)
         kind = pa.list_(pa.struct([("id", pa.int32()), ("piece", pa.string()), ("start", pa.int32()), ("end", pa.int32())]))
         for b in batches:
-            rows = [c.row(t.as_py() or "") for t in b.column(1)]
+            rows = list(_rows(c, b.column(1)))
             spans = [[dict(id=i, piece=c.pieces[i], start=x, end=y) for i, (x, y) in zip(ids, at.tolist(), strict=False)] for ids, _, at in rows]
             ids = [r[0] for r in rows]
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(ids, pa.list_(pa.int32())), pa.array(spans, kind), pa.array([c.sp.decode(i) for i in ids])], names=["doc_id", "ids", "spans", "decoded"])
