@@ -170,73 +170,107 @@ def _describe(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([ids, pa.array(keys, pa.int64()), pa.array(ns, pa.int64()), pa.array(sk, pa.binary())], names=["doc_id", "key", "n", "sketch"])
 
 
+#: Sets whose parts a task remembers to have emitted; beyond that it starts anew.
+EMITTED = 1 << 20
+#: Rows of a group of equal part parities that are looked at together.
+TOGETHER = 1 << 14
+
+
 class _Emit:
-    """Part keys of every document: sig, key, size and, in the document's own band, 1 + how many filled parts it can
-    spare (0 in another band, -1 if it has too few, for which another seed has to be taken)."""
+    """Part keys of every distinct set of a task: sig, key and meta, which packs the size (upper half) and, in the
+    document's own band, 1 + how many filled parts it can spare (0 in another band, -1 if it has too few, for which
+    another seed has to be taken)."""
 
     def __init__(self, seed: int):
         self.seed = np.uint64(seed)
 
     def __call__(self, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        kinds = [pa.int64(), pa.int64(), pa.int32(), pa.int32()]
+        names, kinds = ["sig", "key", "meta"], [pa.int64()] * 3
+        seen: set[int] = set()
         for b in batches:
             out, held = [], 0
             for t in b.column(0):
                 s = shingles(t.as_py())
-                if not (n := len(s)):
+                if not (n := len(s)) or (key := set_key(s)) in seen:
                     continue
-                key = set_key(s)
+                seen.add(key)
                 if self.seed:
                     s = np.sort(_mix(s + self.seed))
                 own = band_bits(n)
                 for bits in {own, band_bits(-(-n * NUM // DEN))}:
                     sig = parities(s, bits).view(np.int64)
                     spare = (max(len(sig) - most_apart(n), 0) or -1) if bits == own else 0
-                    out.append((sig, np.full(len(sig), key), np.full(len(sig), n, np.int32), np.full(len(sig), spare, np.int32)))
+                    out.append((sig, np.full(len(sig), key), np.full(len(sig), n << 32 | spare & 0xFFFFFFFF)))
                     held += len(sig)
                 if held > 200_000:
-                    yield _batch(["sig", "key", "n", "spare"], [np.concatenate(c) for c in zip(*out, strict=True)], kinds)
+                    yield _batch(names, [np.concatenate(c) for c in zip(*out, strict=True)], kinds)
                     out, held = [], 0
             if out:
-                yield _batch(["sig", "key", "n", "spare"], [np.concatenate(c) for c in zip(*out, strict=True)], kinds)
+                yield _batch(names, [np.concatenate(c) for c in zip(*out, strict=True)], kinds)
+            if len(seen) > EMITTED:
+                seen.clear()
 
 
 def _shared(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Of rows sorted by sig and key: one for each node of the groups that hold two or more, with the group's first node as leader."""
+    """Of rows (sig, key, meta) sorted by sig alone: the nodes of the groups that hold two or more, each with the group's
+    leader, its smallest node. Of a group of more than TOGETHER rows it is the smallest of the first so many; a node
+    that turns up in several such parts of a group is given as often."""
     names, kinds = ["sig", "key", "n", "spare", "lead", "lead_n"], [pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.int64(), pa.int32()]
-    last = None  # the last row so far: sig, key, n, spare, leader's key and size, whether it is written
-    for b in batches:
-        sig, key, n, spare = (b.column(i).to_numpy(zero_copy_only=False) for i in range(4))
+    rest = [np.zeros(0, np.int64)] * 3
+    begun: tuple[int, int, int] | None = None  # sig, leader and its size of a group of which a part is done
+
+    def nodes(cols: list[np.ndarray]) -> pa.RecordBatch | None:
+        sig, key, meta = cols
         if not len(sig):
-            continue
-        wrote = False
-        if last is not None:
-            sig, key, n, spare = (np.r_[np.array([x], a.dtype), a] for x, a in zip(last[:4], (sig, key, n, spare), strict=True))
-            wrote = last[6]
+            return None
+        same = sig[1:] == sig[:-1]
+        own = np.r_[False, same] | np.r_[same, False]
+        if begun is not None:
+            own |= sig == begun[0]
+        sig, key, meta = sig[own], key[own], meta[own]
+        if not len(sig):
+            return None
+        order = np.lexsort((key, sig))
+        sig, key, meta = sig[order], key[order], meta[order]
+        one = np.r_[True, (sig[1:] != sig[:-1]) | (key[1:] != key[:-1])]
+        sig, key, meta = sig[one], key[one], meta[one]
         new = np.r_[True, sig[1:] != sig[:-1]]
-        one = np.r_[True, new[1:] | (key[1:] != key[:-1])]
         first = np.maximum.accumulate(np.where(new, np.arange(len(sig)), 0))
+        n = (meta >> 32).astype(np.int32)
         lead, lead_n = key[first], n[first]
-        if last is not None:
-            head = first == 0
-            lead, lead_n = np.where(head, last[4], lead), np.where(head, last[5], lead_n)
-        mixed = key != lead
-        group = np.cumsum(new) - 1
-        several = np.zeros(group[-1] + 1, bool)
-        several[group[mixed]] = True
-        if wrote:
-            several[0] = True
-        keep = one & several[group]
-        if wrote:
-            keep[0] = False
-        end = len(sig) - 1
-        at = np.flatnonzero(group == group[end])
-        at_written = bool(several[group[end]])
-        # the newest distinct node of the last group stands for it in the next batch; it's written as soon as a second one is seen
-        last = (sig[end], key[end], n[end], spare[end], lead[end], lead_n[end], at_written)
-        del at
-        if keep.any():
-            yield _batch(names, [x[keep] for x in (sig, key, n, spare, lead, lead_n)], kinds)
+        size = np.diff(np.r_[np.flatnonzero(new), len(sig)])
+        keep = np.repeat(size > 1, size)
+        if begun is not None and sig[0] == begun[0]:
+            at = sig == begun[0]
+            lead[at], lead_n[at], keep[at] = begun[1], begun[2], True
+        if not keep.any():
+            return None
+        spare = (meta & 0xFFFFFFFF).astype(np.uint32).view(np.int32)
+        return _batch(names, [x[keep] for x in (sig, key, n, spare, lead, lead_n)], kinds)
+
+    for b in batches:
+        cols = [np.r_[x, b.column(i).to_numpy(zero_copy_only=False)] for i, x in enumerate(rest)]
+        if not len(cols[0]):
+            continue
+        other = np.flatnonzero(cols[0] != cols[0][-1])
+        cut = int(other[-1]) + 1 if len(other) else 0
+        if cut and (out := nodes([x[:cut] for x in cols])) is not None:
+            yield out
+        rest = [x[cut:] for x in cols]
+        if begun is not None and len(rest[0]) and begun[0] != rest[0][0]:
+            begun = None
+        if len(rest[0]) > TOGETHER:
+            _, at = np.unique(rest[1], return_index=True)
+            rest = [x[at] for x in rest]
+            if len(at) > 1 or begun is not None:  # a node alone, however often, waits for another
+                if (out := nodes(rest)) is not None:
+                    yield out
+                if begun is None:
+                    begun = int(rest[0][0]), int(rest[1][0]), int(rest[2][0] >> 32)
+                rest = [x[:0] for x in rest]
+                continue
+    if (out := nodes(rest)) is not None:
+        yield out
 
 
 def _cross(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -405,8 +439,9 @@ def ngram_components(docs: DataFrame, scratch: Scratch | None = None) -> DataFra
     )
     seed = 0
     while True:
-        rows = docs.select("text").mapInArrow(_Emit(seed), "sig long, key long, n int, spare int")
-        shared = scratch.cut(rows.repartition("sig").sortWithinPartitions("sig", "key").mapInArrow(_shared, "sig long, key long, n int, spare int, lead long, lead_n int"))
+        rows = docs.select("text").mapInArrow(_Emit(seed), "sig long, key long, meta long")
+        # one long to sort by, so the sort is by radix
+        shared = scratch.cut(rows.repartition("sig").sortWithinPartitions("sig").mapInArrow(_shared, "sig long, key long, n int, spare int, lead long, lead_n int"))
         if not shared.where("spare < 0").limit(1).count():
             break
         scratch.free(shared)
