@@ -4,9 +4,9 @@ queue, and exact ranking of what the leaves hold.
 The forest is fitted on a bounded sample; every row is filed in one leaf of every tree. Largest inner product becomes
 nearest direction by one more coordinate, sqrt(M^2 - |x|^2), with M the largest norm, and 0 for a query. How many
 leaves a query visits is a share of all leaves that is measured on the sample: the least share with which its own
-rows find RECALL of their true neighbours there. Rows of the sample are candidates of every query from the start;
-the score of the K-th best of them is exact and leaves out what can't be among the K best. Queries that meet in a leaf
-are dealt in blocks of QUERIES, so that no leaf gathers an unbounded group.
+rows find RECALL of their true neighbours there. Candidates come from the leaves alone. The K-th best score of a
+query's FIRST leaves is a floor under which rows of its other leaves can't be among the K best. What meets in a leaf is
+dealt in blocks, QUERIES of the queries against ROWS of the rows, so that no task gathers an unbounded group.
 """
 
 from __future__ import annotations
@@ -22,7 +22,7 @@ from pyspark.sql import functions as F
 from graphfold.llm.common import Scratch
 from graphfold.llm.forest import Forest, depth_for, fit, sample, usable
 
-TREES, LEAF, K, RECALL, QUERIES = 3, 1024, 20, 0.97, 2048
+TREES, LEAF, K, RECALL, FIRST, QUERIES, ROWS = 12, 128, 20, 0.93, 16, 2048, 8192
 
 
 def _lifted(x: np.ndarray, norm: float) -> np.ndarray:
@@ -39,47 +39,34 @@ def _matrix(column: pa.Array, n: int) -> np.ndarray:
 
 
 class _File:
-    """Every row in one leaf of each tree, once for each block of queries."""
+    """Every row in one leaf of each tree."""
 
-    def __init__(self, forest: Forest, norm: float, blocks: int):
-        self.forest, self.norm, self.blocks = forest, norm, blocks
+    def __init__(self, forest: Forest, norm: float):
+        self.forest, self.norm = forest, norm
 
     def __call__(self, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        f = self.forest
         for b in batches:
             if b.num_rows:
                 x = _lifted(_matrix(b.column("vec"), b.num_rows), self.norm)
-                for t in range(self.forest.trees):
-                    leaf = self.forest.leaves(x, t) + (t << self.forest.depth)
-                    for blk in range(self.blocks):
-                        yield pa.RecordBatch.from_arrays([pa.array(leaf), pa.array(np.full(len(x), blk, np.int32)), b.column("vec_id"), b.column("vec")], names=["leaf", "blk", "vec_id", "vec"])
+                leaves = np.stack([f.leaves(x, t) + (t << f.depth) for t in range(f.trees)], axis=1)
+                lists = pa.ListArray.from_arrays(pa.array(np.arange(0, leaves.size + 1, f.trees, dtype=np.int32)), pa.array(leaves.ravel()))
+                yield pa.RecordBatch.from_arrays([b.column("vec_id"), b.column("vec"), lists], names=["vec_id", "vec", "leaves"])
 
 
 class _Ask:
-    """For each query the leaves to visit, with the K-th best score of the sample; leaf -1: the sample's own K best."""
+    """For each query the leaves to visit, in order."""
 
-    def __init__(self, forest: Forest, visits: int, ids: np.ndarray, x: np.ndarray, blocks: int):
-        self.forest, self.visits, self.ids, self.x, self.blocks = forest, visits, ids, x, blocks
+    def __init__(self, forest: Forest, visits: int):
+        self.forest, self.visits = forest, visits
 
     def __call__(self, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         f = self.forest
         for b in batches:
-            if not b.num_rows:
-                continue
-            q, ids = _matrix(b.column("vec"), b.num_rows), b.column("vec_id").to_numpy()
-            asked = _asked(q)
-            for i, own in enumerate(ids):
-                s = self.x @ q[i]
-                s[self.ids == own] = -np.inf
-                top = np.argsort(-s, kind="stable")[:K]
-                top = top[np.isfinite(s[top])]
-                floor = s[top[-1]] if len(top) == K else -np.inf
-                at = f.probe(asked[i], self.visits)
-                n = len(at)
-                yield pa.RecordBatch.from_arrays(
-                    [pa.array([(t << f.depth) + leaf for t, leaf in at] + [-1] * len(top), pa.int64()), pa.array(np.full(n + len(top), own % 1_000_003 % self.blocks, np.int32)), pa.array(np.full(n + len(top), own), pa.int64()),
-                     pa.array([floor] * n + [float(s[j]) for j in top], pa.float64()), pa.array([q[i]] * n + [None] * len(top), pa.list_(pa.float64())), pa.array([None] * n + [int(self.ids[j]) for j in top], pa.int64())],
-                    names=["leaf", "blk", "query_id", "floor", "q", "vec_id"],
-                )
+            if b.num_rows:
+                asked = _asked(_matrix(b.column("vec"), b.num_rows))
+                lists = [[(t << f.depth) + leaf for t, leaf in f.probe(q, self.visits)] for q in asked]
+                yield pa.RecordBatch.from_arrays([b.column("vec_id"), b.column("vec"), pa.array(lists, pa.list_(pa.int64()))], names=["query_id", "q", "leaves"])
 
 
 def _rank(key: tuple, queries: pd.DataFrame, rows: pd.DataFrame) -> pd.DataFrame:
@@ -91,9 +78,12 @@ def _rank(key: tuple, queries: pd.DataFrame, rows: pd.DataFrame) -> pd.DataFrame
             s = np.stack(part["q"].to_numpy()) @ x.T
             own, floor = part["query_id"].to_numpy(), part["floor"].to_numpy()
             s[own[:, None] == ids[None, :]] = -np.inf
-            # all that reach the K-th best here or the floor: ties stay until ids decide
+            # all that reach the K-th best here or the floor: ties stay until ids decide. The margin covers the
+            # rounding of a product of matrices, whose order of summation is not that of the exact score
             kth = np.partition(s, -K, axis=1)[:, -K] if s.shape[1] > K else np.full(len(s), -np.inf)
-            i, j = np.nonzero((s >= np.maximum(kth, floor)[:, None]) & np.isfinite(s))
+            least = np.maximum(kth, floor)
+            least = least - 1e-9 * (1 + np.abs(np.where(np.isfinite(least), least, 0)))
+            i, j = np.nonzero((s >= least[:, None]) & np.isfinite(s))
             out.append(pd.DataFrame({"query_id": own[i], "vec_id": ids[j]}))
     return pd.concat(out) if out else pd.DataFrame({"query_id": np.zeros(0, np.int64), "vec_id": np.zeros(0, np.int64)})
 
@@ -134,22 +124,34 @@ def nearest(vectors: DataFrame, every: int = 20, scratch: Scratch | None = None)
     v = v.where(F.size("vec") == dims[0]["dim"])
     n, norm = v.agg(F.count("*"), F.max(F.sqrt(F.aggregate("vec", F.lit(0.0), lambda a, c: a + c * c)))).first()
     asked = v.where(F.col("vec_id") % every == 0)
-    x, ids = sample(v, "vec_id", "vec")
+    x, _ = sample(v, "vec_id", "vec")
     forest = fit(_lifted(x, norm), TREES, depth_for(n, LEAF))
     leaves = TREES << forest.depth
     visits = max(1, int(np.ceil(share_of_leaves(forest, x, norm) * leaves)))
-    blocks = max(1, -(-asked.count() * visits // (leaves * QUERIES)))
-    probes = scratch.cut(
-        asked.mapInArrow(_Ask(forest, visits, np.array(ids, np.int64), x, blocks), "leaf long, blk int, query_id long, floor double, q array<double>, vec_id long")
-    )
-    filed = v.mapInArrow(_File(forest, norm, blocks), "leaf long, blk int, vec_id long, vec array<double>")
-    met = (
-        probes.where("leaf >= 0").select("leaf", "blk", "query_id", "floor", "q").groupBy("leaf", "blk")
-        .cogroup(filed.groupBy("leaf", "blk")).applyInPandas(_rank, "query_id long, vec_id long")
-    )
-    found = met.union(probes.where("leaf < 0").select("query_id", "vec_id")).distinct()
-    pair = found.join(v, "vec_id").join(asked.select(F.col("vec_id").alias("query_id"), F.col("vec").alias("q")), "query_id")
-    dot = F.aggregate(F.zip_with("q", "vec", lambda a, b: a * b), F.lit(0.0), lambda a, c: a + c)
+    probes = scratch.cut(asked.mapInArrow(_Ask(forest, visits), "query_id long, q array<double>, leaves array<long>"))
+    filed = scratch.cut(v.mapInArrow(_File(forest, norm), "vec_id long, vec array<double>, leaves array<long>"))
+    in_leaf = filed.select(F.explode("leaves").alias("leaf"), "vec_id", "vec")
+    blocks = scratch.cut(in_leaf.groupBy("leaf").agg(F.ceil(F.count("*") / ROWS).cast("int").alias("row_blocks")))
+
+    def met(ask: DataFrame) -> DataFrame:
+        """query_id, vec_id of the best of every leaf for queries (query_id, q, floor, leaf)."""
+        size = ask.groupBy("leaf").agg(F.ceil(F.count("*") / QUERIES).cast("int").alias("blocks")).join(blocks, "leaf")
+        deal = lambda c, n: F.pmod(F.xxhash64(c), F.col(n).cast("long")).cast("int")
+        every_ = lambda n: F.explode(F.sequence(F.lit(0), F.col(n) - 1))
+        a = ask.join(size, "leaf").withColumn("i", deal("query_id", "blocks")).withColumn("j", every_("row_blocks")).select("leaf", "i", "j", "query_id", "q", "floor")
+        b = in_leaf.join(size, "leaf").withColumn("j", deal("vec_id", "row_blocks")).withColumn("i", every_("blocks")).select("leaf", "i", "j", "vec_id", "vec")
+        return a.groupBy("leaf", "i", "j").cogroup(b.groupBy("leaf", "i", "j")).applyInPandas(_rank, "query_id long, vec_id long").distinct()
+
     order = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
-    scored = pair.select("query_id", "vec_id", dot.alias("score"))
-    return scored.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= K).select("query_id", "rank", "vec_id", "score")
+    dot = F.aggregate(F.zip_with("q", "vec", lambda a, b: a * b), F.lit(0.0), lambda a, c: a + c)
+
+    def best(found: DataFrame) -> DataFrame:
+        pair = found.join(v, "vec_id").join(probes.select("query_id", "q"), "query_id").select("query_id", "vec_id", dot.alias("score"))
+        return pair.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= K)
+
+    begin = probes.select("query_id", "q", F.lit(float("-inf")).alias("floor"), F.explode(F.slice("leaves", 1, FIRST)).alias("leaf"))
+    first = scratch.cut(best(met(begin)).select("query_id", "vec_id", "score", "rank"))
+    floor = first.where(F.col("rank") == K).select("query_id", F.col("score").alias("floor"))
+    more = probes.select("query_id", "q", F.explode(F.slice("leaves", FIRST + 1, leaves)).alias("leaf")).join(floor, "query_id", "left")
+    rest = met(more.select("query_id", "q", F.coalesce("floor", F.lit(float("-inf"))).alias("floor"), "leaf"))
+    return best(first.select("query_id", "vec_id").union(rest).distinct()).select("query_id", "rank", "vec_id", "score")

@@ -1,18 +1,28 @@
-"""Random-projection trees that are fitted on a bounded sample and broadcast (their size depends on depth alone)."""
+"""Random-projection trees that are fitted on a bounded sample. What travels is a seed and the cuts: 8 bytes a node; the
+directions are drawn anew, the same ones, by each worker."""
 
 from __future__ import annotations
 
 import heapq
 from dataclasses import dataclass
+from functools import cache
 
 import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 #: Rows a forest is fitted on at most, taken by hash of the id.
-SAMPLE = 8192
-#: Depth of a tree at most; 2^12 inner nodes of 64 doubles are 2 MB a tree.
-DEEPEST = 12
+SAMPLE = 32_768
+#: Levels that the sample fits. Below them a row's leaf is split further by hash of its id, which bounds tasks and not work.
+DEEPEST = 13
+
+
+@cache
+def directions(trees: int, depth: int, dim: int, seed: int) -> np.ndarray:
+    """A unit normal for each inner node of each tree: tree, node, dimension."""
+    normals = np.random.default_rng(seed).standard_normal((trees, (1 << depth) - 1, dim), dtype=np.float32)
+    normals /= np.maximum(np.linalg.norm(normals, axis=2, keepdims=True), 1e-12)
+    return normals
 
 
 def usable(v: Column) -> Column:
@@ -32,28 +42,33 @@ def sample(vectors: DataFrame, id_: str, vec: str) -> np.ndarray:
 class Forest:
     """Complete binary trees: node i of a tree has children 2i+1 and 2i+2; leaves follow the inner nodes."""
 
-    normals: np.ndarray  # tree, node, dimension
     cuts: np.ndarray  # tree, node
     depth: int
+    dim: int
+    seed: int
     band: float
 
+    @property
+    def normals(self) -> np.ndarray:
+        return directions(self.trees, self.depth, self.dim, self.seed)
+
     @property
     def trees(self) -> int:
         return len(self.cuts)
 
     def spilled(self, x: np.ndarray, tree: int) -> tuple[np.ndarray, np.ndarray]:
         """Rows and leaves of a tree; a row within the band of a cut goes to both sides."""
-        rows, nodes = np.arange(len(x)), np.zeros(len(x), np.int64)
+        rows, nodes, normals = np.arange(len(x)), np.zeros(len(x), np.int64), self.normals
         for _ in range(self.depth):
-            side = np.einsum("ij,ij->i", x[rows], self.normals[tree, nodes]) - self.cuts[tree, nodes]
+            side = np.einsum("ij,ij->i", x[rows], normals[tree, nodes]) - self.cuts[tree, nodes]
             left, right = side <= self.band, side > -self.band
             rows, nodes = np.r_[rows[left], rows[right]], np.r_[2 * nodes[left] + 1, 2 * nodes[right] + 2]
         return rows, nodes - ((1 << self.depth) - 1)
 
     def leaves(self, x: np.ndarray, tree: int) -> np.ndarray:
-        nodes = np.zeros(len(x), np.int64)
+        nodes, normals = np.zeros(len(x), np.int64), self.normals
         for _ in range(self.depth):
-            right = np.einsum("ij,ij->i", x, self.normals[tree, nodes]) > self.cuts[tree, nodes]
+            right = np.einsum("ij,ij->i", x, normals[tree, nodes]) > self.cuts[tree, nodes]
             nodes = 2 * nodes + 1 + right
         return nodes - ((1 << self.depth) - 1)
 
@@ -74,22 +89,22 @@ class Forest:
 
 
 def fit(x: np.ndarray, trees: int, depth: int, band: float = 0.0, seed: int = 42) -> Forest:
-    """Recursive random splits at the sample's medians; nodes that no sample row reaches cut at 0."""
-    rng = np.random.default_rng(seed)
+    """Recursive random splits at the sample's medians, level by level; nodes that no sample row reaches cut at 0."""
     inner, dim = (1 << depth) - 1, x.shape[1] if x.ndim == 2 else 0
-    normals = rng.standard_normal((trees, inner, dim))
-    normals /= np.maximum(np.linalg.norm(normals, axis=2, keepdims=True), 1e-12)
-    cuts = np.zeros((trees, inner))
+    normals, cuts = directions(trees, depth, dim, seed), np.zeros((trees, inner))
     for t in range(trees):
         at = np.zeros(len(x), np.int64)
-        for node in range(inner):
-            own = np.flatnonzero(at == node)
-            if len(own):
-                p = x[own] @ normals[t, node]
-                cuts[t, node] = np.median(p)
-                at[own] = 2 * node + 1 + (p > cuts[t, node])
-    return Forest(normals, cuts, depth, band)
+        for _ in range(depth):
+            p = np.einsum("ij,ij->i", x, normals[t, at])
+            order = np.lexsort((p, at))
+            nodes, start = np.unique(at[order], return_index=True)
+            size = np.diff(np.r_[start, len(x)])
+            low, high = p[order[start + (size - 1) // 2]], p[order[start + size // 2]]
+            cuts[t, nodes] = (low + high) / 2
+            at = 2 * at + 1 + (p > cuts[t, at])
+    return Forest(cuts, depth, dim, seed, band)
 
 
 def depth_for(n: int, leaf: int) -> int:
+    """Levels after which a leaf holds some `leaf` rows of n, as far as the sample can fit them."""
     return min(DEEPEST, max(0, int(np.ceil(np.log2(max(n, 1) / leaf)))))
