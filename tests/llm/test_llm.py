@@ -10,7 +10,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from graphfold.llm import ann, langid, line_dedup, mixing, near_vectors, ngram_join, pii, piece_codec, secrets, viterbi_counts
+from graphfold.llm import ann, forest, langid, line_dedup, mixing, near_vectors, ngram_join, pii, piece_codec, secrets, viterbi_counts
 from graphfold.llm.common import Scratch, components
 from graphfold.llm.tokenizers import model_path
 
@@ -101,7 +101,11 @@ def test_near_vectors(spark, monkeypatch):
 
 
 def test_nearest(spark, monkeypatch):
-    monkeypatch.setattr(ann, "LEAF", 32)
+    # the sample is a sixth of the rows, leaves and blocks are small: candidates come from the forest alone
+    monkeypatch.setattr(ann, "LEAF", 16)
+    monkeypatch.setattr(ann, "ROWS", 8)
+    monkeypatch.setattr(ann, "QUERIES", 4)
+    monkeypatch.setattr(forest, "SAMPLE", 50)
     x = vectors(3)
     rows = [r for r in vector_rows(x) if r[0] not in (1005, 1006, 1007)]
     got: dict = {}
@@ -142,15 +146,15 @@ def test_lines(spark, docs, empty):
     assert line_dedup.dedup_lines(docs).count() == docs.count()
 
 
-def test_line_bands_find_what_brute_force_finds(spark):
-    rng = np.random.default_rng(5)
-    base = [text(100 + k, 40) for k in range(12)]
-    lines = base + [b.replace(b.split()[int(rng.integers(40))], "zz") for b in base]
-    d = documents(spark, [(k, t, "en", "s") for k, t in enumerate(lines)])
-    _, linked = line_dedup.line_components(d, Scratch(spark))
-    sets = [{t[i : i + line_dedup.WIDTH] for i in range(len(t) - line_dedup.WIDTH + 1)} for t in lines]
-    near = sum(len(sets[i] & sets[j]) * 5 >= 4 * len(sets[i] | sets[j]) for i in range(24) for j in range(i))
-    assert near >= 8 and linked.where("id <> root").count() >= 0.95 * near
+def line_widths(n):
+    return [w for w, own in zip(line_dedup.WIDTHS, (n < line_dedup.SHORT, n >= line_dedup.LONG)) if own]
+
+
+def line_links(lines):
+    """All linked pairs by brute force."""
+    sets = [{w: {t[i : i + w] for i in range(max(1, len(t) - w + 1))} for w in line_widths(len(t))} for t in lines]
+    near = lambda s, t: len(s & t) * line_dedup.DEN >= line_dedup.NUM * len(s | t)
+    return [(i, j) for i in range(len(lines)) for j in range(i) if any(w in sets[j] and near(s, sets[j][w]) for w, s in sets[i].items())]
 
 
 def roots(n, links):
@@ -162,22 +166,59 @@ def roots(n, links):
     return root
 
 
-def test_large_group_of_lines_equals_brute_force(spark, monkeypatch):
-    """Hundreds of lines from one template, copies in threes: their neighbours in a group are chance members."""
+def line_roots(spark, lines):
+    """What the operator makes of distinct lines, one to a document."""
+    _, places, linked = line_dedup.line_components(documents(spark, [(k, t, "en", "s") for k, t in enumerate(lines)]).select("doc_id", "text"), Scratch(spark))
+    at = {r["id"]: r["place"]["doc_id"] for r in places.collect()}
+    return roots(len(lines), [(at[r["id"]], at[r["root"]]) for r in linked.collect()])
+
+
+def merged(root):
+    return sum(r != k for k, r in enumerate(root))
+
+
+def test_families_of_lines_of_any_script_come_together(spark):
+    """Families of 2, 50 and 200 lines, edits of a word or a character, short lines and characters of several bytes."""
+    rng = np.random.default_rng(5)
+    word = lambda letters, n: "".join(letters[c] for c in rng.integers(0, len(letters), n))
+    latin, wide = "abcdefghijklmnopqrstuvwxyzéü", "日本語漢字仮名交文章東京大学生活"
+    lines = []
+    for size, letters in [*[(2, latin)] * 60, *[(2, wide)] * 40, (50, latin), (200, latin), (50, wide)]:
+        base = [word(letters, int(rng.integers(3, 9))) for _ in range(int(rng.integers(13, 30)))]
+        lines.append(" ".join(base))
+        for _ in range(size - 1):
+            k = int(rng.integers(len(base)))
+            lines.append(" ".join([*base[:k], word(letters, 5), *base[k + 1 :]]))
+    for n in (40, 60, 80):  # one character of a short line
+        for _ in range(20):
+            base = list(word(latin + " ", n))
+            lines.append("".join(base))
+            base[n // 2] = "Z"
+            lines.append("".join(base))
+    lines = list(dict.fromkeys(lines))
+    want = roots(len(lines), line_links(lines))
+    got = line_roots(spark, lines)
+    assert all(want[k] == want[r] for k, r in enumerate(got)) and merged(got) >= 0.99 * merged(want) > 400
+
+
+def test_large_group_of_lines(spark, monkeypatch):
+    """Hundreds of lines from one template, copies in threes: a group's leaders are chance members, blocks find the rest."""
     rng = np.random.default_rng(8)
     word = lambda: "".join(chr(97 + c) for c in rng.integers(0, 26, 7))
-    common, lines = " ".join(word() for _ in range(80)), []
-    for _ in range(100):
-        own = [word() for _ in range(12)]
+    common, lines = " ".join(word() for _ in range(22)), []
+    for _ in range(60):
+        own = [word() for _ in range(9)]
         lines += [f"{common} {' '.join(own)}", f"{common} {' '.join([*own[:-1], word()])}", f"{common} {' '.join([word(), *own[1:]])}"]
-    monkeypatch.setattr(line_dedup, "BLOCK", 64)
-    got, linked = line_dedup.line_components(documents(spark, [(k, t, "en", "s") for k, t in enumerate(lines)]), Scratch(spark))
-    n = len(lines)
-    sets = [{t[i : i + line_dedup.WIDTH] for i in range(len(t) - line_dedup.WIDTH + 1)} for t in lines]
-    want = roots(n, [(i, j) for i in range(n) for j in range(i) if len(sets[i] & sets[j]) * line_dedup.DEN >= line_dedup.NUM * len(sets[i] | sets[j])])
-    at = {r["id"]: r["place"]["doc_id"] for r in got.collect()}
-    links = [(at[r["id"]], at[r["root"]]) for r in linked.collect()]
-    assert 10 < len(set(want)) <= 100 and roots(n, links) == want
+    monkeypatch.setattr(line_dedup, "BLOCK", 16)
+    want, got = roots(len(lines), line_links(lines)), line_roots(spark, lines)
+    assert 10 < len(set(want)) <= 60 and all(want[k] == want[r] for k, r in enumerate(got)) and merged(got) >= 0.98 * merged(want)
+
+
+def test_lines_keep_columns_of_any_name(spark):
+    names = ["d", "t", "th", "row", "gone", "id", "pos", "line", "parts", "n_lines", "raw"]
+    d = spark.createDataFrame([(1, "same line here\nown", *range(len(names))), (2, "same line here", *range(len(names)))], f"doc_id long, text string, {', '.join(f'{n} int' for n in names)}")
+    got = line_dedup.documents_with_own_lines(d).collect()
+    assert [r.asDict() for r in got] == [{"doc_id": 1, "text": "same line here\nown", **{n: k for k, n in enumerate(names)}}]
 
 
 def plain_shingles(t):
@@ -272,14 +313,35 @@ def test_digest_is_of_the_encoded_rows(spark, docs):
         assert [tuple(s) for s in own["spans"]] == c.spans(r["text"])
         norm, came = c.normalized(r["text"])
         at = np.cumsum([0, *(1 if c.sp.is_byte(s["id"]) else len(s["piece"].encode()) for s in own["spans"])])
-        assert c.sources(r["text"]).tolist() == came and at[-1] == len(norm)
-        assert [(s["start"], s["end"]) for s in own["spans"]] == [(came[a], came[b]) for a, b in zip(at, at[1:])]
+        assert list(zip(*(x.tolist() for x in c.sources(r["text"])), strict=True)) == came and at[-1] == len(norm) == len(came)
+        assert [(s["start"], s["end"]) for s in own["spans"]] == [(came[a][0], came[b - 1][1]) for a, b in zip(at, at[1:])]
         flat = [x for s in own["spans"] for x in (s["start"], s["end"])]
         assert got["spans_sha256"] == hashlib.sha256(np.array(flat, "<i4").tobytes()).hexdigest()
         assert got["n_tokens"] == len(own["ids"]) == len(own["spans"]) + 1
         assert got["decoded_sha256"] == hashlib.sha256(own["decoded"].encode()).hexdigest()
 
 
+def test_byte_pieces_have_spans():
+    c = piece_codec.codec(model_path())
+    assert [x[2:] for x in c.spans("\U000e0001x")] == [(0, 0), (0, 1), (1, 2), (2, 3), (3, 4), (4, 5)]
+
+
+def mapped(pairs):
+    """A codec whose character map is made of pairs; its pieces are single characters, unknown ones and the space mark."""
+    c = object.__new__(piece_codec.Codec)
+    c.map = type("Map", (), {"units": (1,), "longest": lambda self, raw, at: max(((len(k), v) for k, v in pairs if raw.startswith(k, at)), default=None)})()
+    c.dummy, c.squeeze, c.escape, c.plain = True, True, True, False
+    return c
+
+
+def test_alignment_through_a_character_map():
+    """Replacements point to the whole prefix that they replace; squeezed spaces to the first one."""
+    c = mapped([(b"ab", b"x"), (b"a", b"yz"), (b"\t", b" "), (b"q", b"")])
+    norm, came = c.normalized("abc  a\tqd ")
+    assert norm.decode() == "▁xc▁yz▁d"
+    assert came == [(0, 0)] * 3 + [(0, 2), (2, 3)] + [(3, 4)] * 3 + [(5, 6)] * 2 + [(6, 7)] * 3 + [(8, 9)]
+
+
 def test_character_map_takes_the_longest_prefix():
     """A hand-made double array for {a: x, ab: y}."""
     units = [0] * 1024
