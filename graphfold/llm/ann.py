@@ -22,7 +22,7 @@ from pyspark.sql import functions as F
 from graphfold.llm.common import Scratch
 from graphfold.llm.forest import Forest, depth_for, fit, sample, usable
 
-TREES, LEAF, K, RECALL, FIRST, QUERIES, ROWS = 12, 128, 20, 0.93, 16, 2048, 8192
+TREES, LEAF, K, RECALL, FIRST, QUERIES, ROWS = 12, 512, 20, 0.93, 8, 2048, 8192
 
 
 def _lifted(x: np.ndarray, norm: float) -> np.ndarray:
@@ -69,6 +69,47 @@ class _Ask:
                 yield pa.RecordBatch.from_arrays([b.column("vec_id"), b.column("vec"), pa.array(lists, pa.list_(pa.int64()))], names=["query_id", "q", "leaves"])
 
 
+def _tally(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Of rows (leaves): leaf, n."""
+    for b in batches:
+        leaf, n = np.unique(b.column(0).flatten().to_numpy(zero_copy_only=False), return_counts=True)
+        yield pa.RecordBatch.from_arrays([pa.array(leaf, pa.int64()), pa.array(n, pa.int64())], names=["leaf", "n"])
+
+
+def _large(leaves: DataFrame, most: int) -> dict[int, int]:
+    """Number of blocks of `most` rows for each leaf that takes more than one: no more than there are leaves."""
+    per = leaves.select("leaves").mapInArrow(_tally, "leaf long, n long").groupBy("leaf").agg(F.sum("n").alias("n"))
+    return {r["leaf"]: -(-r["n"] // most) for r in per.where(F.col("n") > most).collect()}
+
+
+class _Deal:
+    """Of rows (id, vector, leaves, ...): leaf, i, j and the row, for each of its leaves; its own block of the leaf's on
+    one side, all blocks on the other."""
+
+    def __init__(self, queries: dict[int, int], rows: dict[int, int], asks: bool):
+        self.own, self.other, self.asks = (queries, rows, True) if asks else (rows, queries, False)
+
+    def __call__(self, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for big in batches:
+            for lo in range(0, big.num_rows, 256):
+                b = big.slice(lo, 256)
+                at, leaf, own, other = [], [], [], []
+                for k, (id_, leaves) in enumerate(zip(b.column(0).to_pylist(), b.column(2).to_pylist(), strict=True)):
+                    for v in leaves:
+                        n = self.other.get(v, 1)
+                        at += [k] * n
+                        leaf += [v] * n
+                        own += [id_ * 0x9E3779B1 % 2**32 % self.own.get(v, 1)] * n
+                        other += range(n)
+                i, j = (own, other) if self.asks else (other, own)
+                row = b.take(pa.array(at, pa.int64()))
+                cols = [pa.array(leaf, pa.int64()), pa.array(i, pa.int32()), pa.array(j, pa.int32()), row.column(0), row.column(1)]
+                names = ["leaf", "i", "j", b.schema.names[0], b.schema.names[1]]
+                if self.asks:
+                    cols, names = [*cols, row.column(3)], [*names, "floor"]
+                yield pa.RecordBatch.from_arrays(cols, names=names)
+
+
 def _rank(key: tuple, queries: pd.DataFrame, rows: pd.DataFrame) -> pd.DataFrame:
     out = []
     if len(rows) and len(queries):
@@ -130,16 +171,13 @@ def nearest(vectors: DataFrame, every: int = 20, scratch: Scratch | None = None)
     visits = max(1, int(np.ceil(share_of_leaves(forest, x, norm) * leaves)))
     probes = scratch.cut(asked.mapInArrow(_Ask(forest, visits), "query_id long, q array<double>, leaves array<long>"))
     filed = scratch.cut(v.mapInArrow(_File(forest, norm), "vec_id long, vec array<double>, leaves array<long>"))
-    in_leaf = filed.select(F.explode("leaves").alias("leaf"), "vec_id", "vec")
-    blocks = scratch.cut(in_leaf.groupBy("leaf").agg(F.ceil(F.count("*") / ROWS).cast("int").alias("row_blocks")))
+    many = _large(filed, ROWS)
 
     def met(ask: DataFrame) -> DataFrame:
-        """query_id, vec_id of the best of every leaf for queries (query_id, q, floor, leaf)."""
-        size = ask.groupBy("leaf").agg(F.ceil(F.count("*") / QUERIES).cast("int").alias("blocks")).join(blocks, "leaf")
-        deal = lambda c, n: F.pmod(F.xxhash64(c), F.col(n).cast("long")).cast("int")
-        every_ = lambda n: F.explode(F.sequence(F.lit(0), F.col(n) - 1))
-        a = ask.join(size, "leaf").withColumn("i", deal("query_id", "blocks")).withColumn("j", every_("row_blocks")).select("leaf", "i", "j", "query_id", "q", "floor")
-        b = in_leaf.join(size, "leaf").withColumn("j", deal("vec_id", "row_blocks")).withColumn("i", every_("blocks")).select("leaf", "i", "j", "vec_id", "vec")
+        """query_id, vec_id of the best of every leaf for queries (query_id, q, leaves, floor)."""
+        some = _large(ask, QUERIES)
+        a = ask.mapInArrow(_Deal(some, many, True), "leaf long, i int, j int, query_id long, q array<double>, floor double")
+        b = filed.mapInArrow(_Deal(some, many, False), "leaf long, i int, j int, vec_id long, vec array<double>")
         return a.groupBy("leaf", "i", "j").cogroup(b.groupBy("leaf", "i", "j")).applyInPandas(_rank, "query_id long, vec_id long").distinct()
 
     order = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
@@ -149,9 +187,9 @@ def nearest(vectors: DataFrame, every: int = 20, scratch: Scratch | None = None)
         pair = found.join(v, "vec_id").join(probes.select("query_id", "q"), "query_id").select("query_id", "vec_id", dot.alias("score"))
         return pair.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= K)
 
-    begin = probes.select("query_id", "q", F.lit(float("-inf")).alias("floor"), F.explode(F.slice("leaves", 1, FIRST)).alias("leaf"))
-    first = scratch.cut(best(met(begin)).select("query_id", "vec_id", "score", "rank"))
+    none = F.lit(float("-inf"))
+    first = scratch.cut(best(met(probes.select("query_id", "q", F.slice("leaves", 1, FIRST).alias("leaves"), none.alias("floor")))).select("query_id", "vec_id", "score", "rank"))
     floor = first.where(F.col("rank") == K).select("query_id", F.col("score").alias("floor"))
-    more = probes.select("query_id", "q", F.explode(F.slice("leaves", FIRST + 1, leaves)).alias("leaf")).join(floor, "query_id", "left")
-    rest = met(more.select("query_id", "q", F.coalesce("floor", F.lit(float("-inf"))).alias("floor"), "leaf"))
+    more = probes.select("query_id", "q", F.slice("leaves", FIRST + 1, leaves).alias("leaves")).where(F.size("leaves") > 0).join(floor, "query_id", "left")
+    rest = met(scratch.cut(more.select("query_id", "q", "leaves", F.coalesce("floor", none).alias("floor"))))
     return best(first.select("query_id", "vec_id").union(rest).distinct()).select("query_id", "rank", "vec_id", "score")
