@@ -99,13 +99,39 @@ def schedule(min_sup: float | int, n: int, eps: float, theta: float, grid: Seque
     return out
 
 
+#: ln n! less the leading terms of its series, for n up to 15; beyond these the series below holds to the last digit.
+_SMALL = [0.0, *(math.lgamma(n + 1) - (n + 0.5) * math.log(n) + n - 0.5 * math.log(2 * math.pi) for n in range(1, 16))]
+
+
+def _correction(x: Column) -> Column:
+    z = 1 / (x * x)
+    series = (1 / 12 - (1 / 360 - (1 / 1260 - z / 1680) * z) * z) / x
+    return F.when(x <= 15, F.get(F.array(*[F.lit(v) for v in _SMALL]), x.cast("int"))).otherwise(series)
+
+
+def _term(k: Column, n: Column, q: Column) -> Column:
+    """Pr[B(n, q) = k]. The large parts of the logarithm cancel within k ln(k / nq) + nq - k, so none is lost."""
+    off = lambda x, mean: x * F.ln(x / mean) + mean - x
+    log = _correction(n) - _correction(k) - _correction(n - k) - off(k, n * q) - off(n - k, n * (1 - q))
+    inner = F.exp(log) * F.sqrt(n / (2 * math.pi * k * (n - k)))
+    return F.when(k <= 0, F.exp(n * F.log1p(-q))).when(k >= n, F.exp(n * F.ln(q))).otherwise(inner)
+
+
 def cdf_column(k: Column, n: Column, q: Column) -> Column:
-    """binom_cdf as a native expression: terms by recurrence, so no special function is needed. For moderate n."""
-    odds = q / (1 - q)
-    first = F.struct(F.pow(1 - q, n).alias("t"), F.pow(1 - q, n).alias("s"))
-    step = lambda a, i: F.struct((a["t"] * (n - i + 1) / i * odds).alias("t"), (a["s"] + a["t"] * (n - i + 1) / i * odds).alias("s"))
-    walk = F.when(k > 0, F.sequence(F.lit(1), k.cast("int"))).otherwise(F.array().cast("array<int>"))
-    return F.when(k < 0, 0.0).when(k >= n, 1.0).when(q <= 0, 1.0).when(q >= 1, 0.0).otherwise(F.least(F.lit(1.0), F.aggregate(walk, first, step, lambda a: a["s"])))
+    """binom_cdf as a native expression: one exact term at the end of the smaller tail, the others by recurrence from it.
+
+    Each term is the one before times a ratio below 1 on that side of the mode, so nothing under- or overflows; terms
+    more than 40 deviations away are left out, which no double shows."""
+    k, n, q = (c.cast("double") for c in (k, n, q))
+    odds, far = q / (1 - q), 40 * F.sqrt(n) + 100
+    first = F.struct(F.lit(1.0).alias("t"), F.lit(1.0).alias("s"))
+    walk = lambda most: F.when(most >= 1, F.sequence(F.lit(1), F.least(most, far).cast("int"))).otherwise(F.array().cast("array<int>"))
+    down = lambda a, j: F.struct((a["t"] * (k - j + 1) / ((n - k + j) * odds)).alias("t"), (a["s"] + a["t"] * (k - j + 1) / ((n - k + j) * odds)).alias("s"))
+    up = lambda a, j: F.struct((a["t"] * (n - k - j) * odds / (k + 1 + j)).alias("t"), (a["s"] + a["t"] * (n - k - j) * odds / (k + 1 + j)).alias("s"))
+    low = _term(k, n, q) * F.aggregate(walk(k), first, down, lambda a: a["s"])
+    high = 1 - _term(k + 1, n, q) * F.aggregate(walk(n - k - 1), first, up, lambda a: a["s"])
+    inner = F.when(k <= n * q, low).otherwise(high)
+    return F.when(k < 0, 0.0).when(k >= n, 1.0).when(q <= 0, 1.0).when(q >= 1, 0.0).otherwise(F.greatest(F.lit(0.0), F.least(F.lit(1.0), inner)))
 
 
 def register(spark) -> None:

@@ -7,6 +7,7 @@ table, so the number of joins is the number of edges of the largest pattern, how
 from __future__ import annotations
 
 from collections.abc import Iterable
+from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -17,6 +18,11 @@ from graphfold.functions.codes import Code
 BATCH = 20_000
 
 
+def _batches(patterns: dict[int, Code]) -> list[dict[int, Code]]:
+    every = list(patterns.items())
+    return [dict(every[k : k + BATCH]) for k in range(0, len(every), BATCH)]
+
+
 def _steps(spark: SparkSession, patterns: dict[int, Code], existence: bool) -> dict[int, DataFrame]:
     """For each step a table of what the patterns' edges demand there; `dead`: positions that nothing later looks at."""
     rows: dict[int, list[tuple]] = {}
@@ -46,6 +52,9 @@ def embeddings(arcs: DataFrame, patterns: dict[int, Code], existence: bool = Fal
     spark = arcs.sparkSession
     if not patterns:
         return spark.createDataFrame([], "rnd int, gid long, pid int, vmap array<long>")
+    if len(patterns) > BATCH:
+        parts = [embeddings(arcs, p, existence, within, induced) for p in _batches(patterns)]
+        return reduce(DataFrame.unionByName, parts)
     steps = _steps(spark, patterns, existence)
     first = steps[0].select("pid", F.col("li").alias("lu"), F.col("le").alias("el"), F.col("lj").alias("lv"), "dead", "over")
     if within is not None:
@@ -63,10 +72,14 @@ def embeddings(arcs: DataFrame, patterns: dict[int, Code], existence: bool = Fal
         if k + 1 == len(steps):
             break
         more = at.where("not over").select("rnd", "gid", "pid", "vmap").join(steps[k + 1], "pid").withColumn("from_", F.get("vmap", F.col("i")))
-        met = more.join(links, ["rnd", "gid", "from_", "le", "lj"])
-        grows = F.col("forward") & ~F.array_contains("vmap", F.col("to_"))
-        closes = ~F.col("forward") & (F.get("vmap", F.col("j")) == F.col("to_"))
-        at = met.where(grows | closes).select("rnd", "gid", "pid", F.when(F.col("forward"), F.concat("vmap", F.array("to_"))).otherwise(F.col("vmap")).alias("vmap"), "dead", "over")
+        ways, parts = {c.edges[k + 1][0] < c.edges[k + 1][1] for c in patterns.values() if c.size > k + 1}, []
+        if True in ways:
+            met = more.where("forward").join(links, ["rnd", "gid", "from_", "le", "lj"]).where(~F.array_contains("vmap", F.col("to_")))
+            parts.append(met.select("rnd", "gid", "pid", F.concat("vmap", F.array("to_")).alias("vmap"), "dead", "over"))
+        if False in ways:  # an edge between two vertices that are there is looked up by both, not among all edges of one
+            met = more.where("not forward").withColumn("to_", F.get("vmap", F.col("j"))).join(links, ["rnd", "gid", "from_", "to_", "le", "lj"])
+            parts.append(met.select("rnd", "gid", "pid", "vmap", "dead", "over"))
+        at = parts[0] if len(parts) == 1 else parts[0].unionByName(parts[1])
     whole = out[0]
     for o in out[1:]:
         whole = whole.unionByName(o)
@@ -97,6 +110,8 @@ def lifted(arcs: DataFrame, members: DataFrame, emb: DataFrame, patterns: dict[i
     spark = arcs.sparkSession
     if not patterns:
         return spark.createDataFrame([], "pid int, gid long")
+    if len(patterns) > BATCH:
+        return reduce(DataFrame.unionByName, [lifted(arcs, members, emb, p) for p in _batches(patterns)])
     steps = _steps(spark, patterns, existence=True)
     slot = lambda v, s: members.select("rnd", "gid", F.col("vid").alias(v), F.col("sid").alias(s))
     placed = arcs.drop("rnd").join(slot("u", "su"), ["gid", "u"]).join(slot("v", "sv"), ["rnd", "gid", "v"])

@@ -8,9 +8,9 @@ embeddings, id-lists and memberships stay in tables.
 from __future__ import annotations
 
 import time
-from dataclasses import dataclass, field
+from dataclasses import dataclass, field, replace
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame, Observation, Window
 from pyspark.sql import functions as F
 
 from graphfold.functions import bounds
@@ -38,7 +38,8 @@ class MineConfig:
     strategy: str = "ids_topdown"
     round_mode: str = "sequential"
     assign: str = "independent"
-    guided: bool = True
+    #: lift folded embeddings; 'auto': where the folds have fewer two-edge embeddings than the originals
+    guided: bool | str = "auto"
     cores: str = "best"
     max_edges: int = 4
     max_vertices: int = 20
@@ -156,19 +157,29 @@ class Miner:
             ways += [(n.pid, i, j, False) for i, j in c.closing()]
             if len(c.labels) < self.max_vertices:
                 ways += [(n.pid, i, len(c.labels), True) for i in c.path]
-        table = F.broadcast(self.db.spark.createDataFrame(ways, "pid int, i int, j int, forward boolean"))
-        more = emb.join(table, "pid").withColumn("u", F.get("vmap", F.col("i")))
-        met = more.join(arcs, ["rnd", "gid", "u"])
-        grows = F.col("forward") & ~F.array_contains("vmap", F.col("v"))
-        closes = ~F.col("forward") & (F.get("vmap", F.col("j")) == F.col("v"))
-        vmap = F.when(F.col("forward"), F.concat("vmap", F.array("v"))).otherwise(F.col("vmap"))
-        return met.where(grows | closes).select("rnd", "gid", "pid", vmap.alias("vmap"), "i", "j", F.col("lu").alias("li"), F.col("el").alias("le"), F.col("lv").alias("lj"))
-
-    def tuples(self, steps: DataFrame) -> list:
-        """Distinct steps with the number of graphs and embeddings per round: what the driver gets of a level."""
-        key = ["rnd", "pid", "i", "j", "li", "le", "lj"]
+        parts = []
+        for forward in (True, False):
+            own = [w[:3] for w in ways if w[3] == forward]
+            if not own:
+                continue
+            more = emb.join(F.broadcast(self.db.spark.createDataFrame(own, "pid int, i int, j int")), "pid").withColumn("u", F.get("vmap", F.col("i")))
+            if forward:
+                met = more.join(arcs, ["rnd", "gid", "u"]).where(~F.array_contains("vmap", F.col("v"))).withColumn("vmap", F.concat("vmap", F.array("v")))
+            else:  # an edge between two vertices that are there is looked up by both, not among all edges of one
+                met = more.withColumn("v", F.get("vmap", F.col("j"))).join(arcs, ["rnd", "gid", "u", "v"])
+            parts.append(met.select("rnd", "gid", "pid", "vmap", "i", "j", F.col("lu").alias("li"), F.col("el").alias("le"), F.col("lv").alias("lj")))
+        return _union(parts)
+
+    def tuples(self, steps: DataFrame, least: int) -> list:
+        """Distinct steps with `least` graphs or more in a round: what the driver gets of a level. The rest is counted."""
+        key, seen = ["rnd", "pid", "i", "j", "li", "le", "lj"], Observation()
         per = steps.groupBy(*key, "gid").agg(F.count("*").alias("e")).groupBy(*key).agg(F.count("*").alias("sup"), F.sum("e").alias("emb"))
-        return per.collect()
+        rows = per.observe(seen, F.sum("emb").alias("emb")).where(F.col("sup") >= least).drop("emb").collect()
+        total = seen.get["emb"] or 0
+        self.counters["embeddings"] += total
+        if self.max_embeddings is not None and total > self.max_embeddings:
+            raise RuntimeError(f"a level has {total} embeddings, more than max_embeddings = {self.max_embeddings}; fold harder or raise the thresholds")
+        return rows
 
     def named(self, steps: DataFrame, keep: dict[tuple, int]) -> DataFrame:
         """Steps whose (parent, i, j, li, le, lj) got a pid, as embeddings of it."""
@@ -176,13 +187,10 @@ class Miner:
         table = F.broadcast(self.db.spark.createDataFrame(rows, "pid int, i int, j int, li int, le int, lj int, new int"))
         return steps.join(table, ["pid", "i", "j", "li", "le", "lj"]).select("rnd", "gid", F.col("new").alias("pid"), "vmap")
 
-    def candidates(self, rows: list, least: int, rnd: int) -> tuple[dict[tuple, int], dict[int, dict[int, int]]]:
-        """Of a level's steps: those with minimal codes and enough graphs in some round; support by pid and round."""
+    def candidates(self, rows: list, rnd: int) -> tuple[dict[tuple, int], dict[int, dict[int, int]]]:
+        """Of a level's frequent steps: those with minimal codes; support by pid and round."""
         keep, sups = {}, {}
         for r in rows:
-            self.counters["embeddings"] += r["emb"]
-            if r["sup"] < least:
-                continue
             key = tuple(r[c] for c in ("pid", "i", "j", "li", "le", "lj"))
             code = (self.by_pid[r["pid"]].code if r["pid"] >= 0 else Code((), self.db.directed)).grown(key[1:])
             if not is_min(code):
@@ -193,10 +201,6 @@ class Miner:
             sups.setdefault(n.pid, {})[r["rnd"]] = r["sup"]
         return keep, sups
 
-    def budget(self, rows: list) -> None:
-        if self.max_embeddings is not None and (total := sum(r["emb"] for r in rows)) > self.max_embeddings:
-            raise RuntimeError(f"a level has {total} embeddings, more than max_embeddings = {self.max_embeddings}; fold harder or raise the thresholds")
-
 
 def mine(db: GraphDB, arcs: DataFrame, least: int, max_edges: int, max_vertices: int = 20, store: Store | None = None, max_embeddings: int | None = None) -> tuple[Miner, list[tuple[int, dict[int, dict[int, int]], DataFrame]]]:
     """All patterns of support `least` in any round of arcs, without verification: the miner and (level, supports, embeddings)."""
@@ -204,9 +208,8 @@ def mine(db: GraphDB, arcs: DataFrame, least: int, max_edges: int, max_vertices:
     levels, steps = [], m.seed(arcs)
     for level in range(1, max_edges + 1):
         steps = m.store.cut(steps)
-        rows = m.tuples(steps)
-        m.budget(rows)
-        keep, sups = m.candidates(rows, least, 0)
+        rows = m.tuples(steps, least)
+        keep, sups = m.candidates(rows, 0)
         m.counters["levels"] = level
         if not keep:
             break
@@ -256,16 +259,18 @@ class Verifier:
         if not self.cfg.guided or emb is None or self.fold_arcs is None:
             return match.contains(self.arcs, patterns, bound).select("pid", "gid")
         own = emb.where(F.col("pid").isin(list(patterns)))
-        yes = store.cut(match.lifted(self.arcs, self.members, own, patterns))
-        maybe = store.cut(self.not_absent(patterns))
+        maybe = self.not_absent(patterns)
         if bound is not None:
             maybe = maybe.join(bound, ["pid", "gid"], "left_semi")
-        rest = store.cut(maybe.join(yes, ["pid", "gid"], "left_anti"))
-        more = match.contains(self.arcs, patterns, rest).select("pid", "gid") if rest.count() else None
-        self.m.counters["by_lift"] += yes.count()
-        self.m.counters["by_fallback"] += rest.count()
-        self.m.counters["by_core"] += max(0, len(patterns) * self.m.n - yes.count() - rest.count())
-        return yes.select("pid", "gid") if more is None else yes.select("pid", "gid").union(more).distinct()
+        yes = match.lifted(self.arcs, self.members, own, patterns).withColumn("lifted", F.lit(True))
+        both = store.cut(maybe.select("pid", "gid").join(yes, ["pid", "gid"], "full_outer").select("pid", "gid", F.coalesce("lifted", F.lit(False)).alias("lifted")))
+        n = {r["lifted"]: r["count"] for r in both.groupBy("lifted").count().collect()}
+        # pairs that a core settles are those looked at less what is lifted or left
+        self.m.counters["by_lift"] += n.get(True, 0)
+        self.m.counters["by_fallback"] += n.get(False, 0)
+        self.m.counters["by_core"] += (len(patterns) * self.m.n if bound is None else bound.count()) - n.get(True, 0) - n.get(False, 0)
+        sure = both.where("lifted").select("pid", "gid")
+        return sure.union(match.contains(self.arcs, patterns, both.where("not lifted")).select("pid", "gid")).distinct() if n.get(False) else sure
 
     def not_absent(self, patterns: dict[int, Code]) -> DataFrame:
         """pid, gid of graphs whose folds hold the pattern's core(s) without repeated labels; in all other graphs the
@@ -326,7 +331,8 @@ def mine_patterns(db: GraphDB, cfg: MineConfig, store: Store | None = None) -> M
     for rounds in groups:
         f = folds.fold_database(db, quota, rounds, cfg.seed, cfg.assign, store)
         fold_arcs = store.cut(f.arcs())
-        v = Verifier(m, arcs, fold_arcs, f.members, cfg, hi)
+        own = replace(cfg, guided=folds_pay(arcs, fold_arcs)) if cfg.guided == "auto" else cfg
+        v = Verifier(m, arcs, fold_arcs, f.members, own, hi)
         if cfg.strategy.endswith("topdown"):
             _sweep(m, v, fold_arcs, lo, rounds, idlists, use_ids=cfg.strategy == "ids_topdown")
         else:
@@ -337,15 +343,24 @@ def mine_patterns(db: GraphDB, cfg: MineConfig, store: Store | None = None) -> M
     return result
 
 
+def folds_pay(arcs: DataFrame, fold_arcs: DataFrame) -> bool:
+    """Whether a fold has fewer two-edge embeddings than the originals: only then its embeddings are a cheap guide."""
+    both = arcs.select("rnd", "gid", "u").unionByName(fold_arcs.select("rnd", "gid", "u")).groupBy("rnd", "gid", "u").agg(F.count("*").alias("d"))
+    n = {r["rnd"]: r["n"] for r in both.groupBy("rnd").agg(F.sum(F.col("d") * (F.col("d") - 1)).alias("n")).collect()}
+    folded = [x for r, x in n.items() if r]
+    return bool(folded) and sum(folded) / len(folded) < n.get(0, 0)
+
+
 def _sweep(m: Miner, v: Verifier, arcs: DataFrame, lo: int, rounds: list[int], idlists: list[DataFrame], use_ids: bool) -> None:
     """Top-down: a pattern is verified where it is found; refuted ones are neither grown nor tried again; with id-lists
     its graphs are cut down to the exact list, at once and in later rounds before support is counted."""
-    steps = m.seed(arcs)
+    steps, last = m.seed(arcs), None
     for level in range(1, m.max_edges + 1):
         steps = m.store.cut(steps)
-        rows = m.tuples(steps)
-        m.budget(rows)
-        keep, sups = m.candidates(rows, lo, rounds[0])
+        m.store.free(last)
+        last = steps
+        rows = m.tuples(steps, lo)
+        keep, sups = m.candidates(rows, rounds[0])
         m.counters["levels"] = max(m.counters["levels"], level)
         known = {p for p in sups if m.by_pid[p].status == "accepted"}
         m.counters["refuted_again"] += sum(m.by_pid[p].status == "refuted" for p in sups)
@@ -354,7 +369,8 @@ def _sweep(m: Miner, v: Verifier, arcs: DataFrame, lo: int, rounds: list[int], i
         keep = {k: p for k, p in keep.items() if m.by_pid[p].status != "refuted"}
         if not keep:
             return
-        emb = m.store.cut(_frequent(m, m.named(steps, keep), {p: s for p, s in sups.items() if p in set(keep.values())}, lo))
+        # named by a small table from what is written already, so it is not written again
+        emb = _frequent(m, m.named(steps, keep), {p: s for p, s in sups.items() if p in set(keep.values())}, lo)
         own = _union(idlists) if use_ids else None
         if known and use_ids:
             # stored lists first: what lies outside them can't hold a descendant either
@@ -375,8 +391,8 @@ def _sweep(m: Miner, v: Verifier, arcs: DataFrame, lo: int, rounds: list[int], i
         elif got is not None:
             idlists.append(got)
         frontier = [m.by_pid[p] for p in sorted(known | set(fresh))]
-        m.store.free(steps)
         if not frontier or level == m.max_edges:
+            m.store.free(steps)
             return
         nxt = old.select("rnd", "gid", "pid", "vmap").unionByName(cur.select("rnd", "gid", "pid", "vmap")) if known else cur.select("rnd", "gid", "pid", "vmap")
         steps = m.extend(nxt, arcs, frontier)
@@ -388,9 +404,8 @@ def _mine_then_verify(m: Miner, v: Verifier, arcs: DataFrame, lo: int, rounds: l
     steps, levels = m.seed(arcs), []
     for level in range(1, m.max_edges + 1):
         steps = m.store.cut(steps)
-        rows = m.tuples(steps)
-        m.budget(rows)
-        keep, sups = m.candidates(rows, lo, rounds[0])
+        rows = m.tuples(steps, lo)
+        keep, sups = m.candidates(rows, rounds[0])
         m.counters["levels"] = max(m.counters["levels"], level)
         if use_ids:
             keep = {k: p for k, p in keep.items() if m.by_pid[p].status != "refuted"}

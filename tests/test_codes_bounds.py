@@ -101,3 +101,15 @@ def test_config_rules():
     for bad in ({"alpha": 0.5}, {"alpha": 8.0, "keep": 3}, {}, {"alpha": 8.0, "strategy": "x"}, {"alpha": 8.0, "round_mode": "x"}):
         with pytest.raises(ValueError):
             MineConfig(min_sup=0.5, **bad)
+
+
+def test_the_native_tail_holds_for_any_number_of_graphs(spark):
+    """Against the sum in logarithms, also where (1 - q)^n is no double."""
+    from pyspark.sql import functions as F
+
+    cases = [(k, n, q) for n in (1, 2, 7, 30, 150, 470, 1500, 100_000) for q in (0.001, 0.2, 0.5, 0.8, 0.999) for k in {-1, 0, 1, n // 3, n // 2, int(n * q), int(n * q + 2 * (n * q * (1 - q)) ** 0.5), n - 1, n}]
+    got = spark.createDataFrame(cases, "k long, n long, q double").withColumn("p", bounds.cdf_column(F.col("k"), F.col("n"), F.col("q"))).collect()
+    assert len(got) == len(cases)
+    for r in got:
+        assert abs(r["p"] - bounds.binom_cdf(r["k"], r["n"], r["q"])) < 1e-9, r
+    assert next(r["p"] for r in got if (r["k"], r["n"], r["q"]) == (750, 1500, 0.5)) > 0.5
