@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import math
+
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -55,16 +57,15 @@ def mix(docs: DataFrame, seed: str = SEED) -> DataFrame:
     rows, null doc_ids) are ordered by the text's hash and size, so they take the same whichever comes first."""
     key = F.md5(F.concat_ws("|", F.lit(seed), F.col("doc_id").cast("string")))
     d = docs.select("doc_id", "source", words(F.col("text")).alias("size"), key.alias("key"), F.coalesce(F.xxhash64("text"), F.lit(0)).alias("tie"))
-    totals = d.groupBy("source").agg(F.sum("size").alias("source_size"), F.count("*").alias("n"))
-    plan = targets(totals.select("source", "source_size")).join(totals.select(F.col("source").alias("s_"), "n"), F.col("source").eqNullSafe(F.col("s_"))).drop("s_")
-    # ranges of hash keys: so many per source that one holds RANGE documents or so, however large the source
-    plan = plan.withColumn("bits", F.least(F.lit(28), F.ceil(F.log2(F.greatest(F.col("n") / RANGE, F.lit(1.0)))).cast("int")))
-    plan = plan.select(F.struct("source").alias("src"), "source_size", "target", "bits", F.floor("target").cast("long").alias("budget"))
-    at = F.expr("shiftright(cast(conv(substr(key, 1, 7), 16, 10) as bigint), 28 - bits)")
-    e = d.withColumn("src", F.struct("source")).join(plan, "src").withColumn("range", at)
+    # ranges of hash keys, RANGE documents or so in each of the largest source's, the same for all sources: documents
+    # meet their plan by source and range, so no source has to fit a task
+    bits = min(28, max(0, math.ceil(math.log2(max(d.count(), 1) / RANGE))))
+    e = d.withColumn("src", F.struct("source")).withColumn("range", F.expr(f"shiftright(cast(conv(substr(key, 1, 7), 16, 10) as bigint), {28 - bits})"))
     sums = e.groupBy("src", "range").agg(F.sum("size").alias("in_range"))
+    totals = sums.groupBy(F.col("src.source").alias("source")).agg(F.sum("in_range").alias("source_size"))
+    plan = targets(totals).select(F.struct("source").alias("src"), "source_size", "target", F.floor("target").cast("long").alias("budget"))
     upto = Window.partitionBy("src").orderBy("range").rowsBetween(Window.unboundedPreceding, -1)
-    sums = sums.select("src", "range", F.coalesce(F.sum("in_range").over(upto), F.lit(0)).alias("before"))
+    sums = sums.select("src", "range", F.coalesce(F.sum("in_range").over(upto), F.lit(0)).alias("before")).join(plan, "src")
     within = Window.partitionBy("src", "range").orderBy("key", "tie", "size").rowsBetween(Window.unboundedPreceding, -1)
     f = e.join(sums, ["src", "range"]).withColumn("start", F.col("before") + F.coalesce(F.sum("size").over(within), F.lit(0)))
     passes = F.expr("case when source_size > 0 then budget div source_size else 0 end")
@@ -79,11 +80,12 @@ def mixed_documents(docs: DataFrame) -> DataFrame:
     plan = mix(docs).select(F.struct("doc_id", "tie", "source").alias("row_"), F.when(F.col("size") > 0, F.ceil(F.col("taken") / F.greatest("size", F.lit(1)))).otherwise(1).cast("int").alias("copies_"))
     # rows that agree in all three get the sum of their copies, once
     plan = plan.groupBy("row_").agg(F.sum("copies_").cast("int").alias("copies_"), F.count("*").alias("rows_"))
-    row = F.struct("doc_id", F.coalesce(F.xxhash64("text"), F.lit(0)).alias("tie"), "source")
-    out = docs.withColumn("row_", row).join(plan, "row_")
+    # the row travels whole in one column, so no name of its own can clash
+    key = F.struct("doc_id", F.coalesce(F.xxhash64("text"), F.lit(0)).alias("tie"), "source")
+    out = docs.select(F.struct(*docs.columns).alias("whole"), key.alias("row_")).join(plan, "row_")
     nth = Window.partitionBy("row_").orderBy(F.lit(0))
     once = out.where("rows_ = 1").withColumn("nth_", F.lit(1))
     more = out.where("rows_ > 1").withColumn("nth_", F.row_number().over(nth))
     own = F.expr("copies_ div rows_ + case when nth_ <= copies_ % rows_ then 1 else 0 end").cast("int")
     both = once.unionByName(more).withColumn("own_", own).where("own_ > 0")
-    return both.withColumn("copy_", F.explode(F.sequence(F.lit(1), F.col("own_")))).select(*docs.columns)
+    return both.select("whole", F.explode(F.sequence(F.lit(1), F.col("own_")))).select("whole.*")
