@@ -3,7 +3,8 @@
 A Feistel network over the values of a format, walked until it lands in the format again, is a permutation: equal values
 stay equal in all documents, different ones stay different, and the key undoes it. Check digits are computed anew, so
 the result is as valid as what it replaces. Kinds: card (13-19 digits, Luhn), iban (mod 97), ssn (3-2-4 digits, issued
-ranges), phone, ip (four octets), date (ISO, or day/month/year), mail (letters and digits before the at sign). Cards and
+ranges), phone (in groups, or + and 8 to 15 digits), ip (four octets), date (year, month, day or the reverse, with
+hyphens or slashes), mail (letters and digits before the at sign). Cards and
 IBANs may be written in their usual groups, with one space or hyphen between all of them; separators stay in place, and
 a value has one pseudonym however it is grouped.
 """
@@ -119,17 +120,17 @@ def pseudonym(kind: str, s: str, key: bytes, back: bool = False) -> str:
             if _ssn(s):
                 return s
     if kind == "phone":
-        at = re.match(r"\+\d{1,3}(?=[ (.-])", s)
+        at = re.match(r"\+\d{1,3}(?=[ (.-])|\+\d\d(?=\d+$)", s)
         at = at.end() if at else 0
         return s[:at] + _digits(s[at:], key, "phone", back)
     if kind == "ip":
         n = permute(int.from_bytes(bytes(map(int, s.split("."))), "big"), 1 << 32, key, "ip", back)
         return ".".join(map(str, n.to_bytes(4, "big")))
     if kind == "date":
-        if "-" in s:
-            return _day(datetime.date.fromisoformat(s), key, back).isoformat()
-        d, m, y = map(int, s.split("/"))
-        return _day(datetime.date(y, m, d), key, back).strftime("%d/%m/") + f"{_day(datetime.date(y, m, d), key, back).year:04d}"
+        first = s[4] in "-/"
+        new = _day(_parsed(s), key, back)
+        parts = [f"{new.year:04d}", f"{new.month:02d}", f"{new.day:02d}"]
+        return (s[4] if first else s[2]).join(parts if first else parts[::-1])
     return _letters(_digits(s, key, "mail", back), key, back) if not back else _digits(_letters(s, key, back), key, "mail", back)
 
 
@@ -137,10 +138,15 @@ def _ssn(s: str) -> bool:
     return s[:3] not in ("000", "666") and s[0] != "9" and s[4:6] != "00" and s[7:] != "0000"
 
 
+def _parsed(s: str) -> datetime.date:
+    """Year, month, day or day, month, year, with hyphens or slashes."""
+    a, b, c = map(int, re.split("[-/]", s))
+    return datetime.date(a, b, c) if s[4] in "-/" else datetime.date(c, b, a)
+
+
 def _date(s: str) -> bool:
     try:
-        d, m, y = map(int, s.split("/")) if "/" in s else map(int, reversed(s.split("-")))
-        return bool(datetime.date(y, m, d))
+        return bool(_parsed(s))
     except ValueError:
         return False
 
@@ -149,11 +155,12 @@ def _date(s: str) -> bool:
 RUN = re.compile(r"[+(0-9][0-9+(). /\-]{6,}")
 IBAN = re.compile(r"(?<![^\W_])[A-Z]{2}[0-9]{2}[A-Z0-9]{11,30}(?![^\W_])")
 IBAN_GROUPS = re.compile(r"(?<![^\W_])[A-Z]{2}[0-9]{2}([ \-])[A-Z0-9]{4}(?:\1[A-Z0-9]{4}){1,6}(?:\1[A-Z0-9]{1,4})?(?![^\W_])")
-LOCAL, DOMAIN = re.compile(r"[A-Za-z0-9._%+\-]+\Z"), re.compile(r"@[A-Za-z0-9\-]+(?:\.[A-Za-z0-9\-]+)+")
+LOCAL = frozenset("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789._%+-")
+DOMAIN = re.compile(r"@[A-Za-z0-9\-]+(?:\.[A-Za-z0-9\-]+)+")
 #: A date may be followed by T and a time.
 INSIDE = re.compile(
-    r"(?<![^\W_])(?:(?P<ip>(?<![0-9.])(?:[0-9]{1,3}\.){3}[0-9]{1,3}(?!\.?[0-9]))|(?P<date>(?<![0-9/\-])(?:[0-9]{4}-[0-9]{2}-[0-9]{2}(?=T[0-9]{2}:?[0-9]{2}|(?![^\W_]))|[0-9]{2}/[0-9]{2}/[0-9]{4})(?![0-9/\-]))"
-    r"|(?P<ssn>(?<![0-9\-])[0-9]{3}-[0-9]{2}-[0-9]{4}(?![0-9\-]))|(?P<phone>(?:\+[0-9]{1,3}[ .\-]?)?(?:\([0-9]{2,4}\)[ .\-]?|(?<![0-9])[0-9]{3}[ .\-])[0-9]{3,4}[ .\-][0-9]{4}(?![0-9]))"
+    r"(?<![^\W_])(?:(?P<ip>(?<![0-9.])(?:[0-9]{1,3}\.){3}[0-9]{1,3}(?!\.?[0-9]))|(?P<date>(?<![0-9/\-])(?:[0-9]{4}-[0-9]{2}-[0-9]{2}(?=T[0-9]{2}:?[0-9]{2}|(?![^\W_]))|[0-9]{4}/[0-9]{2}/[0-9]{2}|[0-9]{2}/[0-9]{2}/[0-9]{4}|[0-9]{2}-[0-9]{2}-[0-9]{4})(?![0-9/\-]))"
+    r"|(?P<ssn>(?<![0-9\-])[0-9]{3}-[0-9]{2}-[0-9]{4}(?![0-9\-]))|(?P<phone>\+[1-9][0-9]{7,14}(?![0-9])|(?:\+[0-9]{1,3}[ .\-]?)?(?:\([0-9]{2,4}\)[ .\-]?|(?<![0-9])[0-9]{3}[ .\-])[0-9]{3,4}[ .\-][0-9]{4}(?![0-9]))"
     r"|(?P<card>(?<![0-9])[0-9]{13,19}(?![0-9])))"
 )
 #: Cards in groups, the longer forms first: 4-4-4-4-3, 4-4-4-4 and shorter last groups, 4-6-5, 4-6-4.
@@ -205,9 +212,11 @@ def find(text: str | None) -> list[tuple[int, int, str]]:
             m = rule.search(text, own[1] if own else m.start() + 1)
     at = text.find("@")
     while at >= 0:
-        a, b = LOCAL.search(text, max(0, at - 64), at), DOMAIN.match(text, at)
-        if a and b:
-            found.append((a.start(), at, "mail"))
+        start = at
+        while start and text[start - 1] in LOCAL:
+            start -= 1
+        if start < at and DOMAIN.match(text, at):
+            found.append((start, at, "mail"))
         at = text.find("@", at + 1)
     out, end = [], 0
     for f in sorted(found, key=lambda f: (f[0], -f[1])):
