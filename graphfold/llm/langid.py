@@ -19,6 +19,8 @@ from pyspark.sql import functions as F
 
 HIDDEN, WINDOW = 8, 64
 SAMPLE, STEPS, BATCH, SPAN, RATE, SEED = 1200, 220, 256, 32, 0.02, 7
+#: Of a long text training sees PARTS parts of PART characters, which bounds what reaches the driver.
+PARTS, PART = 16, 128
 #: Windows that are labelled at once; they bound a worker's memory.
 AT_ONCE = 4096
 
@@ -169,6 +171,13 @@ def remainder(doc_id: Column) -> Column:
     return F.crc32(doc_id.cast("string").cast("binary")) % 5
 
 
+def excerpt(text: Column) -> Column:
+    """What training sees of a text: all of it up to PARTS x PART characters, else so many parts, evenly spread."""
+    n = F.length(text)
+    at = F.transform(F.sequence(F.lit(0), F.lit(PARTS - 1)), lambda i: F.substring(text, (i * ((n - PART) / F.lit(PARTS - 1))).cast("int") + 1, F.lit(PART)))
+    return F.when(n <= PARTS * PART, text).otherwise(F.array_join(at, ""))
+
+
 def fit(docs: DataFrame) -> Network | None:
     """A network from at most SAMPLE rows of smallest hash among those with text, lang and remainder not 0."""
     rows = docs.where(F.col("text").isNotNull() & F.col("lang").isNotNull() & (remainder(F.col("doc_id")) != 0))
@@ -176,10 +185,9 @@ def fit(docs: DataFrame) -> Network | None:
     most = [r[0] for r in rows.select("h").orderBy("h").limit(SAMPLE).collect()]
     if not most:
         return None
-    # repeated rows share a hash: still SAMPLE rows at most
-    got = rows.where(F.col("h") <= most[-1]).select("h", "text", "lang").limit(4 * SAMPLE).collect()
-    got.sort(key=lambda r: (r["h"], r["lang"], r["text"]))
-    got = got[:SAMPLE]
+    # repeated rows share a hash, so the order goes on: the same sample whatever the partitioning
+    own = rows.where(F.col("h") <= most[-1]).select("h", "lang", excerpt(F.col("text")).alias("text"))
+    got = own.orderBy("h", "lang", "text").limit(SAMPLE).collect()
     return train([r["text"].encode("utf-8", "surrogatepass") for r in got], [r["lang"] for r in got])
 
 
@@ -216,13 +224,13 @@ def identify(docs: DataFrame, net: Network | None = None) -> DataFrame:
     return base.mapInArrow(_Label(net), out)
 
 
-#: A document whose pooled probability is below this belongs to no learned language.
-LEAST_SCORE = 0.4
+#: A document whose pooled probability is below this belongs to no learned language; one that mixes three in equal parts stays.
+LEAST_SCORE = 0.3
 
 
 def known_language(docs: DataFrame) -> DataFrame:
     """The rows of docs whose language is identified; `und` and scores under LEAST_SCORE are rejected."""
-    kinds = docs.schema.simpleString().removeprefix("struct<").removesuffix(">")
-    base = docs.select("*", F.col("text").alias("text_"))
-    out = base.mapInArrow(_Label(fit(docs)), f"{kinds}, lang_pred string, score double")
-    return out.where((F.col("lang_pred") != "und") & (F.col("score") >= LEAST_SCORE)).select(*docs.columns)
+    # the row travels whole in one column, so no name of its own can clash
+    base = docs.select(F.struct(*docs.columns).alias("row"), F.col("text").alias("text_"))
+    out = base.mapInArrow(_Label(fit(docs)), f"row {base.schema['row'].dataType.simpleString()}, lang_pred string, score double")
+    return out.where((F.col("lang_pred") != "und") & (F.col("score") >= LEAST_SCORE)).select("row.*")
