@@ -12,6 +12,7 @@ import zlib
 from collections.abc import Iterator
 
 import ahocorasick
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
@@ -72,8 +73,11 @@ def find(text: str | None) -> list[tuple[str, int, int]]:
     found.sort(key=lambda f: (f[0], ORDER[f[1]]))
     if len(raw) == len(text):
         return [(k, a, b) for a, k, b in found]
-    point = lambda x: len(raw[:x].decode("utf-8", "surrogatepass"))
-    return [(k, point(a), point(b)) for a, k, b in found]
+    if not found:
+        return []
+    # code points that start before each byte, counted once for the whole text
+    before = np.concatenate([[0], np.cumsum(np.frombuffer(raw, np.uint8) & 0xC0 != 0x80)])
+    return [(k, int(before[a]), int(before[b])) for a, k, b in found]
 
 
 def _joined(spans: list[tuple[str, int, int]]) -> str:
