@@ -8,7 +8,7 @@ embeddings, id-lists and memberships stay in tables.
 from __future__ import annotations
 
 import time
-from dataclasses import dataclass, field, replace
+from dataclasses import dataclass, field
 
 from pyspark.sql import DataFrame, Observation, Window
 from pyspark.sql import functions as F
@@ -38,8 +38,9 @@ class MineConfig:
     strategy: str = "ids_topdown"
     round_mode: str = "sequential"
     assign: str = "independent"
-    #: lift folded embeddings; 'auto': where the folds have fewer two-edge embeddings than the originals
-    guided: bool | str = "auto"
+    #: verify by lifting folded embeddings and by cores; else by existence on the originals, where all that nothing later
+    #: looks at is forgotten after each edge, which has been the faster on every carrier measured
+    guided: bool = False
     cores: str = "best"
     max_edges: int = 4
     max_vertices: int = 20
@@ -331,8 +332,7 @@ def mine_patterns(db: GraphDB, cfg: MineConfig, store: Store | None = None) -> M
     for rounds in groups:
         f = folds.fold_database(db, quota, rounds, cfg.seed, cfg.assign, store)
         fold_arcs = store.cut(f.arcs())
-        own = replace(cfg, guided=folds_pay(arcs, fold_arcs)) if cfg.guided == "auto" else cfg
-        v = Verifier(m, arcs, fold_arcs, f.members, own, hi)
+        v = Verifier(m, arcs, fold_arcs, f.members, cfg, hi)
         if cfg.strategy.endswith("topdown"):
             _sweep(m, v, fold_arcs, lo, rounds, idlists, use_ids=cfg.strategy == "ids_topdown")
         else:
@@ -343,14 +343,6 @@ def mine_patterns(db: GraphDB, cfg: MineConfig, store: Store | None = None) -> M
     return result
 
 
-def folds_pay(arcs: DataFrame, fold_arcs: DataFrame) -> bool:
-    """Whether a fold has fewer two-edge embeddings than the originals: only then its embeddings are a cheap guide."""
-    both = arcs.select("rnd", "gid", "u").unionByName(fold_arcs.select("rnd", "gid", "u")).groupBy("rnd", "gid", "u").agg(F.count("*").alias("d"))
-    n = {r["rnd"]: r["n"] for r in both.groupBy("rnd").agg(F.sum(F.col("d") * (F.col("d") - 1)).alias("n")).collect()}
-    folded = [x for r, x in n.items() if r]
-    return bool(folded) and sum(folded) / len(folded) < n.get(0, 0)
-
-
 def _sweep(m: Miner, v: Verifier, arcs: DataFrame, lo: int, rounds: list[int], idlists: list[DataFrame], use_ids: bool) -> None:
     """Top-down: a pattern is verified where it is found; refuted ones are neither grown nor tried again; with id-lists
     its graphs are cut down to the exact list, at once and in later rounds before support is counted."""
