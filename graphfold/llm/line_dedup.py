@@ -170,15 +170,17 @@ def _rest(open_: DataFrame, sketch: DataFrame) -> DataFrame:
     gathers a group. Every unequal parity is a shingle that only one line has, and linked lines differ in at most
     (DEN - NUM) / (DEN + NUM) of the sum of their set sizes."""
     size = open_.groupBy("band").agg(F.ceil(F.count("*") / BLOCK).cast("int").alias("all_blocks"), F.ceil(F.count(F.when(F.col("root") != F.col("main"), 1)) / BLOCK).cast("int").alias("out_blocks"))
-    full = open_.join(size, "band").join(sketch, ["id", "width"])
+    # a pair that shares several groups is compared in the first of them: `all` is a line's large groups, one a band at most
+    all_ = open_.groupBy("id", "width").agg(F.collect_set("band").alias("all"))
+    full = open_.join(size, "band").join(sketch, ["id", "width"]).join(all_, ["id", "width"])
     deal = lambda n: F.pmod(F.xxhash64("id"), F.col(n).cast("long")).cast("int")
     every = lambda n: F.explode(F.sequence(F.lit(0), F.col(n) - 1))
     words = [f"w{w}" for w in range(WORDS)]
-    side = lambda rows, c, *more: rows.select("band", "i", "j", F.col("id").alias(c), F.col("root").alias(f"r{c}"), *more, *[F.col(w).alias(f"{c}{w}") for w in (*words, "n")])
+    side = lambda rows, c, *more: rows.select("band", "i", "j", F.col("id").alias(c), F.col("root").alias(f"r{c}"), *more, *[F.col(w).alias(f"{c}{w}") for w in (*words, "n", "all")])
     a = side(full.where("root <> main").withColumn("i", deal("out_blocks")).withColumn("j", every("all_blocks")), "a")
     b = side(full.withColumn("j", deal("all_blocks")).withColumn("i", every("out_blocks")), "b", (F.col("root") == F.col("main")).alias("inside"))
     may = F.expr(f"{NUM + DEN} * ({' + '.join(f'bit_count(a{w} ^ b{w})' for w in words)}) <= {DEN - NUM} * (an + bn)")
-    met = a.join(b, ["band", "i", "j"]).where((F.col("ra") != F.col("rb")) & (F.col("inside") | (F.col("a") < F.col("b"))) & may)
+    met = a.join(b, ["band", "i", "j"]).where((F.col("ra") != F.col("rb")) & (F.col("inside") | (F.col("a") < F.col("b"))) & may & F.expr("band = array_min(array_intersect(aall, ball))"))
     return met.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
 
 
