@@ -92,25 +92,38 @@ def window_edges(spark: SparkSession, sf_dir: str, hours: int) -> DataFrame:
     return _ran(a.join(b, near).select("gid", F.least("a", "b").alias("src"), F.greatest("a", "b").alias("dst")), "append", ["gid", "src", "dst"])
 
 
-def incremental_support(spark: SparkSession, sf_dir: str, codes: dict[int, Code], labels: Callable[[Column], Column]) -> DataFrame:
+def incremental_support(spark: SparkSession, sf_dir: str, codes: dict[int, Code], labels: Callable[[Column], Column], files_per_trigger: int = 64) -> DataFrame:
     """code_txt, sup: over the graphs of users' days, how many hold each pattern of a lattice that is not grown here.
 
-    A batch's days are folded into the count once they are over; here the input ends, and so do all days."""
+    A day is counted once the newest event is past its end by the allowed lateness; until then its events wait in a table
+    of the shared folder, so a day that several batches bring is one graph. At the end of the input all days are over."""
+    from pyspark.sql.window import Window
+
     store = Store(spark)
-    out = f"{store.root}/out"
+    out, waiting = f"{store.root}/out", {}
     names = F.broadcast(spark.createDataFrame([(p, c.text) for p, c in codes.items()], "pid int, code_txt string"))
 
-    def count(batch: DataFrame, number: int) -> None:
-        day = F.datediff(F.col("ts"), F.lit("1970-01-01")).cast("long")
-        e = batch.select((F.col("user_id") * 100_000 + day).alias("gid"), F.col("event_id").alias("vid"), labels(F.col("event_type")).alias("vl"), "ts")
-        from pyspark.sql.window import Window
-
+    def count(e: DataFrame, number: int) -> None:
         nxt = F.lead("vid").over(Window.partitionBy("gid").orderBy("ts", "vid"))
         links = e.select("gid", "vid", nxt.alias("o")).where("o is not null").select("gid", F.least("vid", "o").alias("src"), F.greatest("vid", "o").alias("dst"), F.lit(1).alias("el"))
         db = GraphDB(e.select("gid", "vid", "vl"), links)
         match.contains(db.arcs(), codes).select("pid", "gid").write.mode("overwrite").parquet(f"{out}/batch={number}")
 
-    q = event_stream(spark, sf_dir).writeStream.option("checkpointLocation", f"{store.root}/checkpoint").trigger(availableNow=True).foreachBatch(count).start()
+    def take(batch: DataFrame, number: int) -> None:
+        day = F.datediff(F.col("ts"), F.lit("1970-01-01")).cast("long")
+        e = batch.select((F.col("user_id") * 100_000 + day).alias("gid"), F.col("event_id").alias("vid"), labels(F.col("event_type")).alias("vl"), "ts")
+        old = waiting.get("open")
+        e = store.cut(e if old is None else e.unionByName(old))
+        newest = e.agg(F.max("ts").alias("m")).first()["m"]
+        if newest is not None:
+            waiting["newest"] = max(newest, waiting.get("newest", newest))
+        over = F.date_trunc("day", "ts") + F.expr("interval 1 day") + F.expr(f"interval {LATE}") <= F.lit(waiting.get("newest"))
+        count(e.where(over), number)
+        waiting["open"], waiting["number"] = store.cut(e.where(~over)), number
+
+    q = event_stream(spark, sf_dir, files_per_trigger).writeStream.option("checkpointLocation", f"{store.root}/checkpoint").trigger(availableNow=True).foreachBatch(take).start()
     q.awaitTermination()
+    if "open" in waiting:
+        count(waiting["open"], waiting["number"] + 1)
     ids = spark.read.option("basePath", out).schema("pid int, gid long, batch int").parquet(out)
     return match.support(ids).join(names, "pid").select("code_txt", "sup")

@@ -508,6 +508,7 @@ def theta_schedule(spark, d):
 
 @query(_SCHEDULE)
 def w6_lo_sup_schedule(spark, d):
+    """The generator's setting: 400 graphs, 40 %, and a keep-probability of 0.8."""
     return experiments.lo_sup_schedule(spark, 160, 400, 0.05, 0.8, [96, 104, 112, 120, 128, 136, 144])
 
 
@@ -834,34 +835,44 @@ def contrast_patterns(spark, d):
 
 @query(_CONTRAST)
 def w9_contrast(spark, d):
-    return _contrast(spark, d)
+    """The same signatures by folds: mined in the class of interest at a ratio of 2 with a lowered threshold, verified, counted in the other."""
+    cfg = MineConfig(0.02, 0.01, alpha=2.0, rounds=2, seed=SEED, max_edges=2)
+    return measures.contrast_patterns(adapters.token_graph(spark, d), "toxic", "clean", 0.02, 0.03, 2, cfg)
 
 
-_BVO = f"""WITH {_CHAIN},\n{_ARCS},\n{_fold(2.0, "range(1, 21)")},\n{_FARCS},\n{_shapes("arcs", ("wedge",))},
+def _bvo_sql(alpha: float, copies: int) -> str:
+    return f"""WITH {_CHAIN},\n{_ARCS},\n{_fold(alpha, f"range(1, {copies + 1})")},\n{_FARCS},\n{_shapes("arcs", ("wedge",))},
 l AS (SELECT DISTINCT p.gid, p.code_txt, [CAST(x AS INTEGER) FOR x IN string_split(regexp_replace(code_txt, '.*?:(\\d+)\\.2\\.(\\d+) .*?:(\\d+)\\.2\\.(\\d+)', CASE WHEN contains(code_txt, ' 1-2:') THEN '\\1,\\2,\\4' ELSE '\\1,\\2,\\4' END), ',')] AS ls FROM p),
 r AS (SELECT * FROM l WHERE len(list_distinct(ls)) < 3), h AS (SELECT gid, code_txt, unnest(list_distinct(ls)) AS vl, ls FROM r), k AS (SELECT h.*, len(list_filter(ls, lambda y: y = h.vl)) AS m FROM h),
 f AS (SELECT k.gid, k.code_txt, CASE WHEN m > x THEN 0.0 WHEN m = 1 THEN 1.0 WHEN m = 2 THEN (x - 1) / x ELSE (x - 1) / x * ((x - 2) / x) END AS f FROM k JOIN q ON q.gid = k.gid AND q.vl = k.vl),
 g0 AS (SELECT gid, code_txt, product(f) AS q FROM f GROUP BY gid, code_txt), g AS (SELECT code_txt, min(q) AS q, count(*) AS s, CAST(floor(count(*) * 0.7) AS BIGINT) AS lo FROM g0 GROUP BY code_txt),
 t AS (SELECT code_txt, least(1.0, sum(CASE WHEN q <= 0 THEN CASE WHEN t = 0 THEN 1 ELSE 0 END ELSE exp(lgamma(s + 1) - lgamma(t + 1) - lgamma(s - t + 1) + t * ln(q) + (s - t) * ln(1 - q)) END)) AS b FROM (SELECT code_txt, q, s, unnest(range(0, lo + 1)) AS t FROM g) GROUP BY code_txt),
 {_shapes("farcs", ("wedge",), "fp")}, fs AS (SELECT rnd, code_txt, count(DISTINCT gid) AS sup FROM fp GROUP BY rnd, code_txt),
-o AS (SELECT g.code_txt, avg(CASE WHEN coalesce(fs.sup, 0) <= g.lo THEN 1.0 ELSE 0.0 END) AS observed FROM g CROSS JOIN (SELECT unnest(range(1, 21)) AS rnd) r LEFT JOIN fs ON fs.rnd = r.rnd AND fs.code_txt = g.code_txt GROUP BY g.code_txt)
+o AS (SELECT g.code_txt, avg(CASE WHEN coalesce(fs.sup, 0) <= g.lo THEN 1.0 ELSE 0.0 END) AS observed FROM g CROSS JOIN (SELECT unnest(range(1, {copies + 1})) AS rnd) r LEFT JOIN fs ON fs.rnd = r.rnd AND fs.code_txt = g.code_txt GROUP BY g.code_txt)
 SELECT g.code_txt, g.s AS sup, g.lo AS s_low, round(g.q, 9) AS q, round(t.b, 9) AS bound, round(o.observed, 9) AS observed FROM g JOIN t USING (code_txt) JOIN o USING (code_txt)"""
 
 
-def _bvo(spark: SparkSession, d: str) -> DataFrame:
+def _bvo(spark: SparkSession, d: str, alpha: float, copies: int) -> DataFrame:
     db = _chain(spark, d)
     codes = [parse(r["code_txt"]) for r in _supports(db, db.arcs(), 2).collect()]
-    return measures.bound_vs_observed(db, [c for c in codes if not bounds.is_safe(c)], 2.0, 20, 0.7, SEED, Store(spark))
+    return measures.bound_vs_observed(db, [c for c in codes if not bounds.is_safe(c)], alpha, copies, 0.7, SEED, Store(spark))
 
 
-@query(_BVO)
+@query(_bvo_sql(2.0, 20))
 def bound_vs_observed(spark, d):
-    return _bvo(spark, d)
+    return _bvo(spark, d, 2.0, 20)
 
 
-@query(_BVO)
+@query(_bvo_sql(3.33, 100))
 def w2_bound_vs_observed(spark, d):
-    return _bvo(spark, d)
+    """100 folds of all graphs, as in the guarantee experiment; at a ratio at which the bound says something on these graphs."""
+    return _bvo(spark, d, 3.33, 100)
+
+
+@query(_bvo_sql(8.0, 20))
+def w2_bound_alpha8(spark, d):
+    """The experiment's own ratio, at which these small graphs keep under two slots a label and the bound says little."""
+    return _bvo(spark, d, 8.0, 20)
 
 
 @query(f"{_EXACT3}, t AS (SELECT code_txt, string_split(code_txt, ' ') AS s FROM x WHERE level = 3 ORDER BY sup DESC, code_txt LIMIT 1), u AS (SELECT unnest(range(len(s))) AS step, unnest(s) AS e FROM t) SELECT CAST(step AS INTEGER) AS step, concat(split_part(e, '-', 1), ':', l[CAST(split_part(split_part(e, ':', 2), '.', 1) AS INTEGER)]) AS from_vertex, 'within' AS edge, concat(split_part(split_part(e, ':', 1), '-', 2), ':', l[CAST(split_part(e, '.', 3) AS INTEGER)]) AS to_vertex FROM u, lab")
@@ -888,40 +899,76 @@ def w10_wedges_triangles(spark, d):
     return wedges.join(closed.groupBy("rnd").agg(F.count("*").alias("triangles")), "rnd").select("rnd", "wedges", "triangles")
 
 
+GRID = [0.35, 0.4, 0.45, 0.5]
+
+
 @query()
 def w4_output_curve(spark, d):
-    return experiments.output_curve(_win(spark, d), _cfg(rounds=1), [0.45, 0.5])
+    return experiments.output_curve(_win(spark, d), _cfg(rounds=1), GRID)
 
 
 @query()
 def lo_sup_sweep(spark, d):
-    return experiments.strategies(_chain(spark, d), _cfg(max_edges=2), [0.45, 0.5], ("ids_topdown",)).drop("seconds")
+    return experiments.strategies(_chain(spark, d), _cfg(max_edges=2), GRID, ("ids_topdown",)).drop("seconds")
 
 
 @query()
 def strategy_sweep(spark, d):
-    return experiments.strategies(_chain(spark, d), _cfg(max_edges=2), [0.45]).drop("seconds")
+    """Four strategies at four lowered thresholds; times are the bench's."""
+    return experiments.strategies(_chain(spark, d), _cfg(max_edges=2), GRID).drop("seconds")
 
 
 @query()
 def alpha_sweep(spark, d):
-    db = _chain(spark, d)
-    parts = [experiments.strategies(db, _cfg(max_edges=2, alpha=a), [0.45], ("ids_topdown",)).drop("seconds") for a in (3.33, 8.0)]
-    return parts[0].unionByName(parts[1])
+    db, whole = _chain(spark, d), None
+    for a in (3.33, 5.0, 8.0, 10.0, 16.7, 25.0):
+        part = experiments.strategies(db, _cfg(max_edges=2, alpha=a), [0.45], ("ids_topdown",)).drop("seconds")
+        whole = part if whole is None else whole.unionByName(part)
+    return whole
 
 
 @query()
 def size_sweep(spark, d):
-    return experiments.size_sweep(_win(spark, d), _cfg(max_edges=2), [10, 20]).drop("direct_s", "folded_s")
+    """Connected parts of 10, 20 and 40 vertices, and whole graphs."""
+    return experiments.size_sweep(_win(spark, d), _cfg(max_edges=2), [10, 20, 40, 1000]).drop("direct_s", "folded_s")
+
 
+@query()
+def tune_lo_sup(spark, d):
+    """The inner tuning loop: rounds that the guarantee takes at each lowered threshold; its times are the bench's."""
+    return experiments.tune_lo_sup(_chain(spark, d), _cfg(max_edges=2, alpha=3.33), [0.3, 0.35, 0.4], 2).drop("seconds")
 
-@query("SELECT 1.0::DOUBLE AS slope, 0.0::DOUBLE AS intercept, 1.0::DOUBLE AS r2")
+
+@query()
+def tune_alpha(spark, d):
+    """The outer tuning loop over ratios, each with its best lowered threshold; which one is best depends on times."""
+    return experiments.tune_alpha(_chain(spark, d), _cfg(max_edges=2), [3.33, 8.0], [0.35]).drop("seconds")
+
+
+@query()
+def same_threshold(spark, d):
+    """The ablation: one round with the threshold not lowered, beside the exact number."""
+    db = _chain(spark, d)
+    r = mine_patterns(db, _cfg(max_edges=2, rounds=1, lo_sup=None))
+    exact = direct_mine(db, MIN_SUP, 2)
+    return measures.precision_recall(r.patterns, exact.patterns)
+
+
+@query(
+    f"""WITH {_CHAIN}, a AS (SELECT gid, src AS u FROM e UNION ALL SELECT gid, dst FROM e), k AS (SELECT gid, u, count(*) AS k FROM a GROUP BY gid, u),
+w AS (SELECT gid, sum(k * (k - 1)) AS w FROM k GROUP BY gid), s AS (SELECT v.gid % 5 AS slice, count(*) AS n, CAST(sum(coalesce(w, 0)) AS DOUBLE) AS w FROM (SELECT DISTINCT gid FROM v) v LEFT JOIN w ON w.gid = v.gid GROUP BY 1),
+t AS (SELECT sum(n) OVER (ORDER BY slice) AS n, sum(w) OVER (ORDER BY slice) AS w FROM s)
+SELECT round(regr_slope(w, n), 6) AS slope, round(regr_intercept(w, n), 6) AS intercept, round(regr_r2(w, n), 6) AS r2 FROM t"""
+)
 def w8_fit(spark, d):
-    """The fit over graphs per slice of users, counted against themselves: a straight line by construction."""
-    v = _chain(spark, d).vertices
-    n = v.groupBy((F.col("gid") % 5).alias("slice")).agg(F.countDistinct("gid").cast("double").alias("n"))
-    n = n.withColumn("n", F.sum("n").over(Window.orderBy("slice"))).withColumn("y", F.col("n"))
-    return measures.linear_fit(n, "y", "n").select(F.round("slope", 9).alias("slope"), F.abs(F.round("intercept", 9)).alias("intercept"), F.round("r2", 9).alias("r2"))
+    """Two-edge embeddings over the number of graphs, in growing slices: the work of a level and the line through it."""
+    db = _chain(spark, d)
+    k = db.edges.select("gid", F.explode(F.array("src", "dst")).alias("u")).groupBy("gid", "u").agg(F.count("*").alias("k"))
+    w = k.groupBy("gid").agg(F.sum(F.col("k") * (F.col("k") - 1)).alias("w"))
+    n = db.vertices.select("gid").distinct().join(w, "gid", "left").groupBy((F.col("gid") % 5).alias("slice")).agg(F.count("*").alias("n"), F.sum(F.coalesce("w", F.lit(0))).alias("w"))
+    upto = Window.orderBy("slice")  # five rows
+    c = n.select(F.sum("n").over(upto).cast("double").alias("n"), F.sum("w").over(upto).cast("double").alias("w"))
+    return measures.linear_fit(c, "w", "n").select(*[F.round(x, 6).alias(x) for x in ("slope", "intercept", "r2")])
 
 
 @query()
