@@ -42,6 +42,8 @@ class MineConfig:
     #: looks at is forgotten after each edge, which has been the faster on every carrier measured
     guided: bool = False
     cores: str = "best"
+    #: 0: patterns of one vertex are reported too, as level 0
+    min_edges: int = 1
     max_edges: int = 4
     max_vertices: int = 20
     max_embeddings: int | None = None
@@ -55,6 +57,8 @@ class MineConfig:
             raise ValueError("alpha is at least 1")
         if self.round_mode not in ("sequential", "parallel"):
             raise ValueError("round_mode is sequential or parallel")
+        if self.min_edges not in (0, 1):
+            raise ValueError("min_edges is 0 or 1")
         if self.cores not in ("best", "all"):
             raise ValueError("cores is best or all")
 
@@ -84,6 +88,7 @@ class MineResult:
     spark: object
     seconds: dict[str, float] = field(default_factory=dict)
     found: dict[int, list[str]] = field(default_factory=dict)
+    singles: DataFrame | None = None
 
     @property
     def accepted(self) -> list[Node]:
@@ -96,7 +101,8 @@ class MineResult:
 
     @property
     def patterns(self) -> DataFrame:
-        return self._frame(self.accepted)
+        p = self._frame(self.accepted)
+        return p if self.singles is None else p.unionByName(self.singles)
 
     @property
     def table(self) -> DataFrame:
@@ -104,8 +110,8 @@ class MineResult:
         return self._frame(sorted(self.lattice.values(), key=lambda n: n.code.order))
 
     def leaves(self) -> DataFrame:
-        """Accepted patterns without an accepted child."""
-        p = self.patterns
+        """Accepted patterns of an edge or more without an accepted child."""
+        p = self._frame(self.accepted)
         return p.join(p.select(F.col("parent").alias("code_txt")), "code_txt", "left_anti")
 
     def top(self, k: int, per_level: bool = False) -> DataFrame:
@@ -129,6 +135,13 @@ def plan_rounds(cfg: MineConfig, n: int) -> int:
     return bounds.rounds_needed(cfg.eps, bounds.miss_bound(hi, lo, cfg.theta))
 
 
+def single_vertices(db: GraphDB, least: int) -> DataFrame:
+    """Patterns of one vertex, like MineResult.patterns: a fold keeps every label of a graph, so they need no fold and no verification."""
+    sup = db.vertices.select("gid", "vl").distinct().groupBy("vl").agg(F.count("*").alias("sup")).where(F.col("sup") >= least)
+    one = F.concat(F.lit("0:"), F.col("vl")).alias("code_txt")
+    return sup.select(one, F.lit(None).cast("string").alias("parent"), F.lit(0).alias("level"), F.lit("accepted").alias("status"), "sup", F.lit(0).alias("first_rnd"))
+
+
 class Miner:
     """Grows patterns over arcs. Every strategy and the direct miner share it."""
 
@@ -233,14 +246,14 @@ def _frequent(m: Miner, emb: DataFrame, sups: dict[int, dict[int, int]], least:
     return emb.join(ok, ["rnd", "pid"], "left_semi").select("rnd", "gid", "pid", "vmap")
 
 
-def direct_mine(db: GraphDB, min_sup: float | int, max_edges: int, max_vertices: int = 20, store: Store | None = None, max_embeddings: int | None = None) -> MineResult:
+def direct_mine(db: GraphDB, min_sup: float | int, max_edges: int, max_vertices: int = 20, store: Store | None = None, max_embeddings: int | None = None, min_edges: int = 1) -> MineResult:
     """The miner on the original graphs: the exact answer, and the baseline that folds are compared with."""
     began, n = time.time(), db.count()
     least, store = threshold(n, min_sup), store or Store(db.spark)
     m, _ = mine(db, store.cut(db.arcs()), least, max_edges, max_vertices, store, max_embeddings)
     for node in m.lattice.values():
         node.status, node.first_rnd = "accepted", 0
-    return MineResult(m.lattice, None, m.counters, n, least, db.spark, {"mine": time.time() - began})
+    return MineResult(m.lattice, None, m.counters, n, least, db.spark, {"mine": time.time() - began}, singles=None if min_edges else single_vertices(db, least))
 
 
 class Verifier:
@@ -327,7 +340,7 @@ def mine_patterns(db: GraphDB, cfg: MineConfig, store: Store | None = None) -> M
     arcs = store.cut(db.arcs())
     quota = store.cut(quota_of(db, cfg))
     idlists: list[DataFrame] = []
-    result = MineResult(m.lattice, None, m.counters, n, hi, db.spark)
+    result = MineResult(m.lattice, None, m.counters, n, hi, db.spark, singles=None if cfg.min_edges else single_vertices(db, hi))
     groups = [[r] for r in range(1, t + 1)] if cfg.round_mode == "sequential" else [list(range(1, t + 1))]
     for rounds in groups:
         f = folds.fold_database(db, quota, rounds, cfg.seed, cfg.assign, store)

@@ -65,6 +65,19 @@ def profile(db: GraphDB) -> DataFrame:
     )
 
 
+def spread(db: GraphDB) -> DataFrame:
+    """One row: quartiles, medians and standard deviations of the numbers of vertices and edges of a graph."""
+    one = lambda c: [F.percentile(c, 0.25).alias(f"q1_{c}"), F.median(c).alias(f"median_{c}"), F.percentile(c, 0.75).alias(f"q3_{c}"), F.round(F.stddev(c), 6).alias(f"sd_{c}")]
+    return db.graphs().agg(*one("n_v"), *one("n_e"))
+
+
+def estimate(db: GraphDB) -> DataFrame:
+    """One row of sketches for planning alone: graphs, labels, and the median and 99th percentile of a graph's vertices, about."""
+    v = db.vertices.agg(F.approx_count_distinct("gid").alias("graphs"), F.approx_count_distinct("vl").alias("labels"))
+    n = db.vertices.groupBy("gid").agg(F.count("*").alias("n")).agg(F.approx_percentile("n", [0.5, 0.99]).alias("p"))
+    return v.crossJoin(n).select("graphs", "labels", F.col("p")[0].alias("median_v"), F.col("p")[1].alias("p99_v"))  # one row each
+
+
 def linear_fit(df: DataFrame, y: str, x: str) -> DataFrame:
     """slope, intercept and r2 of y over x."""
     return df.agg(F.regr_slope(y, x).alias("slope"), F.regr_intercept(y, x).alias("intercept"), F.regr_r2(y, x).alias("r2"))

@@ -9,6 +9,7 @@ from collections.abc import Callable, Iterator
 import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from graphfold.functions.codes import Code
@@ -16,6 +17,7 @@ from graphfold.model import GraphDB, Store
 from graphfold.operators import match
 
 LATE = "2 hours"
+STORE = "spark.sql.streaming.stateStore.providerClass"
 
 
 def event_stream(spark: SparkSession, sf_dir: str, files_per_trigger: int = 64) -> DataFrame:
@@ -62,19 +64,40 @@ def session_graphs(spark: SparkSession, sf_dir: str, gap: str = "12 hours") -> D
     return _ran(flat, "append", ["gid", "start"])
 
 
-def _link(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
-    """Edges from each event to the next of its user; the newest event waits in the state. Events behind it are late
-    and are not linked."""
-    rows = pd.concat(list(batches)).sort_values(["ts", "event_id"])
-    last = state.get if state.exists else None
+def _pairs(gid: int, rows: pd.DataFrame, last: tuple[int, int] | None) -> tuple[pd.DataFrame, tuple[int, int] | None]:
+    """Edges from each event to the next of its user, and the newest event, which waits in the state. Events behind the
+    one that waits are late and are not linked."""
+    rows = rows.sort_values(["ts", "event_id"])
     if last is not None:
         rows = rows[rows["ts"].map(lambda t: t.value) >= last[1]]
     ids, times = rows["event_id"].tolist(), rows["ts"].map(lambda t: t.value).tolist()
     before = ([last[0]] if last is not None else []) + ids
-    if ids:
-        state.update((ids[-1], times[-1]))
     pairs = list(zip(before, before[1:], strict=False))
-    yield pd.DataFrame({"gid": [key[0]] * len(pairs), "src": [min(p) for p in pairs], "dst": [max(p) for p in pairs]}).astype("int64")
+    edges = pd.DataFrame({"gid": [gid] * len(pairs), "src": [min(p) for p in pairs], "dst": [max(p) for p in pairs]}).astype("int64")
+    return edges, (ids[-1], times[-1]) if ids else None
+
+
+def _link(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+    edges, newest = _pairs(key[0], pd.concat(list(batches)), state.get if state.exists else None)
+    if newest is not None:
+        state.update(newest)
+    yield edges
+
+
+class ChainLinks(StatefulProcessor):
+    """The same edges by a processor with a named state variable."""
+
+    def init(self, handle: StatefulProcessorHandle) -> None:
+        self.last = handle.getValueState("last", "id long, at long")
+
+    def handleInputRows(self, key, rows, timerValues) -> Iterator[pd.DataFrame]:  # noqa: N802, N803
+        edges, newest = _pairs(key[0], pd.concat(list(rows)), tuple(self.last.get()) if self.last.exists() else None)
+        if newest is not None:
+            self.last.update(newest)
+        yield edges
+
+    def close(self) -> None:
+        pass
 
 
 def chain_edges(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -84,6 +107,18 @@ def chain_edges(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _ran(links, "append", ["gid", "src", "dst"])
 
 
+def chain_edges_by_processor(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """chain_edges with transformWithState, whose state lies in the store that it asks for."""
+    e = _deduped(event_stream(spark, sf_dir)).select("user_id", "event_id", "ts")
+    links = e.groupBy("user_id").transformWithStateInPandas(ChainLinks(), "gid long, src long, dst long", "Append", "None")
+    old = spark.conf.get(STORE, None)
+    spark.conf.set(STORE, "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
+    try:
+        return _ran(links, "append", ["gid", "src", "dst"])
+    finally:
+        spark.conf.set(STORE, old) if old is not None else spark.conf.unset(STORE)
+
+
 def window_edges(spark: SparkSession, sf_dir: str, hours: int) -> DataFrame:
     """gid, src, dst: the edges of events_window as a join of the stream with itself within a time range."""
     a = event_stream(spark, sf_dir).select(F.col("user_id").alias("gid"), F.col("event_id").alias("a"), F.col("ts").alias("ta")).withWatermark("ta", LATE)

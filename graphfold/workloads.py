@@ -11,11 +11,11 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from graphfold.functions import bounds
+from graphfold.functions import bounds, surface
 from graphfold.functions.codes import Code, parse
 from graphfold.model import GraphDB, Store
 from graphfold.operators import fold as folds
-from graphfold.operators import idlist, match
+from graphfold.operators import idlist, local, match
 from graphfold.plans import engine, experiments, measures
 from graphfold.plans.engine import MineConfig, direct_mine, mine_patterns
 from graphfold.sources import adapters, synthetic
@@ -985,6 +985,120 @@ def fold_gain(spark, d):
     return measures.fold_gain(_chain(spark, d), ALPHA, seed=SEED).withColumn("gain", F.round("gain", 9))
 
 
+# ---- packed graphs, single vertices, other carriers, functions for SQL, maps and JSON -----------------------------------
+
+
+def _codes(db: GraphDB, level: int) -> dict[int, Code]:
+    m, _ = engine.mine(db, db.arcs(), 1, level)
+    return {n.pid: n.code for n in m.lattice.values()}
+
+
+@query(f"WITH {_CHAIN},\n{_ARCS},\n{_shapes('arcs', ('edge', 'wedge'))},\n{_SUP} SELECT code_txt, sup FROM s")
+def local_supports(spark, d):
+    db = _chain(spark, d)
+    codes = _codes(db, 2)
+    return _named(match.support(local.count_batch(db, codes)), codes)
+
+
+@query(f"WITH {_CHAIN},\n{_ARCS} SELECT concat('0-1:', lu, '.2.', lv) AS code_txt, count(*) AS maps, count(DISTINCT gid) AS sup FROM arcs WHERE lu <= lv GROUP BY 1")
+def udtf_embeddings(spark, d):
+    db = _chain(spark, d)
+    surface.register(spark)
+    local.pack(db).createOrReplaceTempView("packed_graphs")
+    texts = ", ".join(f"'{c.text}'" for c in _codes(db, 1).values())
+    return spark.sql(
+        f"SELECT code_txt, count(*) AS maps, count(DISTINCT gid) AS sup FROM (SELECT *, explode(array({texts})) AS code_txt FROM packed_graphs) AS g, LATERAL enumerate_embeddings(g.vs, g.es, g.code_txt) GROUP BY code_txt"
+    )
+
+
+@query()
+def udtf_dom_nodes(spark, d):
+    surface.register(spark)
+    adapters.load(spark, d, "pages").createOrReplaceTempView("html_pages")
+    return spark.sql("SELECT p.page_id AS gid, n.vid, n.parent, n.tag FROM html_pages AS p, LATERAL dom_nodes(p.html) AS n")
+
+
+@query(_SQL["fold_members"])
+def sql_slots(spark, d):
+    db = _chain(spark, d)
+    surface.register(spark)
+    db.vertices.join(folds.quota_proportional(db, ALPHA).select("gid", "vl", "x"), ["gid", "vl"]).createOrReplaceTempView("dealt_vertices")
+    return spark.sql(f"SELECT rnd, gid, vid, vl, slot_of({SEED}, rnd, gid, vid, x) AS slot FROM (SELECT *, explode(array(1, 2, 3)) AS rnd FROM dealt_vertices)")
+
+
+_FITTED = ("0-1:1.2.2", "0-1:1.2.1 1-2:1.2.2", "0-1:2.2.2 1-2:2.2.2")
+
+
+@query(
+    f"""WITH {_V}, {_N}, q AS (SELECT gid, vl, greatest(1, least(n, CAST(round(n / 8.0) AS BIGINT))) AS x FROM n),
+g AS (SELECT gid, coalesce(max(x) FILTER (WHERE vl = 1), 0) AS a, coalesce(max(x) FILTER (WHERE vl = 2), 0) AS b FROM q GROUP BY gid),
+f AS (SELECT '{_FITTED[0]}' AS code_txt, least(a - 1, b - 1) AS slack FROM g UNION ALL SELECT '{_FITTED[1]}', least(a - 2, b - 1) FROM g UNION ALL SELECT '{_FITTED[2]}', b - 3 FROM g)
+SELECT code_txt, count(*) FILTER (WHERE slack >= 0) AS n_fit, min(slack) AS worst FROM f GROUP BY code_txt"""
+)
+def fold_fits(spark, d):
+    """Graphs whose fold has slots enough for a pattern, by maps of labels."""
+    q = surface.quota_maps(folds.quota_proportional(_chain(spark, d), ALPHA))
+    each = F.array(*[F.struct(F.lit(t).alias("code_txt"), surface.histogram_map(parse(t)).alias("hist")) for t in _FITTED])
+    g = q.select("quota", F.inline(each))
+    return g.groupBy("code_txt").agg(F.count(F.when(surface.fits(F.col("hist"), F.col("quota")), 1)).alias("n_fit"), F.min(surface.least_slack(F.col("hist"), F.col("quota"))).alias("worst"))
+
+
+@query("""SELECT event_type, CAST(regexp_extract(props, '"k": *([0-9]+)', 1) AS INTEGER) // 25 AS bucket, count(*) AS n FROM events WHERE props IS NOT NULL GROUP BY 1, 2""")
+def props_buckets(spark, d):
+    """Buckets of a JSON field as labels, read in three ways that must agree."""
+    e = adapters.load(spark, d, "events").where("props is not null")
+    ways = [F.from_json("props", "k int")["k"], F.get_json_object("props", "$.k").cast("int"), F.variant_get(F.parse_json("props"), "$.k", "int")]
+    k = e.select("event_type", *[w.alias(f"k{i}") for i, w in enumerate(ways)]).where("k0 <=> k1 and k1 <=> k2")
+    return k.groupBy("event_type", F.floor(F.col("k0") / 25).cast("int").alias("bucket")).agg(F.count("*").alias("n"))
+
+
+@query(f"{_EXACT2} {_RES}")
+def patterns_as_json(spark, d):
+    """Patterns written as JSON and read back."""
+    return surface.from_pattern_json(surface.pattern_json(direct_mine(_chain(spark, d), MIN_SUP, 2).patterns))
+
+
+@query(f"{_EXACT2} {_RES} UNION ALL SELECT concat('0:', vl), 0, count(DISTINCT gid) FROM v GROUP BY vl HAVING count(DISTINCT gid) >= {_least(MIN_SUP)}")
+def mine_with_vertices(spark, d):
+    return _res(mine_patterns(_chain(spark, d), _cfg(max_edges=2, min_edges=0)))
+
+
+@query(f"{_EXACT2} {_RES} ORDER BY sup DESC, code_txt LIMIT 10 OFFSET 5")
+def pattern_page(spark, d):
+    """The second page of a ranking, of ten after five."""
+    return _res(direct_mine(_chain(spark, d), MIN_SUP, 2)).orderBy(F.desc("sup"), "code_txt").offset(5).limit(10)
+
+
+_DIALOGUE = """lab AS (SELECT list(t ORDER BY t) AS l FROM (SELECT DISTINCT role AS t FROM conversations WHERE role IS NOT NULL)),
+v AS (SELECT conv_id AS gid, turn AS vid, CAST(coalesce(list_position(l, role), 0) AS INTEGER) AS vl FROM conversations, lab),
+e AS (SELECT gid, vid AS src, dst FROM (SELECT gid, vid, lead(vid) OVER (PARTITION BY gid ORDER BY vid) AS dst FROM v) WHERE dst IS NOT NULL)"""
+
+
+@query(f"WITH {_DIALOGUE},\n{_ARCS},\n{_shapes('arcs', _ALL3)},\n{_SUP} SELECT code_txt, CAST(level AS INTEGER) AS level, sup FROM s WHERE sup >= CAST(ceil(0.3 * {_NG} - 1e-9) AS BIGINT)")
+def mine_dialogues(spark, d):
+    """Sequences: turns of conversations, by folds."""
+    return _res(mine_patterns(adapters.dialogue(spark, d), _cfg(min_sup=0.3, lo_sup=0.05, alpha=1.0, rounds=1)))
+
+
+@query()
+def mine_dom_trees(spark, d):
+    """Trees: elements of pages."""
+    return _res(direct_mine(adapters.dom_tree(spark, d), 0.9, 2))
+
+
+@query(
+    f"""WITH {_CHAIN}, g AS (SELECT a.gid, n_v, coalesce(n_e, 0) AS n_e FROM (SELECT gid, count(*) AS n_v FROM v GROUP BY gid) a LEFT JOIN (SELECT gid, count(*) AS n_e FROM e GROUP BY gid) b ON a.gid = b.gid)
+SELECT {", ".join(f"CAST(quantile_cont({c}, 0.25) AS DOUBLE) AS q1_{c}, CAST(median({c}) AS DOUBLE) AS median_{c}, CAST(quantile_cont({c}, 0.75) AS DOUBLE) AS q3_{c}, round(stddev_samp({c}), 6) AS sd_{c}" for c in ("n_v", "n_e"))} FROM g"""
+)
+def graph_spread(spark, d):
+    return measures.spread(_chain(spark, d))
+
+
+@query()
+def plan_estimate(spark, d):
+    return measures.estimate(_chain(spark, d))
+
+
 # ---- streams --------------------------------------------------------------------------------------------------------------
 
 
@@ -1012,6 +1126,11 @@ def stream_chain_edges(spark, d):
     return ingest.chain_edges(spark, d)
 
 
+@query(f"WITH {_CHAIN} SELECT gid, src, dst FROM e")
+def stream_chain_processor(spark, d):
+    return ingest.chain_edges_by_processor(spark, d)
+
+
 @query(f"WITH {_window(6)} SELECT gid, src, dst FROM e")
 def stream_window_edges(spark, d):
     return ingest.window_edges(spark, d, 6)
