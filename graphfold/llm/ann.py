@@ -16,6 +16,7 @@ from collections.abc import Iterator
 import numpy as np
 import pandas as pd
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -23,6 +24,8 @@ from graphfold.llm.common import Scratch
 from graphfold.llm.forest import Forest, depth_for, fit, sample, usable
 
 TREES, LEAF, K, RECALL, FIRST, QUERIES, ROWS = 12, 512, 20, 0.93, 8, 2048, 8192
+#: Visits of leaves, and rows dealt with their vectors, that a task holds at once.
+PAIRS = 32_768
 
 
 def _lifted(x: np.ndarray, norm: float) -> np.ndarray:
@@ -63,10 +66,12 @@ class _Ask:
     def __call__(self, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         f = self.forest
         for b in batches:
-            if b.num_rows:
-                asked = _asked(_matrix(b.column("vec"), b.num_rows))
-                lists = [[(t << f.depth) + leaf for t, leaf in f.probe(q, self.visits)] for q in asked]
-                yield pa.RecordBatch.from_arrays([b.column("vec_id"), b.column("vec"), pa.array(lists, pa.list_(pa.int64()))], names=["query_id", "q", "leaves"])
+            # few queries at a time: a query's visits grow with the table
+            step = max(1, PAIRS // self.visits)
+            for part in (b.slice(lo, step) for lo in range(0, b.num_rows, step)):
+                asked = _asked(_matrix(part.column("vec"), part.num_rows))
+                lists = [np.array([(t << f.depth) + leaf for t, leaf in f.probe(q, self.visits)]) for q in asked]
+                yield pa.RecordBatch.from_arrays([part.column("vec_id"), part.column("vec"), pa.array(lists, pa.list_(pa.int64()))], names=["query_id", "q", "leaves"])
 
 
 def _tally(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -90,24 +95,44 @@ class _Deal:
         self.own, self.other, self.asks = (queries, rows, True) if asks else (rows, queries, False)
 
     def __call__(self, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for big in batches:
-            for lo in range(0, big.num_rows, 256):
-                b = big.slice(lo, 256)
-                at, leaf, own, other = [], [], [], []
-                for k, (id_, leaves) in enumerate(zip(b.column(0).to_pylist(), b.column(2).to_pylist(), strict=True)):
-                    for v in leaves:
-                        n = self.other.get(v, 1)
-                        at += [k] * n
-                        leaf += [v] * n
-                        own += [id_ * 0x9E3779B1 % 2**32 % self.own.get(v, 1)] * n
-                        other += range(n)
-                i, j = (own, other) if self.asks else (other, own)
-                row = b.take(pa.array(at, pa.int64()))
-                cols = [pa.array(leaf, pa.int64()), pa.array(i, pa.int32()), pa.array(j, pa.int32()), row.column(0), row.column(1)]
+        kinds, (own_n, other_n) = self.asks, (self._table(self.own), self._table(self.other))
+        for b in batches:
+            size = pc.list_value_length(b.column(2)).to_numpy(zero_copy_only=False)
+            leaf = b.column(2).flatten().to_numpy(zero_copy_only=False)
+            at, id_ = np.repeat(np.arange(b.num_rows), size), b.column(0).to_numpy(zero_copy_only=False)
+            n = self._of(other_n, leaf)
+            ends = np.cumsum(n)
+            lo = 0
+            while lo < len(leaf):  # some PAIRS rows at a time, each with its vector
+                hi = max(lo + 1, int(np.searchsorted(ends, (ends[lo - 1] if lo else 0) + PAIRS, side="right")))
+                m = n[lo:hi]
+                k = np.repeat(np.arange(lo, hi), m)
+                other = np.arange(len(k)) - np.repeat(np.cumsum(m) - m, m)
+                # in unsigned numbers, as whole ones would be taken: 2^32 divides their range
+                h = (id_[at[k]].astype(np.uint64) * np.uint64(0x9E3779B1)) % np.uint64(2**32)
+                own = (h % self._of(own_n, leaf[k]).astype(np.uint64)).astype(np.int64)
+                i, j = (own, other) if kinds else (other, own)
+                row = b.take(pa.array(at[k], pa.int64()))
+                cols = [pa.array(leaf[k], pa.int64()), pa.array(i, pa.int32()), pa.array(j, pa.int32()), row.column(0), row.column(1)]
                 names = ["leaf", "i", "j", b.schema.names[0], b.schema.names[1]]
-                if self.asks:
+                if kinds:
                     cols, names = [*cols, row.column(3)], [*names, "floor"]
                 yield pa.RecordBatch.from_arrays(cols, names=names)
+                lo = hi
+
+    @staticmethod
+    def _table(blocks: dict[int, int]) -> tuple[np.ndarray, np.ndarray]:
+        leaves = np.array(sorted(blocks), np.int64)
+        return leaves, np.array([blocks[v] for v in leaves.tolist()], np.int64)
+
+    @staticmethod
+    def _of(table: tuple[np.ndarray, np.ndarray], leaf: np.ndarray) -> np.ndarray:
+        """Blocks of each leaf: 1 for those not named."""
+        leaves, n = table
+        if not len(leaves):
+            return np.ones(len(leaf), np.int64)
+        at = np.minimum(np.searchsorted(leaves, leaf), len(leaves) - 1)
+        return np.where(leaves[at] == leaf, n[at], 1)
 
 
 def _rank(key: tuple, queries: pd.DataFrame, rows: pd.DataFrame) -> pd.DataFrame:
@@ -191,5 +216,13 @@ def nearest(vectors: DataFrame, every: int = 20, scratch: Scratch | None = None)
     first = scratch.cut(best(met(probes.select("query_id", "q", F.slice("leaves", 1, FIRST).alias("leaves"), none.alias("floor")))).select("query_id", "vec_id", "score", "rank"))
     floor = first.where(F.col("rank") == K).select("query_id", F.col("score").alias("floor"))
     more = probes.select("query_id", "q", F.slice("leaves", FIRST + 1, leaves).alias("leaves")).where(F.size("leaves") > 0).join(floor, "query_id", "left")
-    rest = met(scratch.cut(more.select("query_id", "q", "leaves", F.coalesce("floor", none).alias("floor"))))
+    more = scratch.cut(more.select("query_id", "q", "leaves", F.coalesce("floor", none).alias("floor")))
+    # a batch's lists of visits are bounded too
+    conf, name = v.sparkSession.conf, "spark.sql.execution.arrow.maxRecordsPerBatch"
+    old = conf.get(name)
+    conf.set(name, str(min(int(old) if int(old) > 0 else 10_000, max(1, 64 * PAIRS // visits))))
+    try:
+        rest = scratch.cut(met(more))
+    finally:
+        conf.set(name, old)
     return best(first.select("query_id", "vec_id").union(rest).distinct()).select("query_id", "rank", "vec_id", "score")
