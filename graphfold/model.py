@@ -41,6 +41,21 @@ class Store:
                 p.getFileSystem(self.spark._jsc.hadoopConfiguration()).delete(p, True)
 
 
+@dataclass(frozen=True)
+class TimeWindow:
+    """What makes up undirected window graphs: rows (gid, vid, vl, t), with an edge where times differ by `width` at most.
+
+    It stands for the vertices and edges that it came with; a database with others of them is no window database."""
+
+    rows: DataFrame
+    width: int
+    vertices: DataFrame
+    edges: DataFrame
+
+    def of(self, db: GraphDB) -> bool:
+        return db.vertices is self.vertices and db.edges is self.edges and not db.directed
+
+
 @dataclass(frozen=True)
 class GraphDB:
     """Labelled graphs as flat tables: vertices (gid, vid, vl), edges (gid, src, dst, el), optional classes (gid, cls).
@@ -53,6 +68,7 @@ class GraphDB:
     elabels: tuple[str, ...] = ("e",)
     directed: bool = False
     classes: DataFrame | None = None
+    window: TimeWindow | None = None
 
     @property
     def spark(self) -> SparkSession:

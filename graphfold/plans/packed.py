@@ -17,9 +17,9 @@ from graphfold.plans.engine import MineConfig, Miner, MineResult, Node, threshol
 
 
 class PackedMiner(Miner):
-    def __init__(self, db: GraphDB, table: Table, quota: Quota | None, max_edges: int, max_vertices: int, max_embeddings: int | None = None):
+    def __init__(self, db: GraphDB, table: Table, quota: Quota | None, max_edges: int, max_vertices: int, max_embeddings: int | None = None, exact: bool = True):
         super().__init__(db, None, max_edges, max_vertices, max_embeddings)
-        self.table, self.quota, self.n = table, quota, table.n
+        self.table, self.quota, self.n, self.exact = table, quota, table.n, exact or max_embeddings is not None
 
     def ways(self, frontier: list[Node]) -> list[tuple[int, int, int, bool]]:
         out = []
@@ -36,10 +36,10 @@ class PackedMiner(Miner):
 
     def frequent(self, rounds: list[int], levels: list[Level], ways: list | None, least: int) -> list[dict]:
         """Miner.tuples of the steps after some levels."""
-        walk, seen = Walk(self.table, rounds, self.quota, levels, ways, ways is None, lists=self.lists(levels)), Observation()
+        walk, seen = Walk(self.table, rounds, self.quota, levels, ways, ways is None, lists=self.lists(levels), exact=self.exact), Observation()
         rows = walk.counts().observe(seen, F.sum("emb").alias("emb")).where(F.col("sup") >= least).collect()
         total = seen.get["emb"] or 0
-        self.counters["embeddings"] += total
+        self.counters["embeddings"] += total if self.exact else 0
         if self.max_embeddings is not None and total > self.max_embeddings:
             raise RuntimeError(f"a level has {total} embeddings, more than max_embeddings = {self.max_embeddings}; fold harder or raise the thresholds")
         out = []
@@ -59,9 +59,12 @@ class PackedMiner(Miner):
         return {(r["rnd"], r["key"]) for r in walk.counts().where(F.col("sup") >= least).collect()}
 
     def supports(self, nodes: list[Node]) -> dict[int, int]:
-        if not nodes:
-            return {}
-        return {r["pid"]: r["sup"] for r in contains(self.table, {n.pid: n.code for n in nodes}, [0], None).collect()}
+        known = self.table.known
+        new = {n.pid: n.code for n in nodes if n.code.text not in known}
+        if new:
+            sup = {r["pid"]: r["sup"] for r in contains(self.table, new, [0], None).collect()}
+            known.update({c.text: sup.get(p, 0) for p, c in new.items()})
+        return {n.pid: known[n.code.text] for n in nodes}
 
     def decide(self, nodes: list[Node], sup: dict[int, int], least: int) -> None:
         self.counters["verifications"] += len(nodes)
@@ -97,8 +100,10 @@ def direct_mine(db: GraphDB, table: Table | None, min_sup: float | int, max_edge
     return MineResult(m.lattice, None, m.counters, table.n, least, db.spark, {"mine": time.time() - began})
 
 
-def mine_patterns(db: GraphDB, table: Table | None, cfg: MineConfig) -> MineResult:
-    """engine.mine_patterns over packed graphs, without id-lists in the result. No table, or lifting: by the joins."""
+def mine_patterns(db: GraphDB, table: Table | None, cfg: MineConfig, exact: bool = True) -> MineResult:
+    """engine.mine_patterns over packed graphs, without id-lists in the result. No table, or lifting: by the joins.
+
+    exact: embeddings are counted, and not only the graphs that hold some."""
     if table is None or cfg.guided or cfg.min_edges == 0:
         return engine.mine_patterns(db, cfg)
     began, n = time.time(), table.n
@@ -109,7 +114,7 @@ def mine_patterns(db: GraphDB, table: Table | None, cfg: MineConfig) -> MineResu
     if cfg.seed != table.seed:
         raise ValueError("the table is packed for another seed")
     t = engine.plan_rounds(cfg, n)
-    m = PackedMiner(db, table, Quota(cfg.alpha, cfg.keep, cfg.quota, cfg.assign), cfg.max_edges, cfg.max_vertices, cfg.max_embeddings)
+    m = PackedMiner(db, table, Quota(cfg.alpha, cfg.keep, cfg.quota, cfg.assign), cfg.max_edges, cfg.max_vertices, cfg.max_embeddings, exact)
     result = MineResult(m.lattice, None, m.counters, n, hi, db.spark)
     for rounds in [[r] for r in range(1, t + 1)] if cfg.round_mode == "sequential" else [list(range(1, t + 1))]:
         if cfg.strategy.endswith("topdown"):
