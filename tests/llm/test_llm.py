@@ -214,6 +214,15 @@ def test_large_group_of_lines(spark, monkeypatch):
     assert 10 < len(set(want)) <= 60 and all(want[k] == want[r] for k, r in enumerate(got)) and merged(got) >= 0.98 * merged(want)
 
 
+def test_min_hashes_once_a_line(spark):
+    """Copies of a line, in other documents or in the same, share one row of min-hashes for each width."""
+    lines = ["short line", "x" * 80, "word " * 40]
+    docs = documents(spark, [(k, "\n".join(lines * 2), "en", "s") for k in range(4)]).select("doc_id", "text")
+    assert line_dedup._signs(docs).count() == sum(len(line_widths(len(t))) for t in lines)
+    rows, places, _ = line_dedup.line_components(docs, Scratch(spark))
+    assert rows.count() == 24 and [r["copies"] for r in places.collect()] == [8, 8, 8]
+
+
 def test_lines_keep_columns_of_any_name(spark):
     names = ["d", "t", "th", "row", "gone", "id", "pos", "line", "parts", "n_lines", "raw"]
     d = spark.createDataFrame([(1, "same line here\nown", *range(len(names))), (2, "same line here", *range(len(names)))], f"doc_id long, text string, {', '.join(f'{n} int' for n in names)}")
