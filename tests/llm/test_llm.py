@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import hashlib
+import itertools
 import re
 import zlib
 
@@ -223,6 +224,32 @@ def test_min_hashes_once_a_line(spark):
     assert rows.count() == 24 and [r["copies"] for r in places.collect()] == [8, 8, 8]
 
 
+def test_bands_of_lines(spark):
+    """Twelve rows a line, and any five equal min-hashes of nine bring two lines together."""
+    assert all(any(set(b) <= set(p) for b in line_dedup.BANDS) for p in itertools.combinations(range(9), 5))
+    docs = documents(spark, [(1, "short line", "en", "s"), (2, "word " * 40, "en", "s")]).select("doc_id", "text")
+    assert line_dedup._keyed(line_dedup._signs(docs)).count() == 2 * 12
+
+
+def test_bound_on_candidates(spark):
+    """Sketches are those of the sets of shingles, repeated ones counted once, and no linked pair is turned away."""
+    rng = np.random.default_rng(11)
+    lines = ["a", "abab" * 30, "日本語" * 9]
+    for n in (30, 50, 84, 90, 120, 300):
+        base = [chr(97 + c) for c in rng.integers(0, 6, n)]
+        for k in range(12):
+            lines.append("".join([*base[: n - k], *["Z"] * k]))
+    lines = list(dict.fromkeys(lines))
+    ids = spark.createDataFrame(list(enumerate(lines)), "id long, line string")
+    sketch = line_dedup._sketches(ids).cache()
+    got = {(r["id"], r["width"]): r["n"] for r in sketch.collect()}
+    assert got == {(k, w): len({t[i : i + w] for i in range(max(1, len(t) - w + 1))}) for k, t in enumerate(lines) for w in line_widths(len(t))}
+    pairs = line_dedup._side(sketch, "a", "width").join(line_dedup._side(sketch, "b", "width"), "width").where("a > b")
+    met = {(r["a"], r["b"]) for r in pairs.where(line_dedup._may()).select("a", "b").collect()}
+    links = set(line_links(lines))
+    assert len(links) > 100 and links <= met and len(met) < pairs.count() / 2
+
+
 def test_lines_keep_columns_of_any_name(spark):
     names = ["d", "t", "th", "row", "gone", "id", "pos", "line", "parts", "n_lines", "raw"]
     d = spark.createDataFrame([(1, "same line here\nown", *range(len(names))), (2, "same line here", *range(len(names)))], f"doc_id long, text string, {', '.join(f'{n} int' for n in names)}")
